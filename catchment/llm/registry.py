@@ -3,13 +3,22 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from . import shared, token_counts
+from . import language_id, shared, token_counts
 
 
 def op3_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.count_tokens(shared.pinned(spark, f"{sf_dir}/documents.parquet", "doc_id", "text"))
 
 
-QUERIES = {f.__name__: f for f in (op3_token_counts,)}
+def op4_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = shared.pinned(spark, f"{sf_dir}/documents.parquet", "doc_id", "text", "lang")
+    held_out = shared.crc_mod(F.col("doc_id"), 5) == 0
+    model = language_id.fit(docs, ~held_out)
+    found = language_id.identify(docs, model)
+    return found.select("doc_id", held_out.alias("held_out"), "lang_pred", "score", "margin", "rejected")
+
+
+QUERIES = {f.__name__: f for f in (op3_token_counts, op4_language_id)}
 ORACLES: dict[str, str] = {}
