@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import language_id, shared, token_counts
+from . import language_id, shared, simhash, token_counts
 
 
 def op3_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -20,5 +20,11 @@ def op4_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", held_out.alias("held_out"), "lang_pred", "score", "margin", "rejected")
 
 
-QUERIES = {f.__name__: f for f in (op3_token_counts, op4_language_id)}
+def op8_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = shared.pinned(spark, f"{sf_dir}/documents.parquet", "doc_id", "text")
+    found = simhash.near_duplicates(docs, shared.Scratch(spark, "op8"))
+    return found.select("doc_id", simhash.hexadecimal(F.col("fp")).alias("fingerprint"), F.col("component").alias("component_id"))
+
+
+QUERIES = {f.__name__: f for f in (op3_token_counts, op4_language_id, op8_simhash)}
 ORACLES: dict[str, str] = {}
