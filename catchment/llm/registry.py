@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import language_id, shared, simhash, token_counts
+from . import language_id, packing, shared, simhash, token_counts
 
 
 def op3_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -26,5 +26,10 @@ def op8_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", simhash.hexadecimal(F.col("fp")).alias("fingerprint"), F.col("component").alias("component_id"))
 
 
-QUERIES = {f.__name__: f for f in (op3_token_counts, op4_language_id, op8_simhash)}
+def op9_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = shared.pinned(spark, f"{sf_dir}/documents.parquet", "doc_id", "text", "source")
+    return packing.pack(docs, shared.Scratch(spark, "op9"))
+
+
+QUERIES = {f.__name__: f for f in (op3_token_counts, op4_language_id, op8_simhash, op9_packing)}
 ORACLES: dict[str, str] = {}
