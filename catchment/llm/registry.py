@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import language_id, packing, shared, simhash, token_counts
+from . import decontamination, language_id, packing, shared, simhash, token_counts
 
 
 def op3_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -31,5 +31,11 @@ def op9_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(docs, shared.Scratch(spark, "op9"))
 
 
-QUERIES = {f.__name__: f for f in (op3_token_counts, op4_language_id, op8_simhash, op9_packing)}
+def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = shared.pinned(spark, f"{sf_dir}/documents.parquet", "doc_id", "text")
+    items = shared.pinned(spark, f"{sf_dir}/benchmark.parquet", "item_id", "text")
+    return decontamination.contaminated(docs, items).drop("spans")
+
+
+QUERIES = {f.__name__: f for f in (op3_token_counts, op4_language_id, op8_simhash, op9_packing, op10_decontamination)}
 ORACLES: dict[str, str] = {}
