@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontamination, language_id, packing, shared, simhash, token_counts
+from . import decontamination, language_id, packing, quality, shared, simhash, token_counts
 
 
 def op3_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -37,5 +37,13 @@ def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontamination.contaminated(docs, items).drop("spans")
 
 
-QUERIES = {f.__name__: f for f in (op3_token_counts, op4_language_id, op8_simhash, op9_packing, op10_decontamination)}
+def op7_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = shared.pinned(spark, f"{sf_dir}/documents.parquet", "doc_id", "text")
+    labels = shared.pinned(spark, f"{sf_dir}/labels.parquet", "doc_id", "quality")
+    held_out = shared.crc_mod(F.col("doc_id"), 3) == 1
+    model = quality.fit(docs, labels, ~held_out, shared.Scratch(spark, "op7"))
+    return quality.score(docs, model).select("doc_id", held_out.alias("held_out"), "score", "predicted")
+
+
+QUERIES = {f.__name__: f for f in (op3_token_counts, op4_language_id, op7_quality, op8_simhash, op9_packing, op10_decontamination)}
 ORACLES: dict[str, str] = {}
