@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontamination, language_id, packing, quality, shared, simhash, token_counts
+from . import decontamination, language_id, packing, quality, shared, simhash, token_counts, warc
 
 
 def op3_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -45,5 +45,20 @@ def op7_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.score(docs, model).select("doc_id", held_out.alias("held_out"), "score", "predicted")
 
 
-QUERIES = {f.__name__: f for f in (op3_token_counts, op4_language_id, op7_quality, op8_simhash, op9_packing, op10_decontamination)}
-ORACLES: dict[str, str] = {}
+def op5_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    pages = shared.pinned(spark, f"{sf_dir}/pages.parquet", "page_id", "url", "html")
+    return warc.read_archives(warc.write_archives(pages, shared.Scratch(spark, "op5"))).drop("url")
+
+
+QUERIES = {f.__name__: f for f in (op3_token_counts, op4_language_id, op5_warc, op7_quality, op8_simhash, op9_packing, op10_decontamination)}
+ORACLES: dict[str, str] = {
+    "op5_warc": """
+        WITH p AS (SELECT page_id, coalesce(html, '') AS body, sha1(coalesce(html, '')) AS hex FROM pages),
+        f AS (SELECT hex, max(page_id) AS response FROM p GROUP BY hex)
+        SELECT p.page_id, octet_length(encode(body)) AS payload_bytes,
+          array_to_string(list_transform(range(32), lambda i: substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567',
+            CAST(1 + ((CAST('0x' || substr(p.hex, 1 + 5 * (i // 4), 5) AS BIGINT) >> (15 - 5 * (i % 4))) & 31) AS BIGINT), 1)), '') AS payload_digest,
+          CASE WHEN p.page_id = response THEN 'response' ELSE 'revisit' END AS record_type,
+          CASE WHEN p.page_id <> response THEN response END AS refers_to
+        FROM p JOIN f USING (hex)""",
+}
