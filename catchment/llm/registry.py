@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontamination, language_id, packing, quality, shared, simhash, token_counts, warc
+from . import decontamination, language_id, language_model, packing, quality, shared, simhash, token_counts, warc
 
 
 def op3_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -50,7 +50,14 @@ def op5_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.read_archives(warc.write_archives(pages, shared.Scratch(spark, "op5"))).drop("url")
 
 
-QUERIES = {f.__name__: f for f in (op3_token_counts, op4_language_id, op5_warc, op7_quality, op8_simhash, op9_packing, op10_decontamination)}
+def op6_language_model(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = shared.pinned(spark, f"{sf_dir}/documents.parquet", "doc_id", "text")
+    held_out = shared.crc_mod(F.col("doc_id"), 5) == 1
+    found = language_model.score(docs, ~held_out, shared.Scratch(spark, "op6"))
+    return found.select("doc_id", held_out.alias("held_out"), "n_tokens", "n_known", "train_tokens", "base_score", "score")
+
+
+QUERIES = {f.__name__: f for f in (op3_token_counts, op4_language_id, op5_warc, op6_language_model, op7_quality, op8_simhash, op9_packing, op10_decontamination)}
 ORACLES: dict[str, str] = {
     "op5_warc": """
         WITH p AS (SELECT page_id, coalesce(html, '') AS body, sha1(coalesce(html, '')) AS hex FROM pages),
