@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontamination, language_id, language_model, packing, quality, shared, simhash, site_style, token_counts, warc
+from . import decontamination, language_id, language_model, nearest_vectors, packing, quality, shared, simhash, site_style, token_counts, warc
 
 
 def op3_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -57,12 +57,17 @@ def op6_language_model(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", held_out.alias("held_out"), "n_tokens", "n_known", "train_tokens", "base_score", "score")
 
 
+def op1_nearest_vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
+    table = shared.pinned(spark, f"{sf_dir}/embeddings.parquet", "vec_id", "embedding")
+    return nearest_vectors.search(table, F.col("vec_id") % 20 == 0)
+
+
 def op2_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     pages = shared.pinned(spark, f"{sf_dir}/pages.parquet", "page_id", "url", "html")
     return site_style.extract(pages, shared.Scratch(spark, "op2"))
 
 
-QUERIES = {f.__name__: f for f in (op2_main_text, op3_token_counts, op4_language_id, op5_warc, op6_language_model, op7_quality, op8_simhash, op9_packing, op10_decontamination)}
+QUERIES = {f.__name__: f for f in (op1_nearest_vectors, op2_main_text, op3_token_counts, op4_language_id, op5_warc, op6_language_model, op7_quality, op8_simhash, op9_packing, op10_decontamination)}
 ORACLES: dict[str, str] = {
     "op5_warc": """
         WITH p AS (SELECT page_id, coalesce(html, '') AS body, sha1(coalesce(html, '')) AS hex FROM pages),
