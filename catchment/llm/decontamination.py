@@ -127,45 +127,91 @@ def blocks(items: DataFrame, *, key: str, text: str, window: int, block_bytes: i
     return out
 
 
-def contaminated(docs: DataFrame, items: DataFrame, *, key: str = "doc_id", text: str = "text", item_key: str = "item_id", item_text: str = "text", window: int = 10, block_bytes: int = 8 << 20, cleaned: bool = False) -> DataFrame:
-    """``key, n_words, n_hit, n_items, items_sha256, contaminated, spans`` of every document; with ``cleaned`` also its text without the spans."""
+@dataclass
+class Judged:
+    """A shard's batches with, for each of its rows, the words, the covered words and the items."""
+
+    batches: list[pa.RecordBatch]
+    texts: list[str | None]
+    covered: list[np.ndarray]
+    items: list[set[str]]
+
+    def cuts(self) -> list[list[tuple[int, int]]]:
+        return [spans(c) if f else [] for c, f in zip(self.covered, self.items, strict=True)]
+
+
+def shards(batches: Iterator[pa.RecordBatch], at: int, parts: list[Broadcast]) -> Iterator[Judged]:
+    """The batches in shards of some ``SHARD_WORDS`` words (one row at least), searched for all blocks of phrases."""
+    held: list[pa.RecordBatch] = []
+    texts: list[str | None] = []
+    split: list[list[bytes]] = []
+
+    def judged() -> Judged:
+        covered, found = np.zeros(sum(map(len, split)), bool), [set() for _ in split]
+        for part in parts:
+            new, _, more = occurrences(split, part.value)
+            covered |= new
+            for a, b in zip(found, more, strict=True):
+                a |= b
+        ends = np.cumsum([len(w) for w in split])
+        return Judged(list(held), list(texts), np.split(covered, ends[:-1]), found)
+
+    for batch in batches:
+        start, load = 0, sum(map(len, split))
+        content = batch.column(at).to_pylist()
+        for i, t in enumerate(content):
+            texts.append(t)
+            split.append(words(t))
+            load += len(split[-1])
+            if load >= SHARD_WORDS or len(texts) >= 100_000:
+                held.append(batch.slice(start, i + 1 - start))
+                yield judged()
+                held.clear(), texts.clear(), split.clear()
+                start, load = i + 1, 0
+        if start < batch.num_rows:
+            held.append(batch.slice(start))
+    if texts:
+        yield judged()
+
+
+def contaminated(docs: DataFrame, items: DataFrame, *, key: str = "doc_id", text: str = "text", item_key: str = "item_id", item_text: str = "text", window: int = 10, block_bytes: int = 8 << 20) -> DataFrame:
+    """``key, n_words, n_hit, n_items, items_sha256, contaminated, spans`` of every document; spans count words."""
     parts = blocks(items, key=item_key, text=item_text, window=window, block_bytes=block_bytes)
+    span = pa.struct([("start", pa.int64()), ("end", pa.int64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        keys, raw, held, load = [], [], [], 0
-
-        def flush() -> pa.RecordBatch:
-            covered, starts, found = None, None, [set() for _ in held]
-            for part in parts:
-                new, starts, more = occurrences(held, part.value)
-                covered = new if covered is None else covered | new
-                for a, b in zip(found, more, strict=True):
-                    a |= b
-            own = [covered[a:b] for a, b in zip(starts[:-1], starts[1:], strict=True)]
-            cut = [spans(c) if f else [] for c, f in zip(own, found, strict=True)]
-            n_hit = [int(c.sum()) for c in own]
-            sha = [hashlib.sha256(",".join(sorted(f)).encode()).hexdigest() for f in found]
-            columns = [pa.array(keys, kind), pa.array([len(h) for h in held], pa.int64()), pa.array(n_hit, pa.int64()), pa.array([len(f) for f in found], pa.int64()), pa.array(sha, pa.string()), pa.array([n > 0 for n in n_hit], pa.bool_())]
-            columns.append(pa.array([[{"start": a, "end": b} for a, b in c] for c in cut], pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))))
-            if cleaned:
-                columns.append(pa.array([without(t, c) if c else t for t, c in zip(raw, cut, strict=True)], pa.string()))
-            keys.clear(), raw.clear(), held.clear()
-            return pa.RecordBatch.from_arrays(columns, names)
-
-        kind = None
-        for batch in batches:
-            kind = batch.column(0).type
-            for k, t in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                keys.append(k)
-                raw.append(t.as_py())
-                held.append(words(raw[-1]))
-                load += len(held[-1])
-                if load >= SHARD_WORDS or len(keys) >= 100_000:
-                    yield flush()
-                    load = 0
-        if keys:
-            yield flush()
-
-    schema = f"key {docs.schema[key].dataType.simpleString()}, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean, spans array<struct<start:long,end:long>>" + ", cleaned string" * cleaned
-    names = ["key", "n_words", "n_hit", "n_items", "items_sha256", "contaminated", "spans", *["cleaned"] * cleaned]
+        for shard in shards(batches, 1, parts):
+            n_hit = [int(c.sum()) for c in shard.covered]
+            sha = [hashlib.sha256(",".join(sorted(f)).encode()).hexdigest() for f in shard.items]
+            cut = pa.array([[{"start": a, "end": b} for a, b in c] for c in shard.cuts()], pa.list_(span))
+            keys = pa.concat_arrays([b.column(0) for b in shard.batches])
+            columns = [keys, pa.array([len(c) for c in shard.covered], pa.int64()), pa.array(n_hit, pa.int64()), pa.array([len(f) for f in shard.items], pa.int64()), pa.array(sha, pa.string())]
+            yield pa.RecordBatch.from_arrays([*columns, pa.array([n > 0 for n in n_hit], pa.bool_()), cut], names)
+
+    schema = f"key {docs.schema[key].dataType.simpleString()}, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean, spans array<struct<start:long,end:long>>"
+    names = ["key", "n_words", "n_hit", "n_items", "items_sha256", "contaminated", "spans"]
     return docs.select(docs[key].alias("key"), docs[text].alias("text")).mapInArrow(run, schema).withColumnRenamed("key", key)
+
+
+def decontaminated(docs: DataFrame, items: DataFrame, *, text: str = "text", length: str | None = "n_chars", item_key: str = "item_id", item_text: str = "text", window: int = 10, block_bytes: int = 8 << 20) -> DataFrame:
+    """All rows and columns, the texts without their removal spans and ``length`` set anew; a text of which no word is left goes."""
+    parts = blocks(items, key=item_key, text=item_text, window=window, block_bytes=block_bytes)
+    at = docs.columns.index(text)
+    size_at = docs.columns.index(length) if length else None
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for shard in shards(batches, at, parts):
+            cuts, start = shard.cuts(), 0
+            for batch in shard.batches:
+                own = slice(start, start + batch.num_rows)
+                start += batch.num_rows
+                texts = [without(t, c) if c else t for t, c in zip(shard.texts[own], cuts[own], strict=True)]
+                columns = batch.columns
+                columns[at] = pa.array(texts, columns[at].type)
+                if size_at is not None:
+                    sizes = columns[size_at].to_pylist()
+                    columns[size_at] = pa.array([len(t) if c else n for t, c, n in zip(texts, cuts[own], sizes, strict=True)], columns[size_at].type)
+                left = pa.array([not c or int(w.sum()) < len(w) for c, w in zip(cuts[own], shard.covered[own], strict=True)], pa.bool_())
+                yield pa.RecordBatch.from_arrays(columns, schema=batch.schema).filter(left)
+
+    return docs.mapInArrow(run, docs.schema)

@@ -5,8 +5,8 @@ chunks of ``CHUNK`` bytes, so that every part of a long text meets the dictionar
 language whose encoding is smallest. The margin to the next language, in bytes, gives the score; a
 narrow margin can be rejected.
 
-The dictionaries are fitted on a bounded sample: at most ``dict_bytes`` bytes of text a language, from
-at most ``sample_rows`` rows drawn by the hash of their key. Predictions read the whole text.
+The dictionaries are fitted on a bounded sample: at most ``dict_bytes`` bytes of text a language and
+``total_bytes`` in all, from about ``sample_rows`` rows a language drawn by the hash of their key. Predictions read the whole text.
 
 Defined results: a null text, or one without a letter, is ``und`` with score 0; a table without any
 labelled row makes every text ``und``; ties go to the language with more training rows, then by name;
@@ -24,6 +24,8 @@ import zstandard
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .shared import kept_rows
+
 CHUNK = 8192
 #: Compression levels: the first for every text, the next where the margin is below ``SURE`` bytes.
 LEVELS = (3, 9)
@@ -39,7 +41,7 @@ def normalised(text: str) -> bytes:
     return b" ".join(text.lower().encode("utf-8", "replace").translate(BLANKED).split())
 
 
-def fit(docs: DataFrame, learn: Column, *, key: str = "doc_id", text: str = "text", lang: str = "lang", dict_bytes: int = 512_000, sample_rows: int = 1500, max_langs: int = 1000) -> list[tuple[str, bytes]]:
+def fit(docs: DataFrame, learn: Column, *, key: str = "doc_id", text: str = "text", lang: str = "lang", dict_bytes: int = 512_000, sample_rows: int = 1500, max_langs: int = 1000, total_bytes: int = 64 << 20) -> list[tuple[str, bytes]]:
     """(language, dictionary) pairs, most frequent language first, learned from the rows that ``learn`` marks."""
     known = docs.where(learn & docs[lang].isNotNull() & docs[text].isNotNull()).select(docs[key].alias("key"), docs[lang].alias("lang"), docs[text].alias("text"))
     counts = sorted(known.groupBy("lang").count().limit(max_langs + 1).collect(), key=lambda r: (-r["count"], r["lang"]))
@@ -47,6 +49,7 @@ def fit(docs: DataFrame, learn: Column, *, key: str = "doc_id", text: str = "tex
         raise ValueError(f"more than {max_langs} languages")
     if not counts:
         return []
+    dict_bytes = min(dict_bytes, total_bytes // len(counts))
     share = F.create_map(*[F.lit(x) for r in counts for x in (r["lang"], min(1.0, sample_rows / r["count"]))])
     draw = F.pmod(F.xxhash64("key", F.lit(7)), F.lit(1 << 20)) / float(1 << 20)
     rows = known.where((draw < share[F.col("lang")]) & (F.length("text") <= dict_bytes // 8)).collect()
@@ -91,6 +94,10 @@ def classify(text: str | None, model: tuple[tuple[str, bytes], ...], levels: tup
     return model[at][0], 1.0 / (1.0 + sum(2.0 ** -min(r, 1000) for r in rest)), min(rest, default=len(content))
 
 
+def rejected(lang: str, margin: int, min_margin: int) -> bool:
+    return lang == UNDETERMINED or margin < min_margin
+
+
 def identify(docs: DataFrame, model: list[tuple[str, bytes]], *, key: str = "doc_id", text: str = "text", min_margin: int = 0) -> DataFrame:
     """``lang_pred``, ``score``, ``margin`` and ``rejected`` of every text. One scan, no shuffle.
 
@@ -100,12 +107,23 @@ def identify(docs: DataFrame, model: list[tuple[str, bytes]], *, key: str = "doc
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            found = [classify(x.as_py(), fixed) for x in batch.column(1)]
+            found = [classify(x, fixed) for x in batch.column(1).to_pylist()]
             lang, score, margin = (list(x) for x in zip(*found)) if found else ([], [], [])
             out = [batch.column(0), pa.array(lang, pa.string()), pa.array(score, pa.float64()), pa.array(margin, pa.int64())]
-            out.append(pa.array([c == UNDETERMINED or m < min_margin for c, _, m in found], pa.bool_()))
+            out.append(pa.array([rejected(c, m, min_margin) for c, _, m in found], pa.bool_()))
             yield pa.RecordBatch.from_arrays(out, ["key", "lang_pred", "score", "margin", "rejected"])
 
     kind = docs.schema[key].dataType.simpleString()
     schema = f"key {kind}, lang_pred string, score double, margin long, rejected boolean"
     return docs.select(docs[key].alias("key"), docs[text].alias("text")).mapInArrow(run, schema).withColumnRenamed("key", key)
+
+
+def accepted(docs: DataFrame, model: list[tuple[str, bytes]], *, text: str = "text", min_margin: int = 1) -> DataFrame:
+    """The rows, with all their columns, whose language is clear by ``min_margin`` bytes at least."""
+    fixed = tuple(model)
+
+    def keep(texts: list[str | None]) -> list[bool]:
+        found = (classify(t, fixed) for t in texts)
+        return [not rejected(lang, margin, min_margin) for lang, _, margin in found]
+
+    return kept_rows(docs, text, keep)

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .shared import Scratch
+from .shared import Scratch, kept_rows
 
 SUMS = 16
 _BYTE = np.arange(256)
@@ -160,16 +160,24 @@ def fit(docs: DataFrame, labels: DataFrame, learn: Column, scratch: Scratch, *,
     return Model(centre, spread, waves, shift, weight, isotonic(raw, np.array([r["y"] for r in held])))
 
 
+def scores(texts: list[str | None], model: Model | float) -> np.ndarray:
+    if isinstance(model, float) or not texts:
+        return np.full(len(texts), model if isinstance(model, float) else 0.0)
+    return model.score(np.stack([statistics(t) for t in texts]))
+
+
 def score(docs: DataFrame, model: Model | float, *, key: str = "doc_id", text: str = "text", cut: float = 0.5) -> DataFrame:
     """``key, score, predicted`` of every document. One scan, no shuffle."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            if isinstance(model, float) or not batch.num_rows:
-                found = np.full(batch.num_rows, model if isinstance(model, float) else 0.0)
-            else:
-                found = model.score(np.stack([statistics(t.as_py()) for t in batch.column(1)]))
+            found = scores(batch.column(1).to_pylist(), model)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(found), pa.array((found >= cut).astype(np.int32))], ["key", "score", "predicted"])
 
     schema = f"key {docs.schema[key].dataType.simpleString()}, score double, predicted int"
     return docs.select(docs[key].alias("key"), docs[text].alias("text")).mapInArrow(run, schema).withColumnRenamed("key", key)
+
+
+def accepted(docs: DataFrame, model: Model | float, *, text: str = "text", cut: float = 0.5) -> DataFrame:
+    """The rows, with all their columns, that score ``cut`` or more."""
+    return kept_rows(docs, text, lambda texts: (scores(texts, model) >= cut).tolist())

@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+import corpus_pipeline
+
 from . import decontamination, language_id, language_model, nearest_vectors, packing, quality, shared, simhash, site_style, token_counts, warc
 
 
@@ -68,6 +70,7 @@ def op2_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {f.__name__: f for f in (op1_nearest_vectors, op2_main_text, op3_token_counts, op4_language_id, op5_warc, op6_language_model, op7_quality, op8_simhash, op9_packing, op10_decontamination)}
+QUERIES["pipeline"] = corpus_pipeline.run
 ORACLES: dict[str, str] = {
     "op5_warc": """
         WITH p AS (SELECT page_id, coalesce(html, '') AS body, sha1(coalesce(html, '')) AS hex FROM pages),

@@ -5,7 +5,9 @@ from __future__ import annotations
 import os
 import tempfile
 import uuid
+from collections.abc import Callable, Iterator
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -57,3 +59,14 @@ def crc_mod(key: Column, modulus: int) -> Column:
 def pinned(spark: SparkSession, path: str, *columns: str) -> DataFrame:
     """The named columns of a Parquet table, whatever else it holds."""
     return spark.read.parquet(path).select(*columns)
+
+
+def kept_rows(docs: DataFrame, text: str, keep: Callable[[list[str | None]], list[bool]]) -> DataFrame:
+    """The rows, with all their columns, whose text ``keep`` marks. One scan, no shuffle."""
+    at = docs.columns.index(text)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            yield batch.filter(pa.array(keep(batch.column(at).to_pylist()), pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)

@@ -176,3 +176,13 @@ def near_duplicates(docs: DataFrame, scratch: Scratch, *, key: str = "doc_id", t
     groups = components(links(reps, segments=segments, bits=bits), scratch)
     placed = reps.join(groups, reps["rep"] == groups["vertex"], "left").select("fp", F.coalesce("component", "rep").alias("component"))
     return marked.join(placed, "fp").select(F.col("key").alias(key), "fp", "component")
+
+
+def one_of_each(docs: DataFrame, scratch: Scratch, *, key: str = "doc_id", text: str = "text", shingle: int = 3, segments: int = 2, bits: int = 2) -> DataFrame:
+    """The rows, with all their columns, of each group's document with the smallest key; a key that stands in several rows stays once."""
+    groups = scratch.table(near_duplicates(docs, scratch, key=key, text=text, shingle=shingle, segments=segments, bits=bits), "groups")
+    # ids that go are the smaller side: their table's size decides how Spark joins them
+    gone = scratch.table(groups.where(~F.col(key).eqNullSafe(F.col("component"))).select(key).distinct(), "gone")
+    left = docs.join(gone, key, "left_anti")
+    repeated = groups.groupBy(key).count().where((F.col("count") > 1) & F.col(key).isNotNull()).limit(1).count()
+    return (left.dropDuplicates([key]) if repeated else left).select(*docs.columns)
