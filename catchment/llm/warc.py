@@ -39,6 +39,8 @@ from .shared import Scratch, folder, local_path
 
 DATA, INDEX = "archive/data.warc.gz", "indexes/index.cdxj"
 SPAN_BYTES = 1 << 20
+#: Archive bytes that a reading task gets on average.
+TASK_BYTES = 8 << 20
 #: Payload bytes after which a task begins its next archive.
 ARCHIVE_BYTES = 64 << 20
 DATE = "2020-01-01T00:00:00Z"
@@ -189,7 +191,7 @@ def index_spans(path: str, span_bytes: int = SPAN_BYTES) -> Iterator[tuple[str,
 
 
 def write_archives(pages: DataFrame, scratch: Scratch, *, key: str = "page_id", url: str = "url", payload: str = "html", archive_bytes: int = ARCHIVE_BYTES) -> DataFrame:
-    """Archives of all pages in the shared folder; ``path, records`` of each."""
+    """Archives of all pages in the shared folder; ``path, records, bytes`` of each."""
     rows = pages.select(pages[key].cast("string").alias("key"), pages[key].alias("id"), F.coalesce(pages[url], F.lit("")).alias("url"), F.coalesce(pages[payload], F.lit("")).alias("payload"))
     rows = rows.withColumn("digest", F.sha1(F.col("payload").cast("binary")))
     # only digests that occur more than once need a decision; counted with map-side combination
@@ -199,7 +201,7 @@ def write_archives(pages: DataFrame, scratch: Scratch, *, key: str = "page_id",
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         folder(root)
-        paths, counts, writer = [], [], None
+        paths, counts, sizes, writer = [], [], [], None
         for batch in batches:
             for k, u, p, r in zip(*(batch.column(i) for i in range(4)), strict=True):
                 raw, refers_to = (p.as_py() or "").encode("utf-8", "surrogatepass"), r.as_py()
@@ -208,16 +210,16 @@ def write_archives(pages: DataFrame, scratch: Scratch, *, key: str = "page_id",
                 name = k.as_py() if k.as_py() is not None else ""
                 writer.add(name, record("revisit" if refers_to is not None else "response", name, u.as_py(), raw, digest32(raw), refers_to))
                 if writer.load >= archive_bytes:
-                    counts.append(len(writer.lines))
+                    counts.append(len(writer.lines)), sizes.append(writer.load)
                     paths.append(writer.close())
                     writer = None
         if writer:
-            counts.append(len(writer.lines))
+            counts.append(len(writer.lines)), sizes.append(writer.load)
             paths.append(writer.close())
-        yield pa.RecordBatch.from_arrays([pa.array(paths, pa.string()), pa.array(counts, pa.int64())], ["path", "records"])
+        yield pa.RecordBatch.from_arrays([pa.array(paths, pa.string()), pa.array(counts, pa.int64()), pa.array(sizes, pa.int64())], ["path", "records", "bytes"])
 
     # the manifest names the archives of the attempts that succeeded; others are never read
-    return scratch.table(decided.select("key", "url", "payload", "refers_to").mapInArrow(run, "path string, records long"), "manifest")
+    return scratch.table(decided.select("key", "url", "payload", "refers_to").mapInArrow(run, "path string, records long, bytes long"), "manifest")
 
 
 def read_archives(manifest: DataFrame, *, key_type: str = "bigint", with_payload: bool = False, span_bytes: int = SPAN_BYTES) -> DataFrame:
@@ -247,7 +249,8 @@ def read_archives(manifest: DataFrame, *, key_type: str = "bigint", with_payload
                 columns = [pa.array(list(c), t) for c, t in zip(zip(*out, strict=True), (pa.string(), pa.string(), pa.int64(), pa.string(), pa.string(), pa.string(), pa.binary()), strict=True)]
                 yield pa.RecordBatch.from_arrays(columns, ["page_id", "url", "payload_bytes", "payload_digest", "record_type", "refers_to", "payload"])
 
+    tasks = -(-(manifest.agg(F.sum("bytes")).first()[0] or 0) // TASK_BYTES) or 1
     listed = manifest.select("path").repartition("path").mapInArrow(spans, "path string, at long, size long, lengths array<long>")
-    found = listed.repartition("path", "at").mapInArrow(records, "page_id string, url string, payload_bytes long, payload_digest string, record_type string, refers_to string, payload binary")
+    found = listed.repartition(tasks, "path", "at").mapInArrow(records, "page_id string, url string, payload_bytes long, payload_digest string, record_type string, refers_to string, payload binary")
     found = found.withColumns({c: found[c].cast(key_type) for c in ("page_id", "refers_to")})
     return found if with_payload else found.drop("payload")
