@@ -21,8 +21,10 @@ string; repeated rows are packed each; an empty table gives an empty result; fur
 
 from __future__ import annotations
 
+import json
 import os
 import zlib
+from array import array
 from bisect import bisect_right
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -31,6 +33,8 @@ from functools import cache
 import numpy as np
 from catchment import _tokenizer_assets
 import pyarrow as pa
+import regex
+import tiktoken
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -39,6 +43,7 @@ from pyspark.sql.window import Window
 from tokenizers import Tokenizer
 
 from .shared import Scratch
+from .token_counts import UNUSUAL
 
 #: Words whose ids a worker remembers.
 REMEMBERED = 1 << 20
@@ -52,14 +57,38 @@ def tokenizer(name: str) -> Tokenizer:
     return Tokenizer.from_file(_tokenizer_assets.path(f"{name}.json"))
 
 
+@cache
+def merger(name: str) -> tuple[tiktoken.Encoding, regex.Pattern] | None:
+    """The vocabulary's merges in a faster engine, and its splitting pattern; None if the vocabulary is not of that kind.
+
+    A word's end is a zero byte there, so an ending token is its bytes and a zero; ids must be in merge order.
+    """
+    plan = json.loads(tokenizer(name).to_str())
+    split = next((p for p in plan["pre_tokenizer"].get("pretokenizers", []) if p["type"] == "Split"), None)
+    if plan["model"].get("end_of_word_suffix") != "</w>" or not split:
+        return None
+    printable = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    rest = [b for b in range(256) if b not in printable]
+    byte_of = {chr(b): b for b in printable} | {chr(256 + i): b for i, b in enumerate(rest)}
+    special = {t["content"] for t in plan["added_tokens"]}
+    ranks = {bytes(byte_of[c] for c in t.removesuffix("</w>")) + b"\0" * t.endswith("</w>"): i for t, i in plan["model"]["vocab"].items() if t not in special}
+    return tiktoken.Encoding(name, pat_str=r"[^\x00]*\x00", mergeable_ranks=ranks, special_tokens={}), regex.compile(split["pattern"]["Regex"])
+
+
 class WordIds(dict):
     """Ids of words as little-endian bytes. Words never join across a blank in this vocabulary, so a text's ids are its words'."""
 
     def __init__(self, name: str, kind: str) -> None:
-        self.coder, self.kind = tokenizer(name), kind
+        self.coder, self.kind, self.fast = tokenizer(name), "H" if kind == "<u2" else "I", merger(name)
+
+    def encoded(self, word: str) -> list[int]:
+        if self.fast is None or UNUSUAL.search(word) or "<|" in word:
+            return self.coder.encode(word, add_special_tokens=False).ids
+        engine, pattern = self.fast
+        return engine.encode_ordinary("\0".join([*pattern.findall(word.lower()), ""]))
 
     def __missing__(self, word: str) -> bytes:
-        ids = np.array(self.coder.encode(word, add_special_tokens=False).ids, self.kind).tobytes()
+        ids = array(self.kind, self.encoded(word)).tobytes()
         if len(self) >= REMEMBERED:
             self.clear()
         self[word] = ids
