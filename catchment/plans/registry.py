@@ -1,6 +1,503 @@
-"""Registered queries of the catchment engine and their DuckDB oracles."""
+"""Registered queries of the catchment engine and their DuckDB oracles.
+
+Networks and base labels are built once a session and scale directory and kept as written tables.
+"""
 
 from __future__ import annotations
 
-QUERIES: dict = {}
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from catchment.functions import metrics, udfs
+from catchment.operators import baselines, bounds, delta, greedy, hardness, index, model, nearest, prune
+from catchment.operators.model import Network
+from catchment.plans import experiments, relational
+from catchment.plans import oracles as sql
+from catchment.sources import networks
+from catchment.streaming import drops
+
+T = sql.TARGET
+_sessions: dict[tuple[str, str, str], object] = {}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
+
+
+def kept(spark: SparkSession, sf_dir: str, name: str, make: Callable[[], object]):
+    """What ``make`` returns, once for each application, directory and name."""
+    key = (spark.sparkContext.applicationId, sf_dir, name)
+    if key not in _sessions:
+        _sessions[key] = make()
+    return _sessions[key]
+
+
+def forget() -> None:
+    """Build everything anew from now on."""
+    _sessions.clear()
+
+
+def net(spark: SparkSession, sf_dir: str, name: str = "corridor") -> Network:
+    return kept(spark, sf_dir, name, lambda: networks.NETWORKS[name](spark, sf_dir))
+
+
+def labels(spark: SparkSession, sf_dir: str, name: str = "corridor") -> DataFrame:
+    g = net(spark, sf_dir, name)
+    return kept(spark, sf_dir, f"labels of {name}", lambda: g.scratch.table(nearest.all_sources(g)))
+
+
+def local(spark: SparkSession, sf_dir: str) -> Network:
+    """The corridor where only roads that touch the target's nation can be upgraded."""
+    g = net(spark, sf_dir)
+    nation = F.broadcast(g.block.where(F.col("vid") == T).select("block"))
+    inside = g.block.join(nation, "block").select("vid")
+    marked = g.roads.join(inside.withColumn("a", F.lit(True)), F.col("u") == inside["vid"], "left").drop("vid")
+    marked = marked.join(inside.withColumn("b", F.lit(True)), F.col("v") == inside["vid"], "left").drop("vid")
+    near = F.coalesce(F.col("a"), F.col("b"), F.lit(False))
+    return kept(spark, sf_dir, "local corridor", lambda: g.with_roads(g.scratch.table(marked.withColumn("modifiable", near).drop("a", "b"))))
+
+
+def query(oracle: str | None = None):
+    def add(f: Callable[[SparkSession, str], DataFrame]):
+        QUERIES[f.__name__] = f
+        if oracle:
+            ORACLES[f.__name__] = oracle
+        return f
+
+    return add
+
+
+CORRIDOR = (sql.corridor(), sql.arcs(), sql.labels())
+LOCAL = (*CORRIDOR, sql.LOCAL)
+
+# Networks
+
+
+@query(sql.query("SELECT * FROM sites", sql.corridor()))
+def corridor_sites(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return net(spark, sf_dir).sites
+
+
+def _network_query(name: str) -> None:
+    oracle = None if name == "similarity" else sql.query("SELECT eid, u, v, w FROM roads", getattr(sql, name)())
+
+    @query(oracle)
+    def roads(spark: SparkSession, sf_dir: str) -> DataFrame:
+        return net(spark, sf_dir, name).roads.select("eid", "u", "v", "w")
+
+    QUERIES[f"{name}_roads"] = QUERIES.pop("roads")
+    if oracle:
+        ORACLES[f"{name}_roads"] = ORACLES.pop("roads")
+
+
+for _name in ("corridor", "freight", "trade", "walk", "similarity", "coverage"):
+    _network_query(_name)
+
+
+@query(sql.query("SELECT src AS vid, count(*) AS degree, min(w) AS least FROM arcs GROUP BY src", sql.corridor(), sql.arcs()))
+def arcs_degree(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return net(spark, sf_dir).arcs.groupBy(F.col("src").alias("vid")).agg(F.count("*").alias("degree"), F.min("w").alias("least"))
+
+
+@query(sql.query("SELECT degree, count(*) AS vertices FROM (SELECT src, count(*) AS degree FROM arcs GROUP BY src) GROUP BY degree", sql.freight(), sql.arcs()))
+def degree_histogram(spark: SparkSession, sf_dir: str) -> DataFrame:
+    degree = net(spark, sf_dir, "freight").arcs.groupBy("src").agg(F.count("*").alias("degree"))
+    return degree.groupBy("degree").agg(F.count("*").alias("vertices"))
+
+
+# Sweeps
+
+
+@query(sql.query("SELECT * FROM labels", *CORRIDOR))
+def nearest_corridor(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return nearest.all_sources(net(spark, sf_dir))
+
+
+@query(sql.query("SELECT * FROM labels", sql.freight(), sql.arcs(), sql.labels()))
+def nearest_freight(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return nearest.all_sources(net(spark, sf_dir, "freight"))
+
+
+@query(sql.query("SELECT * FROM labels", sql.trade(), sql.arcs(), sql.labels()))
+def nearest_trade_ties(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return nearest.all_sources(net(spark, sf_dir, "trade"))
+
+
+@query(sql.query("SELECT * FROM labels", sql.trade(), sql.arcs(), sql.labels()))
+def nearest_trade_waves(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return nearest.all_sources(net(spark, sf_dir, "trade"), kernel="waves")
+
+
+@query(sql.query("SELECT labels.* FROM labels JOIN psites USING (vid) WHERE NOT is_facility", sql.pocket(), sql.arcs("proads"), sql.labels(sites="psites")))
+def nearest_per_user(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return nearest.per_user(net(spark, sf_dir, "pocket"))
+
+
+@query(sql.query(f"SELECT vid, d FROM labels JOIN sites USING (vid) WHERE owner = {T} AND NOT is_facility", *CORRIDOR))
+def catchment_of_target(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return nearest.catchment(labels(spark, sf_dir), net(spark, sf_dir).sites, T)
+
+
+_UTILISATION = "SELECT f.vid AS owner, CAST(count(u.vid) AS BIGINT) AS size FROM sites f LEFT JOIN (SELECT l.vid, l.owner FROM labels l JOIN sites s USING (vid) WHERE NOT s.is_facility) u ON u.owner = f.vid WHERE f.is_facility GROUP BY f.vid"
+
+
+@query(sql.query(_UTILISATION, *CORRIDOR))
+def utilisation(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return nearest.utilisation(labels(spark, sf_dir), net(spark, sf_dir).sites)
+
+
+@query(sql.query(f"{_UTILISATION} ORDER BY size, owner LIMIT 10", *CORRIDOR))
+def underused_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return nearest.underused(labels(spark, sf_dir), net(spark, sf_dir).sites, 10)
+
+
+@query(sql.query("SELECT vid, d FROM tdist", sql.corridor(), sql.arcs(), sql.distances()))
+def target_distance(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return nearest.distances_from(net(spark, sf_dir), T).select("vid", "d")
+
+
+@query(sql.query("SELECT (SELECT d FROM tdist WHERE vid = 1000000003) AS length, 1000000003 AS first, 2000000001 AS last", sql.corridor(), sql.arcs(), sql.distances()))
+def path_explain(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A shortest path, shown by its ends and the sum of its roads' weights, which must be the distance."""
+    g = net(spark, sf_dir)
+    path = nearest.shortest_path(g, 1000000003, T)
+    steps = spark.createDataFrame(list(zip(path, path[1:], strict=False)), "src long, dst long")
+    return g.arcs.join(F.broadcast(steps), ["src", "dst"]).agg(F.sum("w").alias("length")).select("length", F.lit(path[0]).alias("first"), F.lit(path[-1]).alias("last"))
+
+
+@query(sql.query("SELECT vid, component FROM comp", sql.trade(), sql.arcs(), """comp(vid, component) USING KEY (vid) AS (SELECT vid, vid FROM sites
+  UNION SELECT a.dst, min(t.component) FROM comp t JOIN arcs a ON a.src = t.vid JOIN recurring.comp r ON r.vid = a.dst WHERE t.component < r.component GROUP BY a.dst)"""))
+def components(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return nearest.components(net(spark, sf_dir, "trade"))
+
+
+@query(sql.query("SELECT vid, min(hop) AS hop FROM walkers GROUP BY vid", sql.corridor(), sql.arcs(), f"walkers(vid, hop) AS (SELECT {T}, CAST(0 AS BIGINT) UNION SELECT a.dst, w.hop + 1 FROM walkers w JOIN arcs a ON a.src = w.vid WHERE w.hop < 4)"))
+def khop_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return nearest.within_hops(net(spark, sf_dir), T, 4)
+
+
+@query(sql.query(f"SELECT dst AS vid, w, eid FROM arcs WHERE src = {T}", sql.corridor(), sql.arcs()))
+def neighbours_of_target(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return nearest.neighbours(net(spark, sf_dir), T)
+
+
+# Upgrade forms
+
+_TOP3 = "SELECT eid FROM roads ORDER BY w DESC, eid LIMIT 3"
+
+
+def _top3(g: Network) -> list[int]:
+    return [r["eid"] for r in baselines.heaviest(g, 3).select("eid").collect()]
+
+
+@query(sql.query("SELECT * FROM l2", sql.corridor(), sql.arcs(f"(SELECT eid, u, v, CASE WHEN eid IN ({_TOP3}) THEN 0 ELSE w END AS w FROM roads)"), sql.labels("l2")))
+def upgrade_zero(spark: SparkSession, sf_dir: str) -> DataFrame:
+    g = net(spark, sf_dir)
+    return nearest.all_sources(model.upgrade(g, _top3(g)))
+
+
+@query(sql.query("SELECT * FROM l2", sql.corridor(), sql.arcs(f"(SELECT eid, u, v, CASE WHEN eid IN ({_TOP3}) THEN 0 ELSE w END AS w FROM roads)"), sql.labels("l2")))
+def incremental_labels(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same from the old labels and the changes alone."""
+    g = net(spark, sf_dir)
+    return delta.after_decrease(g, labels(spark, sf_dir), _top3(g))
+
+
+@query(sql.query("SELECT * FROM l2", sql.corridor(), sql.arcs(f"(SELECT eid, u, v, CASE WHEN eid IN ({_TOP3}) THEN w // 4 ELSE w END AS w FROM roads)"), sql.labels("l2")))
+def upgrade_fraction(spark: SparkSession, sf_dir: str) -> DataFrame:
+    g = model.with_fraction(net(spark, sf_dir), 0.25)
+    return nearest.all_sources(model.upgrade(g, _top3(g)))
+
+
+@query(ORACLES["upgrade_fraction"])
+def zero_form_labels(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same through the form whose upgrades lower to zero; its extra vertices are left out."""
+    g = net(spark, sf_dir)
+    z = model.to_zero_form(model.with_fraction(g, 0.25))
+    return nearest.all_sources(model.upgrade(z, _top3(g))).join(g.sites.select("vid"), "vid", "left_semi")
+
+
+@query(sql.query("SELECT eid, u, v, w FROM cands", sql.corridor(), sql.LOCAL))
+def modifiable_subset(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return local(spark, sf_dir).roads.where("modifiable").select("eid", "u", "v", "w")
+
+
+# One round
+
+_ENDS = "SELECT c.eid, least(a.d, b.d) AS edist FROM cands c JOIN tdist a ON a.vid = c.u JOIN tdist b ON b.vid = c.v"
+
+
+def _with_distance(spark: SparkSession, sf_dir: str) -> DataFrame:
+    g = local(spark, sf_dir)
+    return bounds.edge_distance(greedy.candidates_of(g), nearest.distances_from(g, T))
+
+
+@query(sql.query(_ENDS, *LOCAL, sql.distances()))
+def edge_distance(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _with_distance(spark, sf_dir).select("eid", "edist")
+
+
+_BOUNDS = f"""SELECT e.eid, e.edist, CAST((SELECT count(*) FROM labels l JOIN sites s USING (vid) WHERE NOT s.is_facility AND
+  (l.owner = {T} OR l.d > e.edist OR l.d = e.edist AND l.owner > {T})) AS BIGINT) AS ub FROM ({_ENDS}) e"""
+
+
+@query(sql.query(_BOUNDS, *LOCAL, sql.distances()))
+def upper_bounds(spark: SparkSession, sf_dir: str) -> DataFrame:
+    g, found = local(spark, sf_dir), labels(spark, sf_dir)
+    size = nearest.size_of(found, g.sites, T)
+    return bounds.upper_bounds(g, found, T, size, _with_distance(spark, sf_dir).select("eid", "edist"))
+
+
+@query(sql.query(f"SELECT l.vid FROM labels l JOIN sites s USING (vid) WHERE NOT s.is_facility AND (l.owner = {T} OR l.d > 50000 OR l.d = 50000 AND l.owner > {T})", *CORRIDOR))
+def switch_superset(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return bounds.superset(net(spark, sf_dir), labels(spark, sf_dir), T, 50_000)
+
+
+@query(sql.query(f"SELECT c.eid FROM roads c JOIN labels a ON a.vid = c.u JOIN labels b ON b.vid = c.v WHERE a.owner = {T} OR b.owner = {T}", *CORRIDOR))
+def rule_ownership(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return prune.ownership(greedy.candidates_of(net(spark, sf_dir)), labels(spark, sf_dir), T).select("eid")
+
+
+# the heaviest road on any shortest path to the near end, swept along with the distance
+_PATHS = f"""best(vid, c) USING KEY (vid) AS (SELECT CAST({T} AS BIGINT), CAST(1000000000 AS BIGINT)
+  UNION SELECT a.dst, min((t.c // 10000000000 + a.w) * 10000000000 + 1000000000 - greatest(1000000000 - t.c % 10000000000, a.w)) FROM best t JOIN arcs a ON a.src = t.vid LEFT JOIN recurring.best r ON r.vid = a.dst
+    WHERE r.c IS NULL OR (t.c // 10000000000 + a.w) * 10000000000 + 1000000000 - greatest(1000000000 - t.c % 10000000000, a.w) < r.c GROUP BY a.dst)"""
+
+
+@query(sql.query("SELECT eid FROM roads JOIN best x ON x.vid = u JOIN best y ON y.vid = v WHERE 1000000000 - least(x.c, y.c) % 10000000000 < w", sql.corridor(), sql.arcs(), _PATHS))
+def rule_dominance(spark: SparkSession, sf_dir: str) -> DataFrame:
+    g = net(spark, sf_dir)
+    return prune.dominance(bounds.edge_distance(greedy.candidates_of(g), nearest.distances_from(g, T))).select("eid")
+
+
+@query(sql.query(f"SELECT eid FROM roads JOIN labels a ON a.vid = u JOIN labels b ON b.vid = v WHERE least(a.d * {sql.K} + a.owner, b.d * {sql.K} + b.owner) % {sql.K} = {T}", *CORRIDOR))
+def rule_donor(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return prune.donor(greedy.candidates_of(net(spark, sf_dir)), labels(spark, sf_dir), T).select("eid")
+
+
+_KEYED = (*LOCAL, sql.keyed_labels("lab", "cands"))
+_MOVES = f"SELECT t.k AS eid, t.vid, t.c // {sql.K} AS d, t.c % {sql.K} AS owner, l.owner AS old_owner FROM lab t JOIN labels l USING (vid) JOIN sites s USING (vid) WHERE NOT s.is_facility AND t.c <> l.d * {sql.K} + l.owner"
+
+
+def _moves(spark: SparkSession, sf_dir: str) -> DataFrame:
+    g = local(spark, sf_dir)
+    return kept(spark, sf_dir, "moves", lambda: g.scratch.table(delta.evaluate(g, labels(spark, sf_dir), greedy.candidates_of(g))))
+
+
+@query(sql.query(_MOVES, *_KEYED))
+def affected_region(spark: SparkSession, sf_dir: str) -> DataFrame:
+    g = local(spark, sf_dir)
+    return delta.evaluate(g, labels(spark, sf_dir), greedy.candidates_of(g)).select("eid", "vid", "d", "owner", "old_owner")
+
+
+_SIZES = f"SELECT c.eid, CAST(count(t.vid) AS BIGINT) AS size FROM cands c LEFT JOIN (SELECT k, vid FROM lab JOIN sites USING (vid) WHERE NOT is_facility AND c % {sql.K} = {T}) t ON t.k = c.eid GROUP BY c.eid"
+
+
+@query(sql.query(_SIZES, *_KEYED))
+def edge_sizes_all(spark: SparkSession, sf_dir: str) -> DataFrame:
+    g, found = local(spark, sf_dir), labels(spark, sf_dir)
+    size = nearest.size_of(found, g.sites, T)
+    gain = delta.gains(_moves(spark, sf_dir), T)
+    return greedy.candidates_of(g).select("eid").join(gain, "eid", "left").select("eid", (F.lit(size) + F.coalesce("gain", F.lit(0))).alias("size"))
+
+
+@query(sql.query(_SIZES, *_KEYED))
+def edge_sizes_recomputed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same by a full sweep for every road."""
+    g = local(spark, sf_dir)
+    return delta.sizes_recomputed(g, greedy.candidates_of(g), T)
+
+
+_MATRIX = f"""SELECT eid, facility, CAST(sum(n) AS BIGINT) AS change FROM (SELECT eid, owner AS facility, 1 AS n FROM ({_MOVES}) UNION ALL SELECT eid, old_owner, -1 FROM ({_MOVES})) GROUP BY eid, facility HAVING sum(n) <> 0"""
+
+
+@query(sql.query(_MATRIX, *_KEYED))
+def gain_matrix(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return greedy.gain_matrix(_moves(spark, sf_dir))
+
+
+@query(sql.query(f"SELECT eid, change AS gain FROM ({_MATRIX}) WHERE change < 0 AND facility = {T}", *_KEYED))
+def shrinking_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return hardness.shrinking_edges(local(spark, sf_dir), labels(spark, sf_dir), T)
+
+
+@query(sql.query(f"SELECT facility, CAST(max(-change) AS BIGINT) AS loss, count(*) AS roads FROM ({_MATRIX}) WHERE change < 0 GROUP BY facility", *_KEYED))
+def edge_losses(spark: SparkSession, sf_dir: str) -> DataFrame:
+    lost = greedy.gain_matrix(_moves(spark, sf_dir)).where("change < 0")
+    return lost.groupBy("facility").agg(F.max(-F.col("change")).alias("loss"), F.count("*").alias("roads"))
+
+
+@query(
+    sql.query(
+        f"SELECT owner, arg_min(eid, (edist, eid)) AS eid, gain FROM (SELECT m.facility AS owner, m.eid, m.change AS gain, max(m.change) OVER (PARTITION BY m.facility) AS top, least(a.d, b.d) AS edist "
+        f"FROM ({_MATRIX}) m JOIN cands c USING (eid) JOIN labels a ON a.vid = c.u JOIN labels b ON b.vid = c.v WHERE m.change > 0) WHERE gain = top GROUP BY owner, gain",
+        *_KEYED,
+    )
+)
+def first_edge_all(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return greedy.first_edge_all(local(spark, sf_dir), labels(spark, sf_dir))
+
+
+@query()
+def super_additive_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    g = local(spark, sf_dir)
+    return hardness.super_additive_pairs(g, labels(spark, sf_dir), T, g.roads.where("modifiable").select("eid"))
+
+
+# Greedy
+
+_PICKED = ("round", "eid", "u", "v", "w", "edist", "size_before", "size_after", "gain")
+
+
+def _greedy_query(variant: str, budget: int) -> None:
+    @query(sql.greedy(budget))
+    def picks(spark: SparkSession, sf_dir: str) -> DataFrame:
+        return greedy.solve(local(spark, sf_dir), T, budget, **greedy.VARIANTS[variant]).picks.select(*_PICKED)
+
+    QUERIES[f"greedy_{variant}"], ORACLES[f"greedy_{variant}"] = QUERIES.pop("picks"), ORACLES.pop("picks")
+
+
+for _variant, _budget in {"exhaustive": 2, "distance": 2, "rule1": 2, "rules12": 3, "cell": 3, "recompute": 1, "index": 1}.items():
+    _greedy_query(_variant, _budget)
+
+
+@query()
+def greedy_trace_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    runs = [greedy.solve(net(spark, sf_dir), T, 1, **greedy.VARIANTS[v]).trace.withColumn("method", F.lit(v)) for v in ("exhaustive", "distance", "rule1", "rules12", "cell")]
+    return metrics.union_all(runs).groupBy("method", "verdict").agg(F.sum("edges").alias("edges"))
+
+
+@query()
+def greedy_multi_target(spark: SparkSession, sf_dir: str) -> DataFrame:
+    g = net(spark, sf_dir)
+    return metrics.union_all([greedy.solve(g, t, 1, run=i).picks for i, t in enumerate(model.draw_targets(g, 3))])
+
+
+@query(sql.query(f"SELECT round AS budget, CAST(sum(gain) OVER (ORDER BY round) AS BIGINT) AS gain FROM ({sql.greedy(3)})"))
+def greedy_budget_curve(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Greedy picks for a budget begin those for a greater one, so one run answers all budgets."""
+    return metrics.budget_curve(greedy.solve(local(spark, sf_dir), T, 3).picks).select("budget", "gain")
+
+
+# Baselines
+
+
+@query(sql.query("SELECT eid, u, v, w FROM roads ORDER BY w DESC, eid LIMIT 4", sql.corridor()))
+def heaviest_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return baselines.heaviest(net(spark, sf_dir), 4).select("eid", "u", "v", "w")
+
+
+@query(
+    sql.query(
+        "SELECT hop, eid FROM (SELECT h.vid, h.hop, min(a.eid) AS eid FROM hops h JOIN arcs a ON a.dst = h.vid JOIN hops p ON p.vid = a.src AND p.hop = h.hop - 1 GROUP BY h.vid, h.hop) ORDER BY hop, eid LIMIT 8",
+        sql.corridor(), sql.arcs(),
+        f"walkers(vid, hop) AS (SELECT {T}, CAST(0 AS BIGINT) UNION SELECT a.dst, w.hop + 1 FROM walkers w JOIN arcs a ON a.src = w.vid WHERE w.hop < 5)",
+        "hops AS (SELECT vid, CAST(min(hop) AS INTEGER) AS hop FROM walkers GROUP BY vid)",
+    )
+)
+def nearby_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return baselines.nearby(net(spark, sf_dir), T, 8).select("hop", "eid")
+
+
+@query()
+def random_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return baselines.random_edges(net(spark, sf_dir), 4).select("eid", "w")
+
+
+@query()
+def exact_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    g = net(spark, sf_dir, "pocket")
+    target = model.draw_targets(g, 1)
+    return baselines.enumerate_best(g, labels(spark, sf_dir, "pocket"), target[0] if target else -1, 2)
+
+
+@query(sql.query("SELECT l.vid, l.d, l.owner FROM labels l", sql.pocket(), sql.arcs("proads"), sql.labels(sites="psites")))
+def index_table(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return index.nearest(index.build(net(spark, sf_dir, "pocket")))
+
+
+@query(sql.query("SELECT s, count(*) AS covered FROM members GROUP BY s ORDER BY covered DESC, s LIMIT 1", sql.coverage()))
+def coverage_greedy(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The first round of the search on the hardness gadget picks the set that covers most."""
+    run = greedy.solve(net(spark, sf_dir, "coverage"), hardness.TARGET, 1)
+    return run.picks.select(F.least("u", "v").alias("s"), F.col("gain").alias("covered"))
+
+
+# Measures
+
+
+@query()
+def gain_by_method(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return metrics.gains_by_method(local(spark, sf_dir), T, 2)
+
+
+@query(sql.query(f"SELECT facility, change FROM ({_MATRIX}) WHERE eid = (SELECT eid FROM pick_1) AND facility <> {T}", *LOCAL, sql.rounds(1), sql.keyed_labels("lab", "cands")))
+def relief_by_facility(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return metrics.relief(greedy.solve(local(spark, sf_dir), T, 1))
+
+
+@query(sql.query(f"SELECT b.eid, CAST(b.ub - z.size AS BIGINT) AS slack FROM ({_BOUNDS}) b JOIN ({_SIZES}) z USING (eid)", *_KEYED, sql.distances()))
+def bound_tightness(spark: SparkSession, sf_dir: str) -> DataFrame:
+    b, z = QUERIES["upper_bounds"](spark, sf_dir), QUERIES["edge_sizes_all"](spark, sf_dir)
+    return b.join(z, "eid").select("eid", (F.col("ub") - F.col("size")).alias("slack"))
+
+
+@query()
+def speedup_table(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return metrics.speedups(experiments.compare(local(spark, sf_dir), [T], 1, ("distance", "rule1", "rules12", "cell")))
+
+
+@query()
+def growth_ratios(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return metrics.growth(metrics.budget_curve(greedy.solve(local(spark, sf_dir), T, 3).picks), "budget", "gain")
+
+
+# Set view of a change
+
+_L2 = (*LOCAL, sql.rounds(1), sql.arcs("(SELECT eid, u, v, CASE WHEN eid IN (SELECT eid FROM pick_1) THEN 0 ELSE w END AS w FROM roads)", "arcs_z"), sql.labels("l2", "arcs_z"))
+_BEFORE, _AFTER = (f"SELECT vid FROM {t} JOIN sites USING (vid) WHERE owner = {T} AND NOT is_facility" for t in ("labels", "l2"))
+
+
+def _sides(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
+    run = kept(spark, sf_dir, "one round", lambda: greedy.solve(local(spark, sf_dir), T, 1))
+    sites = net(spark, sf_dir).sites
+    return nearest.catchment(run.before, sites, T).select("vid"), nearest.catchment(run.after, sites, T).select("vid")
+
+
+@query(sql.query(f"{_AFTER} EXCEPT {_BEFORE}", *_L2))
+def gained_users(spark: SparkSession, sf_dir: str) -> DataFrame:
+    before, after = _sides(spark, sf_dir)
+    return after.subtract(before)
+
+
+@query(sql.query(f"{_BEFORE} EXCEPT {_AFTER}", *_L2))
+def lost_users(spark: SparkSession, sf_dir: str) -> DataFrame:
+    before, after = _sides(spark, sf_dir)
+    return before.subtract(after)
+
+
+@query(sql.query(f"{_BEFORE} INTERSECT {_AFTER}", *_L2))
+def kept_users(spark: SparkSession, sf_dir: str) -> DataFrame:
+    before, after = _sides(spark, sf_dir)
+    return before.intersect(after)
+
+
+@query(sql.query(f"{_BEFORE} UNION {_AFTER}", *_L2))
+def union_of_catchments(spark: SparkSession, sf_dir: str) -> DataFrame:
+    before, after = _sides(spark, sf_dir)
+    return before.union(after).distinct()
+
+
+def _relational(name: str, text: str, ctes: tuple[str, ...], network: str) -> None:
+    @query(sql.query(text, *ctes))
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        return relational.run(spark, sf_dir, text, net(spark, sf_dir, network), labels(spark, sf_dir, network))
+
+    QUERIES[name], ORACLES[name] = QUERIES.pop("run"), ORACLES.pop("run")
+
+
+for _name, _text in relational.TEXTS.items():
+    _relational(_name, _text, (*CORRIDOR, *relational.EXTRA), "corridor")
+
+QUERIES |= relational.FRAMES | udfs.QUERIES | drops.QUERIES | experiments.QUERIES
+ORACLES |= relational.FRAME_ORACLES | udfs.ORACLES | drops.ORACLES
