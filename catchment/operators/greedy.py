@@ -52,34 +52,26 @@ def candidates_of(g: Network) -> DataFrame:
     return g.roads.where(F.col("modifiable") & (F.col("w_to") < F.col("w"))).select("eid", "u", "v", "w", "w_to", (F.col("w") - F.col("w_to")).alias("saving"))
 
 
-def inspected(g: Network, labels: DataFrame, target: int, inspect: str, rules: tuple[str, ...]) -> tuple[DataFrame, list[tuple[str, int]]]:
-    """The round's candidates with ``edist``, and how many roads each rule dropped."""
-    found, dropped = candidates_of(g), []
-    total = found.count()
-
-    def settle(df: DataFrame, verdict: str) -> DataFrame:
-        nonlocal total
-        kept = g.scratch.table(df)
-        n = kept.count()
-        dropped.append((verdict, total - n))
-        total = n
-        return kept
-
-    if "ownership" in rules:
-        found = settle(prune.ownership(found, labels, target), "unowned")
+def inspected(g: Network, labels: DataFrame, target: int, inspect: str, rules: tuple[str, ...]) -> tuple[DataFrame, int, list[tuple[str, int]]]:
+    """The round's candidates with ``edist``, their number, and how many roads each rule dropped; the first rule that applies gives the verdict."""
+    found = candidates_of(g)
+    verdict = F.lit("kept")
+    paths = distances_from(g, target) if inspect != "cell" or "dominance" in rules else None
+    if "dominance" in rules:
+        verdict = F.when(prune.dominated(), "dominated").otherwise(verdict)
     if inspect == "cell":
-        found = prune.donor(found, labels, target)
-        paths = distances_from(g, target) if "dominance" in rules else None
-        found = settle(found.withColumn("edist", F.col("dd")), "not donor")
+        found = delta.with_donor(found, labels).withColumn("edist", F.col("dd"))
         if paths is not None:
-            found = found.join(paths.select(F.col("vid").alias("donor"), "pmax"), "donor")
+            found = found.join(paths.select(F.col("vid").alias("donor"), "pmax"), "donor", "left")
+        verdict = F.when(prune.no_donor(target), "not donor").otherwise(verdict)
     else:
-        found = bounds.edge_distance(found, g.scratch.table(distances_from(g, target)))
-    if "dominance" in rules:
-        found = settle(prune.dominance(found), "dominated")
-    elif inspect != "cell":
-        found = settle(found, "unreached")
-    return found.select("eid", "u", "v", "w", "w_to", "saving", "edist"), dropped
+        found = bounds.edge_distance(found, paths)
+    if "ownership" in rules:
+        found = delta.with_ends(found, labels)
+        verdict = F.when(prune.unowned(target), "unowned").otherwise(verdict)
+    found = g.scratch.table(found.select("eid", "u", "v", "w", "w_to", "saving", "edist", verdict.alias("verdict")))
+    counts = {r["verdict"]: r["count"] for r in found.groupBy("verdict").count().collect()}
+    return found.where("verdict = 'kept'").drop("verdict"), counts.pop("kept", 0), sorted(counts.items())
 
 
 def _sizes(g: Network, labels: DataFrame, batch: DataFrame, target: int, size: int, update: str) -> tuple[DataFrame, DataFrame | None]:
@@ -88,7 +80,7 @@ def _sizes(g: Network, labels: DataFrame, batch: DataFrame, target: int, size: i
         return delta.sizes_recomputed(g, batch, target), None
     if update == "index":
         return index.sizes(g, batch, target), None
-    changed = g.scratch.table(delta.evaluate(g, labels, batch))
+    changed = delta.evaluate(g, labels, batch)
     gain = delta.gains(changed, target)
     return batch.select("eid").join(gain, "eid", "left").select("eid", (F.lit(size) + F.coalesce("gain", F.lit(0))).alias("size")), changed
 
@@ -105,15 +97,12 @@ def solve(g: Network, target: int, budget: int = 4, *, inspect: str = "cell", ru
     done = Run(g, target, labels, labels)
     size = size_of(labels, g.sites, target)
     for k in range(1, budget + 1):
-        found, dropped = inspected(g, labels, target, inspect, rules)
+        found, total, dropped = inspected(g, labels, target, inspect, rules)
         best, best_changed, evaluated, last, take = None, None, 0, None, batch
-        total = found.count()
         while evaluated < total:
             part = found if inspect == "all" else found.where("true" if last is None else f"edist > {last[0]} or edist = {last[0]} and eid > {last[1]}").orderBy("edist", "eid").limit(take)
-            part = g.scratch.table(part)
+            part = part if inspect == "all" else g.scratch.table(part)
             ends = part.agg(F.count("*"), F.min("edist"), F.max(F.struct("edist", "eid"))).first()
-            if not ends[0]:
-                break
             if best is not None and inspect != "all" and bounds.bound_at(g, labels, target, size, ends[1]) <= best["size"]:
                 break
             sizes, changed = _sizes(g, labels, part, target, size, update)
@@ -126,7 +115,7 @@ def solve(g: Network, target: int, budget: int = 4, *, inspect: str = "cell", ru
             break
         done.rows.append((run, k, best["eid"], best["u"], best["v"], best["w"], best["w_to"], best["edist"], size, best["size"], best["size"] - size))
         if best_changed is None:
-            best_changed = delta.evaluate(g, labels, part.where(F.col("eid") == best["eid"]) if part is not None else found)
+            best_changed = delta.evaluate(g, labels, found.where(F.col("eid") == best["eid"]))
         winner = best_changed.where(F.col("eid") == best["eid"]).select("vid", "d", "owner")
         labels = g.scratch.table(delta.merged(labels, winner))
         g = upgrade(g, [best["eid"]])

@@ -6,14 +6,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .model import Network
-from .relax import Graph, settle
+from .nearest import graph_of
+from .relax import settle
 
 
 def build(g: Network) -> DataFrame:
     """``facility, vid, d`` for every facility and every vertex it reaches without passing another facility."""
     seeds = g.sites.where("is_facility").select(F.col("vid").alias("k"), "vid", F.lit(0).cast("long").alias("d"), F.lit(0).cast("long").alias("t"))
-    pinned = g.sites.where("is_facility").select("vid")
-    found = settle(Graph(g.arcs.select("src", "dst", "w", "saving"), pinned, g.scratch, g.block), seeds, lanes=8)
+    found = settle(graph_of(g), seeds, lanes=8)
     return found.select(F.col("k").alias("facility"), "vid", "d")
 
 
@@ -32,8 +32,7 @@ def sizes(g: Network, candidates: DataFrame, facility: int) -> DataFrame:
     key = F.col("eid") * F.lit(1 << 33) + F.col("f")
     overlay = runs.select(key.alias("k"), F.explode(ways).alias("way"), F.col("w_to").alias("w")).select("k", "way.src", "way.dst", "w")
     seeds = runs.select(key.alias("k"), F.col("f").alias("vid"), F.lit(0).cast("long").alias("d"), F.lit(0).cast("long").alias("t"))
-    pinned = g.sites.where("is_facility").select("vid")
-    found = settle(Graph(g.arcs.select("src", "dst", "w", "saving"), pinned, g.scratch, g.block, overlay=overlay), seeds, lanes=8)
+    found = settle(graph_of(g, overlay=overlay), seeds, lanes=8)
     rows = found.select(F.shiftright("k", 33).alias("eid"), (F.col("k") % F.lit(1 << 33)).alias("owner"), "vid", "d")
     owner = rows.groupBy("eid", "vid").agg(F.min(F.struct("d", "owner")).alias("m")).where(F.col("m.owner") == facility)
     users = g.sites.where(~F.col("is_facility")).select("vid", "demand")

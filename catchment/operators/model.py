@@ -17,12 +17,13 @@ from catchment.plans.scratch import Scratch
 
 @dataclass(frozen=True)
 class Network:
-    """``block``: expression on a vertex id that puts neighbouring vertices into one block, where the network has such locality."""
+    """``block``: ``vid, block``, which puts neighbouring vertices into one block, where the network has such locality; ``n_roads``: at most so many roads, if counted."""
 
     sites: DataFrame
     roads: DataFrame
     scratch: Scratch
     block: DataFrame | None = None
+    n_roads: int | None = None
 
     @property
     def spark(self) -> SparkSession:
@@ -39,8 +40,9 @@ class Network:
         return replace(self, roads=roads)
 
     def settled(self) -> Network:
-        """The same network, its tables written once."""
-        return replace(self, sites=self.scratch.table(self.sites), roads=self.scratch.table(self.roads))
+        """The same network, its tables written once and its roads counted."""
+        roads = self.scratch.table(self.roads)
+        return replace(self, sites=self.scratch.table(self.sites), roads=roads, n_roads=roads.count())
 
 
 def numbered(df: DataFrame, order: list[str], scratch: Scratch, name: str = "eid") -> DataFrame:
@@ -96,7 +98,7 @@ def to_zero_form(g: Network) -> Network:
     far = F.struct((-F.col("eid")).alias("eid"), F.col("v").alias("u"), F.col("mid").alias("v"), F.col("w_to").alias("w"), zero.alias("w_to"), F.lit(False).alias("modifiable"))
     parts = cut.select(F.explode(F.array(near, far)).alias("r")).select("r.*")
     sites = g.sites.unionByName(cut.select(F.col("mid").alias("vid"), F.lit(False).alias("is_facility"), zero.alias("demand")))
-    return replace(g, sites=sites, roads=whole.unionByName(parts), block=None)
+    return replace(g, sites=sites, roads=whole.unionByName(parts), block=None, n_roads=None)
 
 
 def induced(g: Network, vids: DataFrame) -> Network:

@@ -17,7 +17,13 @@ def zero() -> Column:
 def graph_of(g: Network, **more) -> Graph:
     """Kernel view of a network with its facilities pinned."""
     pinned = g.sites.where("is_facility").select("vid")
-    return Graph(g.arcs.select("src", "dst", "w", "saving"), pinned, g.scratch, g.block, **more)
+    return free_graph(g, pinned=pinned, **more)
+
+
+def free_graph(g: Network, arcs: DataFrame | None = None, pinned: DataFrame | None = None, **more) -> Graph:
+    """Kernel view of a network, or of part of its arcs, without pinned vertices unless given."""
+    arcs = g.arcs.select("src", "dst", "w", "saving") if arcs is None else arcs
+    return Graph(arcs, pinned, g.scratch, g.block, n_arcs=None if g.n_roads is None else 2 * g.n_roads, **more)
 
 
 def all_sources(g: Network, *, ties: str = "lowest_id", target: int | None = None, kernel: str = "auto") -> DataFrame:
@@ -39,7 +45,7 @@ def per_user(g: Network, *, kernel: str = "auto") -> DataFrame:
     facilities = g.sites.where("is_facility").select("vid")
     arcs = g.arcs.join(facilities.select(F.col("vid").alias("src")), "src", "left_anti").select("src", "dst", "w", "saving")
     seeds = g.sites.where(~F.col("is_facility")).select(F.col("vid").alias("k"), "vid", zero().alias("d"), zero().alias("t"))
-    reached = settle(Graph(arcs, None, g.scratch, g.block), seeds, kernel=kernel, lanes=8)
+    reached = settle(free_graph(g, arcs), seeds, kernel=kernel, lanes=8)
     best = reached.join(facilities, "vid", "left_semi").groupBy("k").agg(F.min(F.struct("d", F.col("vid").alias("owner"))).alias("m"))
     return best.select(F.col("k").alias("vid"), "m.d", "m.owner")
 
@@ -70,8 +76,7 @@ def underused(labels: DataFrame, sites: DataFrame, k: int) -> DataFrame:
 def distances_from(g: Network, source: int, *, kernel: str = "auto") -> DataFrame:
     """``vid, d, pmax`` of every vertex reached from ``source``; ``pmax``: the greatest saving on a shortest path to it, -1 where none can be upgraded."""
     seeds = g.sites.where(F.col("vid") == source).select(zero().alias("k"), "vid", zero().alias("d"), F.lit(1).cast("long").alias("t"))
-    graph = Graph(g.arcs.select("src", "dst", "w", "saving"), None, g.scratch, g.block)
-    return settle(graph, seeds, mode="pmax", kernel=kernel).select("vid", "d", (-F.col("t")).alias("pmax"))
+    return settle(free_graph(g), seeds, mode="pmax", kernel=kernel).select("vid", "d", (-F.col("t")).alias("pmax"))
 
 
 def distance(g: Network, source: int, target: int) -> int | None:
@@ -105,13 +110,13 @@ def within_hops(g: Network, vertex: int, hops: int) -> DataFrame:
     """``vid, hop`` of the vertices at most ``hops`` roads away."""
     arcs = g.arcs.select("src", "dst", F.lit(1).cast("long").alias("w"), "saving")
     seeds = g.sites.where(F.col("vid") == vertex).select(zero().alias("k"), "vid", zero().alias("d"), F.lit(1).cast("long").alias("t"))
-    found = settle(Graph(arcs, None, g.scratch, g.block), seeds, mode="pmax")
+    found = settle(free_graph(g, arcs), seeds, mode="pmax")
     return found.where(F.col("d") <= hops).select("vid", F.col("d").alias("hop"))
 
 
 def components(g: Network) -> DataFrame:
     """``vid, component``: the smallest vertex id that is reachable."""
-    free = Graph(g.arcs.select("src", "dst", zero().alias("w"), "saving"), None, g.scratch, g.block)
+    free = free_graph(g, g.arcs.select("src", "dst", zero().alias("w"), "saving"))
     seeds = g.sites.select(zero().alias("k"), "vid", zero().alias("d"), F.col("vid").alias("t"))
     return settle(free, seeds).select("vid", F.col("t").alias("component"))
 

@@ -41,6 +41,8 @@ class Graph:
     caps: DataFrame | None = None
     #: ``k, src, dst, w``: arcs that have another weight in run ``k``.
     overlay: DataFrame | None = None
+    #: How many arcs there are at most, if that was counted.
+    n_arcs: int | None = None
 
     def open_arcs(self, arcs: DataFrame) -> DataFrame:
         """The arcs that do not lead into a pinned vertex."""
@@ -56,7 +58,7 @@ def settle(graph: Graph, seeds: DataFrame, *, mode: str = "owner", kernel: str =
     """Fixpoint of the seeds ``k, vid, d, t`` as ``k, vid, d, t``; vertices that no seed reaches have no row."""
     n_blocks = 2
     if kernel != "waves":
-        n_blocks = -(-graph.arcs.count() // block_arcs) or 1
+        n_blocks = -(-(graph.n_arcs if graph.n_arcs is not None else graph.arcs.count()) // block_arcs) or 1
     if kernel == "auto":
         kernel = "blocks" if n_blocks == 1 or graph.blocks is not None else "waves"
     if kernel == "waves":

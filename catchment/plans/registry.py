@@ -373,7 +373,7 @@ def greedy_multi_target(spark: SparkSession, sf_dir: str) -> DataFrame:
     return metrics.union_all([greedy.solve(g, t, 1, run=i).picks for i, t in enumerate(model.draw_targets(g, 3))])
 
 
-@query(sql.query(f"SELECT round AS budget, CAST(sum(gain) OVER (ORDER BY round) AS BIGINT) AS gain FROM ({sql.greedy(3)})"))
+@query(f"SELECT round AS budget, CAST(sum(gain) OVER (ORDER BY round) AS BIGINT) AS gain FROM ({sql.greedy(3)})")
 def greedy_budget_curve(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Greedy picks for a budget begin those for a greater one, so one run answers all budgets."""
     return metrics.budget_curve(greedy.solve(local(spark, sf_dir), T, 3).picks).select("budget", "gain")
