@@ -85,14 +85,24 @@ def merged(labels: DataFrame, changed: DataFrame) -> DataFrame:
     return both.select("vid", F.coalesce("nd", "d").alias("d"), F.coalesce("no", "owner").alias("owner"))
 
 
+#: Facilities that the ablations start from for every candidate, at most.
+ABLATION_FACILITIES = 100_000
+
+
+def from_every_facility(g: Network, candidates: DataFrame) -> DataFrame:
+    """Candidates with ``f``, once for each facility: the cost of an ablation, so guarded."""
+    listed = g.sites.where("is_facility").agg(F.collect_list("vid").alias("all"))
+    if (n := g.sites.where("is_facility").count()) > ABLATION_FACILITIES:
+        raise ValueError(f"{n} facilities; ablations take {ABLATION_FACILITIES} at most")
+    return candidates.join(F.broadcast(listed), F.lit(True)).select(*candidates.columns, F.explode("all").alias("f"))
+
+
 def recomputed(g: Network, candidates: DataFrame) -> DataFrame:
     """``eid, vid, d, owner`` of every vertex for every candidate, each by a full sweep: the ablation without incremental labels."""
     ways = F.array(F.struct(F.col("u").alias("src"), F.col("v").alias("dst")), F.struct(F.col("v").alias("src"), F.col("u").alias("dst")))
     overlay = candidates.select(F.col("eid").alias("k"), F.explode(ways).alias("way"), F.col("w_to").alias("w")).select("k", "way.src", "way.dst", "w")
-    facilities = g.sites.where("is_facility").select("vid")
-    # every candidate starts from every facility: the cost that the incremental way avoids
-    listed = facilities.agg(F.collect_list("vid").alias("all"))
-    seeds = candidates.select("eid").join(F.broadcast(listed), F.lit(True)).select(F.col("eid").alias("k"), F.explode("all").alias("vid")).select("k", "vid", F.lit(0).cast("long").alias("d"), F.col("vid").alias("t"))
+    runs = from_every_facility(g, candidates.select("eid"))
+    seeds = runs.select(F.col("eid").alias("k"), F.col("f").alias("vid"), F.lit(0).cast("long").alias("d"), F.col("f").alias("t"))
     found = settle(graph_of(g, overlay=overlay), seeds, lanes=8)
     return found.select(F.col("k").alias("eid"), "vid", "d", F.col("t").alias("owner"))
 

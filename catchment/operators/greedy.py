@@ -52,6 +52,20 @@ def candidates_of(g: Network) -> DataFrame:
     return g.roads.where(F.col("modifiable") & (F.col("w_to") < F.col("w"))).select("eid", "u", "v", "w", "w_to", (F.col("w") - F.col("w_to")).alias("saving"))
 
 
+def explain_round(g: Network, labels: DataFrame, target: int) -> DataFrame:
+    """``eid, edist, ub, size, verdict`` of every modifiable road in a round with both rules: what is known of it, and why it would not be bought."""
+    size = size_of(labels, g.sites, target)
+    found = bounds.edge_distance(candidates_of(g), distances_from(g, target))
+    found = delta.with_ends(found, labels)
+    verdict = F.when(prune.unowned(target), "unowned").when(prune.dominated(), "dominated").otherwise("evaluated")
+    found = g.scratch.table(found.select("eid", "u", "v", "w", "w_to", "edist", verdict.alias("verdict")))
+    kept = found.where("verdict = 'evaluated'")
+    gain = delta.gains(delta.evaluate(g, labels, kept), target)
+    rows = bounds.upper_bounds(g, labels, target, size, found.select("eid", "edist", "verdict")).join(gain, "eid", "left")
+    after = F.when(F.col("verdict") == "evaluated", F.lit(size) + F.coalesce("gain", F.lit(0)))
+    return rows.select("eid", "edist", "ub", after.alias("size"), "verdict")
+
+
 def inspected(g: Network, labels: DataFrame, target: int, inspect: str, rules: tuple[str, ...]) -> tuple[DataFrame, int, list[tuple[str, int]]]:
     """The round's candidates with ``edist``, their number, and how many roads each rule dropped; the first rule that applies gives the verdict."""
     found = candidates_of(g)

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .delta import from_every_facility
 from .model import Network
 from .nearest import graph_of
 from .relax import settle
@@ -26,8 +27,7 @@ def nearest(table: DataFrame) -> DataFrame:
 def sizes(g: Network, candidates: DataFrame, facility: int) -> DataFrame:
     """``eid, size`` of each candidate, from an index built anew for it."""
     ways = F.array(F.struct(F.col("u").alias("src"), F.col("v").alias("dst")), F.struct(F.col("v").alias("src"), F.col("u").alias("dst")))
-    facilities = g.sites.where("is_facility").agg(F.collect_list("vid").alias("all"))
-    runs = candidates.join(F.broadcast(facilities), F.lit(True)).select("eid", "u", "v", "w_to", F.explode("all").alias("f"))
+    runs = from_every_facility(g, candidates.select("eid", "u", "v", "w_to"))
     # a run for each candidate and facility, packed into one key
     key = F.col("eid") * F.lit(1 << 33) + F.col("f")
     overlay = runs.select(key.alias("k"), F.explode(ways).alias("way"), F.col("w_to").alias("w")).select("k", "way.src", "way.dst", "w")

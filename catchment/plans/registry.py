@@ -15,7 +15,7 @@ from catchment.operators import baselines, bounds, delta, greedy, hardness, inde
 from catchment.operators.model import Network
 from catchment.plans import experiments, relational
 from catchment.plans import oracles as sql
-from catchment.sources import networks
+from catchment.sources import files, networks
 from catchment.streaming import drops
 
 T = sql.TARGET
@@ -423,6 +423,31 @@ def coverage_greedy(spark: SparkSession, sf_dir: str) -> DataFrame:
     return run.picks.select(F.least("u", "v").alias("s"), F.col("gain").alias("covered"))
 
 
+@query(
+    sql.query(
+        f"SELECT b.eid, CAST(b.edist AS BIGINT) AS edist, b.ub, CASE WHEN v.verdict = 'evaluated' THEN z.size END AS size, v.verdict FROM ({_BOUNDS}) b JOIN ({_SIZES}) z USING (eid) JOIN "
+        f"(SELECT c.eid, CASE WHEN a.owner <> {T} AND e.owner <> {T} THEN 'unowned' WHEN 1000000000 - least(x.c, y.c) % 10000000000 >= c.w THEN 'dominated' ELSE 'evaluated' END AS verdict "
+        "FROM cands c JOIN labels a ON a.vid = c.u JOIN labels e ON e.vid = c.v JOIN best x ON x.vid = c.u JOIN best y ON y.vid = c.v) v USING (eid)",
+        *_KEYED, sql.distances(),
+        # only roads of the target's nation can be upgraded, so only they dominate
+        _PATHS.replace("JOIN arcs a", "JOIN (SELECT src, dst, w, CASE WHEN eid IN (SELECT eid FROM cands) THEN w ELSE -1 END AS s FROM arcs) a").replace("c % 10000000000, a.w)", "c % 10000000000, a.s)").replace("CAST(1000000000 AS BIGINT)", "CAST(1000000001 AS BIGINT)"),
+    )
+)
+def explain_round(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return greedy.explain_round(local(spark, sf_dir), labels(spark, sf_dir), T)
+
+
+def _file_query(kind: str) -> None:
+    @query(sql.query("SELECT eid, u, v, w FROM roads", sql.corridor()))
+    def file(spark: SparkSession, sf_dir: str) -> DataFrame:
+        return files.round_trip(net(spark, sf_dir), kind)
+
+    QUERIES[f"road_file_{kind}"], ORACLES[f"road_file_{kind}"] = QUERIES.pop("file"), ORACLES.pop("file")
+
+
+for _kind in ("text", "csv", "json", "parquet"):
+    _file_query(_kind)
+
 # Measures
 
 
