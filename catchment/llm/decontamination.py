@@ -29,8 +29,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .fm_index import FMIndex
+from .shared import tidied
 
-SHARD_WORDS = 2_000_000
+SHARD_WORDS = 1_000_000
 #: Bytes of separators become spaces, A-Z lower case; all of 0x80 and above belongs to words.
 FOLDED = bytes(c + 32 if 65 <= c <= 90 else c if chr(c).isdigit() and c < 128 or 97 <= c <= 122 or c >= 128 else 32 for c in range(256))
 WORD = re.compile("[0-9A-Za-z\x80-\U0010ffff]+")
@@ -190,7 +191,7 @@ def contaminated(docs: DataFrame, items: DataFrame, *, key: str = "doc_id", text
 
     schema = f"key {docs.schema[key].dataType.simpleString()}, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean, spans array<struct<start:long,end:long>>"
     names = ["key", "n_words", "n_hit", "n_items", "items_sha256", "contaminated", "spans"]
-    return docs.select(docs[key].alias("key"), docs[text].alias("text")).mapInArrow(run, schema).withColumnRenamed("key", key)
+    return docs.select(docs[key].alias("key"), docs[text].alias("text")).mapInArrow(tidied(run), schema).withColumnRenamed("key", key)
 
 
 def decontaminated(docs: DataFrame, items: DataFrame, *, text: str = "text", length: str | None = "n_chars", item_key: str = "item_id", item_text: str = "text", window: int = 10, block_bytes: int = 8 << 20) -> DataFrame:
@@ -214,4 +215,4 @@ def decontaminated(docs: DataFrame, items: DataFrame, *, text: str = "text", len
                 left = pa.array([not c or int(w.sum()) < len(w) for c, w in zip(cuts[own], shard.covered[own], strict=True)], pa.bool_())
                 yield pa.RecordBatch.from_arrays(columns, schema=batch.schema).filter(left)
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(tidied(run), docs.schema)

@@ -24,7 +24,7 @@ import zstandard
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .shared import kept_rows
+from .shared import kept_rows, tidied
 
 CHUNK = 8192
 #: Compression levels: the first for every text, the next where the margin is below ``SURE`` bytes.
@@ -68,7 +68,7 @@ def fit(docs: DataFrame, learn: Column, *, key: str = "doc_id", text: str = "tex
     return model
 
 
-@lru_cache(maxsize=4)
+@lru_cache(maxsize=2)
 def compressors(model: tuple[tuple[str, bytes], ...], level: int) -> list[zstandard.ZstdCompressor]:
     found = []
     for _, content in model:
@@ -115,7 +115,7 @@ def identify(docs: DataFrame, model: list[tuple[str, bytes]], *, key: str = "doc
 
     kind = docs.schema[key].dataType.simpleString()
     schema = f"key {kind}, lang_pred string, score double, margin long, rejected boolean"
-    return docs.select(docs[key].alias("key"), docs[text].alias("text")).mapInArrow(run, schema).withColumnRenamed("key", key)
+    return docs.select(docs[key].alias("key"), docs[text].alias("text")).mapInArrow(tidied(run), schema).withColumnRenamed("key", key)
 
 
 def accepted(docs: DataFrame, model: list[tuple[str, bytes]], *, text: str = "text", min_margin: int = 1) -> DataFrame:

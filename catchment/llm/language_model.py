@@ -32,12 +32,14 @@ from pyspark import Broadcast, TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .shared import Scratch
+from .shared import Scratch, tidied
 
 END = b"\n"
 BLOCKS = 256
-#: Words or pairs that a task counts before it hands partial counts on.
-FLUSH = 1_000_000
+#: Distinct words, or tokens, that a task gathers before it hands partial results on.
+FLUSH = 500_000
+#: Words whose hash a worker remembers.
+REMEMBERED = 1 << 18
 LEVEL_BASE = 1.5
 MAX_LEVEL = 56
 #: Levels and their counts: the middle of each level's range.
@@ -65,9 +67,9 @@ def pair_hash(first: np.ndarray, second: np.ndarray) -> np.ndarray:
 
 class WordHash(dict):
     def __missing__(self, word: bytes) -> int:
-        if len(self) > FLUSH:
-            self.clear()
-        self[word] = h = xxhash.xxh64_intdigest(word, 1)
+        h = xxhash.xxh64_intdigest(word, 1)
+        if len(self) < REMEMBERED:
+            self[word] = h
         return h
 
     def of(self, words: list[bytes]) -> np.ndarray:
@@ -136,10 +138,10 @@ def word_counts(docs: DataFrame, *, text: str = "text") -> DataFrame:
                     yield out()
         yield out()
 
-    return docs.select(docs[text].alias("text")).mapInArrow(run, "word binary, n long").groupBy("word").agg(F.sum("n").alias("n"))
+    return docs.select(docs[text].alias("text")).mapInArrow(tidied(run), "word binary, n long").groupBy("word").agg(F.sum("n").alias("n"))
 
 
-def build_filter(docs: DataFrame, *, text: str = "text", filter_bytes: int = 64 << 20) -> np.ndarray:
+def build_filter(docs: DataFrame, scratch: Scratch, *, text: str = "text", filter_bytes: int = 64 << 20) -> np.ndarray:
     """The filter's blocks from all words and word pairs of ``docs``."""
     size = filter_bytes // BLOCKS
 
@@ -199,11 +201,12 @@ def build_filter(docs: DataFrame, *, text: str = "text", filter_bytes: int = 64
         if now is not None:
             yield from row(iter([(now, bits)]))
 
-    counted = docs.select(docs[text].alias("text")).mapInArrow(partial, "block int, h long, n int")
+    counted = docs.select(docs[text].alias("text")).mapInArrow(tidied(partial), "block int, h long, n int")
     # within a block, the top of the hash, signed and unsigned order agree
     dealt = counted.repartition("block").sortWithinPartitions("block", "h")
     blocks = np.zeros((BLOCKS, size), np.uint8)
-    for r in dealt.select("h", F.col("n").cast("long").alias("n")).mapInArrow(whole, "block int, bits binary").collect():
+    made = scratch.table(dealt.select("h", F.col("n").cast("long").alias("n")).mapInArrow(tidied(whole), "block int, bits binary"), "filter")
+    for r in made.toLocalIterator():  # written in parallel, fetched part by part
         blocks[r["block"]] |= np.frombuffer(r["bits"], np.uint8)
     return blocks
 
@@ -219,7 +222,7 @@ def head_threshold(counts: DataFrame, head_words: int, top: int = 1 << 16) -> in
     return least
 
 
-def score(docs: DataFrame, learn: Column, scratch: Scratch, *, key: str = "doc_id", text: str = "text", mu: float = 200.0, filter_bytes: int = 64 << 20, head_words: int = 1 << 18) -> DataFrame:
+def score(docs: DataFrame, learn: Column, scratch: Scratch, *, key: str = "doc_id", text: str = "text", mu: float = 200.0, filter_bytes: int = 64 << 20, head_words: int = 1 << 17) -> DataFrame:
     """``key, n_tokens, n_known, train_tokens, base_score, score`` of every document, learned from the rows that ``learn`` marks."""
     rows = docs.select(docs[key].alias("key"), docs[text].alias("text"))
     training = docs.where(learn).select(docs[text].alias("text"))
@@ -229,7 +232,7 @@ def score(docs: DataFrame, learn: Column, scratch: Scratch, *, key: str = "doc_i
     least = head_threshold(counts, head_words)
     taken = counts.where(F.col("n") >= least).toArrow()
     head: Broadcast = context.broadcast(dict(zip(taken.column("word").to_pylist(), taken.column("n").to_pylist(), strict=True)))
-    model: Broadcast = context.broadcast(build_filter(training, filter_bytes=filter_bytes))
+    model: Broadcast = context.broadcast(build_filter(training, scratch, filter_bytes=filter_bytes))
     norm = total + 0.5 * (kinds + 1)
     log_norm = math.log10(norm)
 
@@ -274,7 +277,7 @@ def score(docs: DataFrame, learn: Column, scratch: Scratch, *, key: str = "doc_i
 
     rare_type = pa.list_(pa.struct([("word", pa.binary()), ("k", pa.int32())]))
     kind = docs.schema[key].dataType.simpleString()
-    scored = scratch.table(rows.mapInArrow(run, f"key {kind}, row long, n_tokens long, n_known long, base double, score double, rare array<struct<word:binary,k:int>>"), "scored")
+    scored = scratch.table(rows.mapInArrow(tidied(run), f"key {kind}, row long, n_tokens long, n_known long, base double, score double, rare array<struct<word:binary,k:int>>"), "scored")
     tail = scored.select("row", F.explode("rare").alias("r")).select("row", "r.word", "r.k").join(counts.where(F.col("n") < least), "word", "left")
     seen = F.col("n").isNotNull()
     tail = tail.groupBy("row").agg(F.sum(F.when(seen, F.col("k")).otherwise(0)).alias("more"), F.sum(F.col("k") * F.log10(F.coalesce("n", F.lit(0)) + 0.5)).alias("add"))

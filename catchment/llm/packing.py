@@ -42,11 +42,11 @@ from pyspark.sql import types as T
 from pyspark.sql.window import Window
 from tokenizers import Tokenizer
 
-from .shared import Scratch
+from .shared import Scratch, tidied
 from .token_counts import UNUSUAL
 
 #: Words whose ids a worker remembers.
-REMEMBERED = 1 << 20
+REMEMBERED = 1 << 18
 #: Rows of token sums that may be broadcast; more are joined by a shuffle.
 BROADCAST_ROWS = 200_000
 
@@ -89,9 +89,8 @@ class WordIds(dict):
 
     def __missing__(self, word: str) -> bytes:
         ids = array(self.kind, self.encoded(word)).tobytes()
-        if len(self) >= REMEMBERED:
-            self.clear()
-        self[word] = ids
+        if len(self) < REMEMBERED:  # frequent words come early; the rest are encoded each time
+            self[word] = ids
         return ids
 
     def of(self, text: str) -> bytes:
@@ -214,7 +213,7 @@ def tokenised(docs: DataFrame, *, key: str, text: str, source: str, name: str, e
     if docs.select(queue.alias("q")).distinct().limit(max_queues + 1).count() > max_queues:
         queue = F.pmod(F.xxhash64(queue), F.lit(max_queues)).cast("string")
     schema = f"key {docs.schema[key].dataType.simpleString()}, queue string, part int, first long, n long, ids binary"
-    return docs.select(docs[key].alias("key"), queue.alias("queue"), docs[text].alias("text")).mapInArrow(run, schema)
+    return docs.select(docs[key].alias("key"), queue.alias("queue"), docs[text].alias("text")).mapInArrow(tidied(run), schema)
 
 
 def pack(docs: DataFrame, scratch: Scratch, *, key: str = "doc_id", text: str = "text", source: str = "source", name: str = "word_bpe_49k", end_id: int = 2, window: int = 4096, weights: dict[str, float] | None = None, max_queues: int = 10_000, with_ids: bool = False) -> DataFrame:
@@ -258,4 +257,4 @@ def pack(docs: DataFrame, scratch: Scratch, *, key: str = "doc_id", text: str =
         schema = schema.add("ids", T.ArrayType(T.LongType()))
     names = schema.names
     placed = held.join(offsets, ["queue", "part"]).select("key", "queue", (F.col("first") + F.col("base")).alias("first"), "n", "ids")
-    return placed.mapInArrow(run, schema).withColumnRenamed("key", key)
+    return placed.mapInArrow(tidied(run), schema).withColumnRenamed("key", key)

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .shared import Scratch, kept_rows
+from .shared import Scratch, kept_rows, tidied
 
 SUMS = 16
 _BYTE = np.arange(256)
@@ -100,7 +100,7 @@ def _measured(rows: DataFrame) -> DataFrame:
             x = [statistics(t.as_py()).tolist() for t in batch.column(0)]
             yield pa.RecordBatch.from_arrays([pa.array(x, pa.list_(pa.float64())), batch.column(1), batch.column(2)], ["x", "y", "fold"])
 
-    return rows.select("text", "y", "fold").mapInArrow(run, "x array<double>, y double, fold int")
+    return rows.select("text", "y", "fold").mapInArrow(tidied(run), "x array<double>, y double, fold int")
 
 
 def _summed(rows: DataFrame, part) -> np.ndarray:
@@ -115,7 +115,7 @@ def _summed(rows: DataFrame, part) -> np.ndarray:
         if total is not None:
             yield pa.RecordBatch.from_arrays([pa.array([np.asarray(total, "<f8").tobytes()], pa.binary())], ["sum"])
 
-    return np.sum([np.frombuffer(r["sum"], "<f8") for r in rows.select("x", "y").mapInArrow(run, "sum binary").collect()], axis=0)
+    return np.sum([np.frombuffer(r["sum"], "<f8") for r in rows.select("x", "y").mapInArrow(tidied(run), "sum binary").collect()], axis=0)
 
 
 def fit(docs: DataFrame, labels: DataFrame, learn: Column, scratch: Scratch, *, key: str = "doc_id", text: str = "text", label: str = "quality", features: int = 256, ridge: float = 1.0, sample_rows: int = 20_000, seed: int = 20) -> Model | float:
@@ -175,7 +175,7 @@ def score(docs: DataFrame, model: Model | float, *, key: str = "doc_id", text: s
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(found), pa.array((found >= cut).astype(np.int32))], ["key", "score", "predicted"])
 
     schema = f"key {docs.schema[key].dataType.simpleString()}, score double, predicted int"
-    return docs.select(docs[key].alias("key"), docs[text].alias("text")).mapInArrow(run, schema).withColumnRenamed("key", key)
+    return docs.select(docs[key].alias("key"), docs[text].alias("text")).mapInArrow(tidied(run), schema).withColumnRenamed("key", key)
 
 
 def accepted(docs: DataFrame, model: Model | float, *, text: str = "text", cut: float = 0.5) -> DataFrame:

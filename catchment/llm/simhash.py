@@ -28,7 +28,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .components import components
-from .shared import Scratch
+from .shared import Scratch, tidied
 
 SEED = 42
 #: Shingles hashed at once, so that very long texts need no more memory.
@@ -60,7 +60,7 @@ def fingerprints(docs: DataFrame, *, key: str = "doc_id", text: str = "text", sh
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(found.view(np.int64))], ["key", "fp"])
 
     kind = docs.schema[key].dataType.simpleString()
-    return docs.select(docs[key].alias("key"), docs[text].alias("text")).mapInArrow(run, f"key {kind}, fp long")
+    return docs.select(docs[key].alias("key"), docs[text].alias("text")).mapInArrow(tidied(run), f"key {kind}, fp long")
 
 
 def hexadecimal(fp: Column) -> Column:
@@ -166,7 +166,7 @@ def links(reps: DataFrame, *, segments: int = 2, bits: int = 2) -> DataFrame:
         yield out([np.concatenate(x) for x in zip(held, *waiting, strict=True)])
 
     dealt = variants(reps, segments).repartition("variant").sortWithinPartitions("variant")
-    return dealt.select("variant", "at", "fp", "rep").mapInArrow(run, "u long, v long")
+    return dealt.select("variant", "at", "fp", "rep").mapInArrow(tidied(run), "u long, v long")
 
 
 def near_duplicates(docs: DataFrame, scratch: Scratch, *, key: str = "doc_id", text: str = "text", shingle: int = 3, segments: int = 2, bits: int = 2) -> DataFrame:

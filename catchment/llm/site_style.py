@@ -32,7 +32,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .shared import Scratch
+from .shared import Scratch, tidied
 
 MARKUP = re.compile(
     r"""<!--.*?(?:-->|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>"']++|"[^"]*+"|'[^']*+')*+)>|<(/?)([a-zA-Z][^\s/>]*)([^>]*)>|<[!?/][^>]*>""", re.S
@@ -54,6 +54,8 @@ UNWANTED_WORDS = frozenset(
     "footer footnav header masthead topbar comment comments commentlist discussion disqus replies reply respond cookie cookies consent gdpr notice notices notification alert popup modal overlay newsletter subscribe "
     "signup login share sharing social related recommended recommendations widget widgets pagination pager toolbar copyright disclaimer skip teaser".split()
 )
+#: Words beside them that tell of a layout, as in "has-sidebar".
+LAYOUT_WORDS = frozenset(("has", "with", "no", "without"))
 #: How much a node keeps of its children's importance, by level below it.
 DECAY = 0.9
 
@@ -78,7 +80,8 @@ class Page:
             elif name.lower() == "hidden":
                 unwanted = True
             elif name.lower() != "aria-label":
-                unwanted |= tag not in ARTICLE and tag not in ("html", "body") and not UNWANTED_WORDS.isdisjoint(re.split(r"[^a-z]+", re.sub(r"(?<=[a-z])(?=[A-Z])", " ", value).lower()))
+                words = re.split(r"[^a-z]+", re.sub(r"(?<=[a-z])(?=[A-Z])", " ", value).lower())
+                unwanted |= tag not in ARTICLE and tag not in ("html", "body") and not UNWANTED_WORDS.isdisjoint(words) and LAYOUT_WORDS.isdisjoint(words)
                 marks.append(re.sub(r"\d+", "0", value))
         self.parent.append(parent)
         self.tag.append(tag)
@@ -144,6 +147,10 @@ def parse(source: str) -> Page:
             at = end.start() if end else len(source)
         stack.append(node)
     text(len(source))
+    for i, tag in enumerate(page.tag):  # a form around the article is the page's frame
+        while tag in ARTICLE and (i := page.parent[i]) > 0:
+            if page.tag[i] == "form":
+                page.unwanted[i] = False
     return page
 
 
@@ -224,7 +231,7 @@ def style_trees(pages: DataFrame, *, min_pages: int, threshold: float) -> DataFr
             h, path, value, whole = (list(c) for c in zip(*seen, strict=True)) if seen else ([], [], [], [])
             yield pa.RecordBatch.from_arrays([pa.array(h, pa.string()), pa.array(path, pa.int64()), pa.array(value, pa.int64()), pa.array(whole, pa.int64())], ["host", "path", "value", "page"])
 
-    rows = pages.select("host", "html").mapInArrow(run, "host string, path long, value long, page long").distinct()
+    rows = pages.select("host", "html").mapInArrow(tidied(run), "host string, path long, value long, page long").distinct()
     counts = rows.groupBy("host", "path", "value").agg(F.count("*").alias("c"))
     spread = counts.groupBy("host", "path").agg(F.sum("c").alias("m"), F.sum(F.col("c") * F.log("c")).alias("s"))
     # entropy of the values' shares, over the logarithm of the number of pages
@@ -251,4 +258,4 @@ def extract(pages: DataFrame, scratch: Scratch, *, key: str = "page_id", url: st
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(found, pa.string()), pa.array(np.array([len(t) for t in found], np.int64))], ["key", "url", "text", "n_chars"])
 
     kind = pages.schema[key].dataType.simpleString()
-    return rows.join(trees, "host", "left").select("key", "url", "host", "html", "tree").mapInArrow(run, f"key {kind}, url string, text string, n_chars long").withColumnRenamed("key", key)
+    return rows.join(trees, "host", "left").select("key", "url", "host", "html", "tree").mapInArrow(tidied(run), f"key {kind}, url string, text string, n_chars long").withColumnRenamed("key", key)

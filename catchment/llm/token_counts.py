@@ -25,6 +25,8 @@ import tiktoken
 from pyspark.sql import DataFrame
 from tokenizers import Tokenizer
 
+from .shared import tidied
+
 PIECE = 65_536
 BATCH_BYTES = 1 << 20
 #: Characters outside of this set take the slow way.
@@ -111,5 +113,5 @@ def count_tokens(docs: DataFrame, *, key: str = "doc_id", text: str = "text", na
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n_bytes, pa.int64()), tokens, pa.array([n > limit for n in n_tokens], pa.bool_())], ["key", "n_bytes", "n_tokens", "over_limit"])
 
     kind = docs.schema[key].dataType.simpleString()
-    found = docs.select(docs[key].alias("key"), docs[text].alias("text")).mapInArrow(run, f"key {kind}, n_bytes long, n_tokens long, over_limit boolean")
+    found = docs.select(docs[key].alias("key"), docs[text].alias("text")).mapInArrow(tidied(run), f"key {kind}, n_bytes long, n_tokens long, over_limit boolean")
     return found.withColumnRenamed("key", key)

@@ -301,6 +301,8 @@ PAGE = """<!DOCTYPE html><html><head><title>T</title><style>p{}</style><script>v
 
 def test_main_text_of_a_page():
     assert site_style.main_text(site_style.parse(PAGE), {}, 0.2) == "Head & line\nOne two three\nNext\na b"
+    framed = site_style.parse('<form><div class="has-sidebar"><article>Text</article></div><div class="sidebar">Side</div></form><form>Search</form>')
+    assert site_style.main_text(framed, {}, 0.2) == "Text"
     for odd in ("", "<", "<p", "<!--", "</p></div>", "<b>" * 3000 + "x", '<a href="x>y', "<script>", "a &#xZZ; &bogus; &lt;"):
         assert isinstance(site_style.main_text(site_style.parse(odd), {}, 0.2), str)
 
