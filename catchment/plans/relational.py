@@ -28,7 +28,7 @@ TEXTS: dict[str, str] = {
     "ntile_parts": "SELECT vid, ntile(5) OVER (PARTITION BY nation ORDER BY vid) AS part FROM c_users",
     "running_demand": "SELECT vid, owner, count(*) OVER (PARTITION BY owner ORDER BY d, vid ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS served FROM c_users",
     "band_counts_range_frame": "SELECT vid, owner, count(*) OVER (PARTITION BY owner ORDER BY d RANGE BETWEEN 10000 PRECEDING AND 10000 FOLLOWING) AS around FROM c_users",
-    "lead_lag_gaps": "SELECT vid, nation, cents - lag(cents) OVER n AS before, lead(cents) OVER n - cents AS behind, first_value(vid) OVER n AS first FROM c_pos WINDOW n AS (PARTITION BY nation ORDER BY cents, vid)",
+    "lead_lag_gaps": "SELECT vid, nation, cents - (lag(cents) OVER n) AS before, (lead(cents) OVER n) - cents AS behind, first_value(vid) OVER n AS first FROM c_pos WINDOW n AS (PARTITION BY nation ORDER BY cents, vid)",
     "semi_served_nations": "SELECT n_nationkey, n_name FROM nation WHERE EXISTS (SELECT 1 FROM c_users u WHERE u.nation = n_nationkey AND u.d > 100000)",
     "anti_unreached": "SELECT s.vid FROM c_sites s WHERE NOT EXISTS (SELECT 1 FROM c_labels l WHERE l.vid = s.vid)",
     "outer_zero_catchment": "SELECT s.vid AS facility, count(u.vid) AS users FROM c_sites s LEFT JOIN c_users u ON u.owner = s.vid WHERE s.is_facility GROUP BY s.vid HAVING count(u.vid) = 0",
