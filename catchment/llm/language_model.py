@@ -38,6 +38,8 @@ END = b"\n"
 BLOCKS = 256
 #: Distinct words, or tokens, that a task gathers before it hands partial results on.
 FLUSH = 500_000
+#: Texts that a scoring task hands on at once.
+ROWS = 512
 #: Words whose hash a worker remembers.
 REMEMBERED = 1 << 18
 LEVEL_BASE = 1.5
@@ -251,8 +253,9 @@ def score(docs: DataFrame, learn: Column, scratch: Scratch, *, key: str = "doc_i
             p = (sieve.counts(pairs)[at] + mu * (one + 0.5) / norm) / (start + mu)
             return np.add.reduceat(np.log10(np.minimum(p, 1.0)), np.r_[0, ends[:-1]]).tolist()
 
-        for batch in batches:
-            n_tokens, n_known, base, scores, row, rare, held, load = [], [], [], [], [], [], [], 0
+        for batch in (b.slice(i, ROWS) for b in batches for i in range(0, b.num_rows, ROWS)):
+            n_tokens, n_known, base, scores, row, held, load = [], [], [], [], [], [], 0
+            words_of, times, ends = [], [], [0]
             for t in batch.column(1):
                 words = tokens(t.as_py())
                 c = np.fromiter(map(known.get, words, repeat(0)), np.int64, len(words))
@@ -260,7 +263,10 @@ def score(docs: DataFrame, learn: Column, scratch: Scratch, *, key: str = "doc_i
                 n_tokens.append(len(words))
                 n_known.append(int(here.sum()))
                 base.append(float(np.log10(c[here] + 0.5).sum()))
-                rare.append([{"word": w, "k": k} for w, k in Counter(words[i] for i in np.flatnonzero(~here).tolist()).items()])
+                rare = Counter(words[i] for i in np.flatnonzero(~here).tolist())
+                words_of += rare
+                times += rare.values()
+                ends.append(len(words_of))
                 row.append(part + serial)
                 serial += 1
                 held.append(words)
@@ -270,12 +276,12 @@ def score(docs: DataFrame, learn: Column, scratch: Scratch, *, key: str = "doc_i
                     held, load = [], 0
             if held:
                 scores += texts_scored(held)
+            pairs = pa.StructArray.from_arrays([pa.array(words_of, pa.binary()), pa.array(times, pa.int32())], ["word", "k"])
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(row, pa.int64()), pa.array(n_tokens, pa.int64()), pa.array(n_known, pa.int64()), pa.array(base, pa.float64()), pa.array(scores, pa.float64()), pa.array(rare, rare_type)],
+                [batch.column(0), pa.array(row, pa.int64()), pa.array(n_tokens, pa.int64()), pa.array(n_known, pa.int64()), pa.array(base, pa.float64()), pa.array(scores, pa.float64()), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pairs)],
                 ["key", "row", "n_tokens", "n_known", "base", "score", "rare"],
             )
 
-    rare_type = pa.list_(pa.struct([("word", pa.binary()), ("k", pa.int32())]))
     kind = docs.schema[key].dataType.simpleString()
     scored = scratch.table(rows.mapInArrow(tidied(run), f"key {kind}, row long, n_tokens long, n_known long, base double, score double, rare array<struct<word:binary,k:int>>"), "scored")
     tail = scored.select("row", F.explode("rare").alias("r")).select("row", "r.word", "r.k").join(counts.where(F.col("n") < least), "word", "left")
