@@ -24,8 +24,8 @@ TEXTS: dict[str, str] = {
     "utilisation_grouping_sets": f"SELECT r_name, owner, count(*) AS users FROM c_users {_N} GROUP BY GROUPING SETS ((r_name), (owner), ())",
     "utilisation_pivot": "SELECT owner, count(CASE WHEN d < 10000 THEN 1 END) AS near, count(CASE WHEN d BETWEEN 10000 AND 100000 THEN 1 END) AS middle, count(CASE WHEN d > 100000 THEN 1 END) AS far FROM c_users GROUP BY owner",
     "owner_distinct": "SELECT nation, count(DISTINCT owner) AS owners FROM c_users GROUP BY nation",
-    "distance_rank_in_cell": "SELECT vid, owner, rank() OVER (PARTITION BY owner ORDER BY d) AS r, dense_rank() OVER (PARTITION BY owner ORDER BY d) AS dr FROM c_users",
-    "ntile_parts": "SELECT vid, ntile(5) OVER (PARTITION BY nation ORDER BY vid) AS part FROM c_users",
+    "distance_rank_in_cell": "SELECT vid, owner, CAST(rank() OVER (PARTITION BY owner ORDER BY d) AS BIGINT) AS r, CAST(dense_rank() OVER (PARTITION BY owner ORDER BY d) AS BIGINT) AS dr FROM c_users",
+    "ntile_parts": "SELECT vid, CAST(ntile(5) OVER (PARTITION BY nation ORDER BY vid) AS BIGINT) AS part FROM c_users",
     "running_demand": "SELECT vid, owner, count(*) OVER (PARTITION BY owner ORDER BY d, vid ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS served FROM c_users",
     "band_counts_range_frame": "SELECT vid, owner, count(*) OVER (PARTITION BY owner ORDER BY d RANGE BETWEEN 10000 PRECEDING AND 10000 FOLLOWING) AS around FROM c_users",
     "lead_lag_gaps": "SELECT vid, nation, cents - (lag(cents) OVER n) AS before, (lead(cents) OVER n) - cents AS behind, first_value(vid) OVER n AS first FROM c_pos WINDOW n AS (PARTITION BY nation ORDER BY cents, vid)",
@@ -34,7 +34,7 @@ TEXTS: dict[str, str] = {
     "outer_zero_catchment": "SELECT s.vid AS facility, count(u.vid) AS users FROM c_sites s LEFT JOIN c_users u ON u.owner = s.vid WHERE s.is_facility GROUP BY s.vid HAVING count(u.vid) = 0",
     "theta_road_pairs": "SELECT a.eid AS a, b.eid AS b FROM c_roads a JOIN c_roads b ON a.u = b.u AND a.eid < b.eid WHERE a.w >= b.w",
     "range_join_bound": f"SELECT r.eid, count(*) AS reachable FROM c_roads r JOIN c_users t ON t.vid = r.u JOIN c_users u ON u.nation = t.nation AND u.d > t.d WHERE t.owner = {T} GROUP BY r.eid",
-    "topk_users_per_cell": "SELECT owner, vid, d, k FROM (SELECT owner, vid, d, row_number() OVER (PARTITION BY owner ORDER BY d DESC, vid) AS k FROM c_users) AS ranked WHERE k <= 3",
+    "topk_users_per_cell": "SELECT owner, vid, d, k FROM (SELECT owner, vid, d, CAST(row_number() OVER (PARTITION BY owner ORDER BY d DESC, vid) AS BIGINT) AS k FROM c_users) AS ranked WHERE k <= 3",
     "full_outer_gateways": "SELECT coalesce(a.owner, b.owner) AS owner, a.n AS near, b.n AS far FROM (SELECT owner, count(*) AS n FROM c_users WHERE d < 5000 GROUP BY owner) a FULL OUTER JOIN (SELECT owner, count(*) AS n FROM c_users WHERE d > 200000 GROUP BY owner) b ON a.owner = b.owner",
     "lookup_by_region": f"SELECT r_name, count(*) AS users, CAST(max(d) AS BIGINT) AS farthest FROM c_users {_N} GROUP BY r_name HAVING count(*) > 10 ORDER BY r_name",
     "border_roads": "SELECT r.eid, r.w FROM c_roads r JOIN c_labels a ON a.vid = r.u JOIN c_labels b ON b.vid = r.v WHERE a.owner <> b.owner",
