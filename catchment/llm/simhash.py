@@ -14,6 +14,12 @@ combination, so a text repeated in a third of all rows costs one row in the inde
 Defined results: a null or blank text has fingerprint 0, which links like any other; repeated rows are
 kept; an empty table gives an empty result; further columns of the input are ignored by the fingerprint
 step. A document without any near copy is its own component.
+
+``similar_one_of_each`` goes by the similarity of shingle sets instead: fingerprints and min-wise bands only propose
+pairs, and a pair links when the exact Jaccard similarity of its two sets is great enough. Equal sets are
+folded first. Pairs of a band's members with its least and greatest member come first; what they leave apart
+is then compared pair by pair across the groups found, so a band that holds one large group costs a row a member.
+A pair of similarity 0.8 is missed with a probability of 3e-6, a more similar one more rarely.
 """
 
 from __future__ import annotations
@@ -34,6 +40,9 @@ SEED = 42
 #: Shingles hashed at once, so that very long texts need no more memory.
 BLOCK = 1 << 16
 PROBE = 50_000
+#: Bands of min-wise hashes, hashes a band, and shingles hashed at once for them.
+BANDS, IN_BAND, AT_ONCE = 24, 4, 2048
+_FACTORS = np.random.default_rng(SEED).integers(0, 1 << 64, (2, BANDS * IN_BAND), np.uint64, endpoint=False) | np.array([[1], [0]], np.uint64)
 
 
 def fingerprint(text: str | None, shingle: int = 3) -> int:
@@ -178,11 +187,107 @@ def near_duplicates(docs: DataFrame, scratch: Scratch, *, key: str = "doc_id", t
     return marked.join(placed, "fp").select(F.col("key").alias(key), "fp", "component")
 
 
-def one_of_each(docs: DataFrame, scratch: Scratch, *, key: str = "doc_id", text: str = "text", shingle: int = 3, segments: int = 2, bits: int = 2) -> DataFrame:
-    """The rows, with all their columns, of each group's document with the smallest key; a key that stands in several rows stays once."""
-    groups = scratch.table(near_duplicates(docs, scratch, key=key, text=text, shingle=shingle, segments=segments, bits=bits), "groups")
+def _least_of(docs: DataFrame, groups: DataFrame, scratch: Scratch, key: str) -> DataFrame:
     # ids that go are the smaller side: their table's size decides how Spark joins them
     gone = scratch.table(groups.where(~F.col(key).eqNullSafe(F.col("component"))).select(key).distinct(), "gone")
     left = docs.join(gone, key, "left_anti")
     repeated = groups.groupBy(key).count().where((F.col("count") > 1) & F.col(key).isNotNull()).limit(1).count()
     return (left.dropDuplicates([key]) if repeated else left).select(*docs.columns)
+
+
+def one_of_each(docs: DataFrame, scratch: Scratch, *, key: str = "doc_id", text: str = "text", shingle: int = 3, segments: int = 2, bits: int = 2) -> DataFrame:
+    """The rows, with all their columns, of each group's document with the smallest key; a key that stands in several rows stays once."""
+    groups = scratch.table(near_duplicates(docs, scratch, key=key, text=text, shingle=shingle, segments=segments, bits=bits), "groups")
+    return _least_of(docs, groups, scratch, key)
+
+
+def shingle_set(text: str | None, shingle: int = 5) -> np.ndarray:
+    """Sorted distinct hashes of the lower-cased words' shingles; a shorter text is one shingle, a blank one none."""
+    words = (text or "").encode("utf-8", "replace").lower().split()
+    size = min(shingle, len(words))
+    if not size:
+        return np.empty(0, np.uint64)
+    grams = map(b" ".join, zip(*(words[i:] for i in range(size)), strict=False))
+    return np.unique(np.fromiter(map(xxhash.xxh64_intdigest, grams, repeat(SEED)), np.uint64, len(words) - size + 1))
+
+
+def band_keys(hashes: np.ndarray) -> list[int]:
+    """One signed key a band of min-wise hashes; none for an empty set."""
+    if not len(hashes):
+        return []
+    least = np.full(BANDS * IN_BAND, ~np.uint64(0))
+    for start in range(0, len(hashes), AT_ONCE):
+        least = np.minimum(least, (hashes[start : start + AT_ONCE, None] * _FACTORS[0] + _FACTORS[1]).min(axis=0))
+    rows = least.reshape(BANDS, IN_BAND)
+    return np.array([xxhash.xxh64_intdigest(row.tobytes(), k) for k, row in enumerate(rows)], np.uint64).view(np.int64).tolist()
+
+
+def _sketches(docs: DataFrame, key: str, text: str, shingle: int) -> DataFrame:
+    """``key, own, n, fp, bands``: name and size of every text's shingle set, its fingerprint and band keys. One scan, no shuffle."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            texts = batch.column(1).to_pylist()
+            sets = [shingle_set(t, shingle) for t in texts]
+            yield pa.RecordBatch.from_arrays(
+                [
+                    batch.column(0),
+                    pa.array([xxhash.xxh3_128_digest(x.tobytes()) for x in sets], pa.binary()),
+                    pa.array([len(x) for x in sets], pa.int32()),
+                    pa.array(np.array([fingerprint(t, shingle) for t in texts], np.uint64).view(np.int64)),
+                    pa.array([band_keys(x) for x in sets], pa.list_(pa.int64())),
+                ],
+                ["key", "own", "n", "fp", "bands"],
+            )
+
+    kind = docs.schema[key].dataType.simpleString()
+    return docs.select(docs[key].alias("key"), docs[text].alias("text")).mapInArrow(tidied(run), f"key {kind}, own binary, n int, fp long, bands array<long>")
+
+
+def _verified(pairs: DataFrame, docs: DataFrame, scratch: Scratch, name: str, key: str, text: str, shingle: int, similarity: float) -> DataFrame:
+    """The pairs ``u, v`` whose shingle sets are as similar as asked. Only texts that stand in a pair are read anew."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sets = [shingle_set(t, shingle).view(np.int64) for t in batch.column(1).to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sets, pa.list_(pa.int64()))], ["key", "s"])
+
+    pairs = scratch.table(pairs, f"{name}-pairs")
+    wanted = pairs.select(F.col("u").alias("key")).union(pairs.select("v")).distinct()
+    rows = docs.select(docs[key].cast("long").alias("key"), docs[text].alias("text")).join(wanted, "key", "left_semi")
+    sets = scratch.table(rows.mapInArrow(tidied(run), "key long, s array<long>"), f"{name}-sets")
+    both = pairs.join(sets.select(F.col("key").alias("u"), F.col("s").alias("a")), "u").join(sets.select(F.col("key").alias("v"), F.col("s").alias("b")), "v")
+    shared = both.select("u", "v", F.size(F.array_intersect("a", "b")).alias("k"), (F.size("a") + F.size("b")).alias("n"))
+    return scratch.table(shared.where(F.col("k") >= F.lit(similarity) * (F.col("n") - F.col("k"))).select("u", "v").distinct(), f"{name}-links")
+
+
+def similar_groups(docs: DataFrame, scratch: Scratch, *, key: str = "doc_id", text: str = "text", shingle: int = 5, similarity: float = 0.8) -> DataFrame:
+    """``key, component`` of every document; the component is the smallest key reachable over pairs of that similarity."""
+    marked = scratch.table(_sketches(docs, key, text, shingle), "sketches")
+    reps = scratch.table(marked.groupBy("own").agg(F.min("key").alias("rep"), F.first("n").alias("n"), F.first("fp").alias("fp"), F.first("bands").alias("bands")), "sets")
+    known = reps.where(F.col("rep").isNotNull() & (F.col("n") > 0))
+    fps = scratch.table(known.groupBy("fp").agg(F.min("rep").alias("rep")), "fingerprints")
+    same = known.select("fp", F.col("rep").alias("v")).join(fps.withColumnRenamed("rep", "u"), "fp").select("u", "v")
+    banded = known.select("rep", "n", F.explode("bands").alias("band"))
+    ends = banded.groupBy("band").agg(F.min("rep").alias("lo"), F.max("rep").alias("hi")).where("lo <> hi")
+    # only bands of two members at least go on
+    banded = scratch.table(banded.join(ends, "band"), "banded")
+    proposed = same.union(links(fps)).union(banded.select("lo", "rep")).union(banded.select("rep", "hi"))
+    tidy = [F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")]
+    first = _verified(proposed.where("u <> v").select(*tidy).distinct(), docs, scratch, "first", key, text, shingle, similarity)
+    found = scratch.table(components(first, scratch), "first-groups")
+    placed = banded.join(found, banded["rep"] == found["vertex"], "left").select("band", "rep", "n", F.coalesce("component", "rep").alias("c"))
+    mixed = placed.groupBy("band").agg(F.min("c").alias("x"), F.max("c").alias("y")).where("x <> y").select("band")
+    left = scratch.table(placed.join(mixed, "band", "left_semi"), "apart")
+    a, b = left.alias("a"), left.alias("b")
+    across = a.join(b, F.expr(f"a.band = b.band and a.c < b.c and least(a.n, b.n) >= {similarity} * greatest(a.n, b.n)"))
+    across = across.select(F.expr("least(a.rep, b.rep)").alias("u"), F.expr("greatest(a.rep, b.rep)").alias("v")).distinct()
+    second = _verified(across, docs, scratch, "second", key, text, shingle, similarity)
+    groups = scratch.table(components(first.union(second), scratch), "all-groups")
+    named = reps.join(groups, reps["rep"] == groups["vertex"], "left").select("own", F.coalesce("component", "rep").alias("component"))
+    return marked.select("key", "own").join(named, "own").select(F.col("key").alias(key), "component")
+
+
+def similar_one_of_each(docs: DataFrame, scratch: Scratch, *, key: str = "doc_id", text: str = "text", shingle: int = 5, similarity: float = 0.8) -> DataFrame:
+    """The rows of each group's document with the smallest key, as ``one_of_each`` gives them, grouped by similarity."""
+    return _least_of(docs, scratch.table(similar_groups(docs, scratch, key=key, text=text, shingle=shingle, similarity=similarity), "groups"), scratch, key)
