@@ -11,7 +11,8 @@ worker holds one block at a time whatever the benchmark's size. One scan of the
 
 Defined results: null texts and items have no words; an item shorter than a window, but not empty, is
 one window; repeated rows and repeated items each count; an empty benchmark marks nothing; further columns
-are ignored. An item id is compared as text.
+are ignored. An item id is compared as text; an item without an id is sought and cut like any other, but counts in no
+``n_items``.
 """
 
 from __future__ import annotations
@@ -49,14 +50,14 @@ class Phrases:
     windows: dict[int, tuple[np.ndarray, list[tuple[str, ...]]]]
 
 
-def phrases(items: list[tuple[str, str | None]], window: int) -> Phrases:
+def phrases(items: list[tuple[str | None, str | None]], window: int) -> Phrases:
     vocabulary: dict[bytes, int] = {}
     owners: dict[int, dict[tuple[int, ...], set[str]]] = {}
     for item, text in items:
         ids = [vocabulary.setdefault(w, len(vocabulary) + 1) for w in words(text)]
         size = min(window, len(ids))
         for i in range(len(ids) - size + 1 if size else 0):
-            owners.setdefault(size, {}).setdefault(tuple(ids[i : i + size]), set()).add(item)
+            owners.setdefault(size, {}).setdefault(tuple(ids[i : i + size]), set()).update(() if item is None else (item,))
     return Phrases(vocabulary, {n: (np.array(list(w), np.int64).reshape(-1, n), [tuple(sorted(x)) for x in w.values()]) for n, w in owners.items()})
 
 
@@ -118,13 +119,13 @@ def without(text: str, cut: list[tuple[int, int]]) -> str:
 def blocks(items: DataFrame, *, key: str, text: str, window: int, block_bytes: int) -> list[Broadcast]:
     """The benchmark's phrases, broadcast in blocks."""
     context = items.sparkSession.sparkContext
-    rows = items.select(items[key].cast("string").alias("key"), items[text].alias("text")).where(F.col("key").isNotNull())
+    rows = items.select(items[key].cast("string").alias("key"), items[text].alias("text"))
     size = rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     n = -(-size // block_bytes) or 1
     out = []
     for k in range(n):
         part = rows if n == 1 else rows.where(F.pmod(F.xxhash64("key", "text"), F.lit(n)) == k)
-        out.append(context.broadcast(phrases(sorted({(r["key"], r["text"] or "") for r in part.toLocalIterator()}), window)))
+        out.append(context.broadcast(phrases(sorted({(r["key"], r["text"] or "") for r in part.toLocalIterator()}, key=lambda x: (x[0] is None, x[0] or "", x[1])), window)))
     return out
 
 
@@ -138,7 +139,7 @@ class Judged:
     items: list[set[str]]
 
     def cuts(self) -> list[list[tuple[int, int]]]:
-        return [spans(c) if f else [] for c, f in zip(self.covered, self.items, strict=True)]
+        return [spans(c) if c.any() else [] for c in self.covered]
 
 
 def shards(batches: Iterator[pa.RecordBatch], at: int, parts: list[Broadcast]) -> Iterator[Judged]:
