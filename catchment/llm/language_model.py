@@ -3,57 +3,68 @@
 Counts of words and word pairs are quantised to levels of a logarithmic scale. An n-gram of level q is put
 into the filter under q + 1 keys, one a level, so that its count is read back by probing level after level until
 one is missing: a false positive can only raise a count, and the more levels that would take the rarer it is.
-The filter is a fixed number of blocks; n-grams are dealt out by block, each block of the filter is
-made by one task from summed counts, and the blocks, whose size together is ``filter_bytes`` whatever the corpus, are
-broadcast to the workers. Probability of a word after another: ``(c(ab) + mu * P(b)) / (c(a) + mu)`` with
+Probability of a word after another: ``(c(ab) + mu * P(b)) / (c(a) + mu)`` with
 ``P(b) = (c(b) + 0.5) / (N + 0.5 (V + 1))``, all counts read from the filter.
 
-The exact word counts for the baseline score are a table. Its head, the most frequent words, at most ``head_words`` of them,
-is broadcast; every other word of a document meets its count in a join on the word. Words of the tail are
-rare by construction, so no key of that join is hot, and the frequent words never are shuffled
-by document.
+The filter is as large as the corpus asks for: every block of it is made by one task from the summed counts of the
+n-grams whose hash falls into it, and has ``bits_per_key`` bits for each key that it holds, whatever their number; the number
+of blocks follows the bytes of the training text. So the rate of false positives (1 to 2 % a level at 12 bits) is the same at every
+size. A filter of at most ``broadcast_bytes`` is broadcast to the workers. A larger one stays where it is, and the distinct n-grams of each
+batch of texts travel to the blocks and their levels back; both ways give equal scores.
+
+A task sums what it has read before anything is shuffled, and hands it on as one row a block that holds sorted hashes, words and counts
+as bytes; no n-gram ever is a row of its own.
+
+The exact word counts for the baseline score are a table. Its head, the words that are most frequent in all rows, learned from or not, at most
+``head_words`` of them, is broadcast; every other word of a document meets its count in a join on the word. No key of that join is hot,
+since a word with more than a ``head_words``-th of all tokens is in the head.
 
 Defined results: a null text is empty and holds the end token alone; without training rows N and V are 0 and
 known counts 0; repeated rows are scored each (``row`` tells them apart); an empty table gives an empty result;
-further columns are ignored.
+texts of any length are taken in by pieces; further columns are ignored.
 """
 
 from __future__ import annotations
 
 import math
-from collections import Counter
-from collections.abc import Iterator
-from itertools import repeat
+import re
+from collections.abc import Callable, Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark import Broadcast, TaskContext
+from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .shared import Scratch, tidied
+from .shared import Scratch, tidied, tidied_group
 
 END = b"\n"
-BLOCKS = 256
-#: Distinct words, or tokens, that a task gathers before it hands partial results on.
-FLUSH = 500_000
-#: Texts that a scoring task hands on at once.
-ROWS = 512
-#: Words whose hash a worker remembers.
-REMEMBERED = 1 << 18
+#: Bytes of training text that one block of the filter stands for, and the least number of blocks.
+BLOCK_TEXT, LEAST_BLOCKS = 2 << 20, 64
+#: Tokens that a task sums before it hands partial counts on, and that it scores together.
+SUMMED, SCORED = 1_000_000, 300_000
+#: Bytes of a text that are taken in at once.
+PIECE = 4 << 20
+_BLANK = re.compile(rb"[\t-\r ]")
 LEVEL_BASE = 1.5
 MAX_LEVEL = 56
 #: Levels and their counts: the middle of each level's range.
 LEVEL_COUNTS = np.r_[0.0, np.array([1.0 if q == 0 else (LEVEL_BASE**q + LEVEL_BASE ** (q + 1)) / 2 for q in range(MAX_LEVEL + 1)])]
-PROBES = 2
+BITS_PER_KEY, PROBES = 12, 3
 
 
-def tokens(text: str | None) -> list[bytes]:
-    """Lower-cased words and the end token, which no word equals."""
-    found = (text or "").encode("utf-8", "surrogatepass").lower().split()
-    found.append(END)
-    return found
+def words(text: str | None) -> Iterator[list[bytes]]:
+    """Lower-cased words of a text, piece by piece, and the end token, which no word equals."""
+    raw = (text or "").encode("utf-8", "surrogatepass").lower()
+    at = 0
+    while len(raw) - at > PIECE and (cut := _BLANK.search(raw, at + PIECE)):
+        yield raw[at : cut.start()].split()
+        at = cut.end()
+    last = raw[at:].split()
+    last.append(END)
+    yield last
 
 
 def mixed(h: np.ndarray) -> np.ndarray:
@@ -67,155 +78,170 @@ def pair_hash(first: np.ndarray, second: np.ndarray) -> np.ndarray:
     return mixed(first * np.uint64(0x9E3779B97F4A7C15) + (second ^ np.uint64(0xD6E8FEB86659FD93)))
 
 
-class WordHash(dict):
+def word_hashes(kinds: list[bytes]) -> np.ndarray:
+    return mixed(np.fromiter((xxhash.xxh64_intdigest(w, 1) for w in kinds), np.uint64, len(kinds)))
+
+
+class Numbers(dict):
+    """Words numbered as they come; the end token is 0."""
+
+    def __init__(self) -> None:
+        self[END] = 0
+
     def __missing__(self, word: bytes) -> int:
-        h = xxhash.xxh64_intdigest(word, 1)
-        if len(self) < REMEMBERED:
-            self[word] = h
-        return h
+        self[word] = n = len(self)
+        return n
 
-    def of(self, words: list[bytes]) -> np.ndarray:
-        return np.fromiter(map(self.__getitem__, words), np.uint64, len(words))
+    def of(self, found: list[bytes]) -> np.ndarray:
+        return np.fromiter(map(self.__getitem__, found), np.int64, len(found))
 
 
 def levels(count: np.ndarray) -> np.ndarray:
     """Level of each count of 1 or more."""
-    return np.minimum(np.log(np.maximum(count, 1)) / math.log(LEVEL_BASE), MAX_LEVEL).astype(np.int64)
+    return np.minimum(np.log(np.maximum(count, 1)) / math.log(LEVEL_BASE) + 1e-9, MAX_LEVEL).astype(np.int64)
+
+
+def _slot(h: np.ndarray, level: int, size: np.ndarray | int) -> tuple[np.ndarray, np.ndarray]:
+    """Word of its block, and the bits in that word, that hold one level of an n-gram."""
+    one = mixed(h + np.uint64(0x632BE59BD9B4E019 * (level + 1) % (1 << 64)))
+    bits = np.zeros(len(h), np.uint64)
+    for k in range(PROBES):
+        bits |= np.uint64(1) << ((one >> np.uint64(6 * k)) & np.uint64(63))
+    return ((one >> np.uint64(32)) * np.asarray(size, np.uint64)) >> np.uint64(32), bits
+
+
+def block_bits(h: np.ndarray, count: np.ndarray, bits_per_key: int = BITS_PER_KEY) -> np.ndarray:
+    """One block, in 64-bit words, from its distinct n-grams' counts; sized by the number of keys."""
+    level = levels(count)
+    bits = np.zeros(max(1, -(-int((level + 1).sum()) * bits_per_key // 64)), np.uint64)
+    q = 0
+    while len(h):
+        at, mask = _slot(h, q, len(bits))
+        np.bitwise_or.at(bits, at.astype(np.int64), mask)
+        q += 1
+        h, level = h[level >= q], level[level >= q]
+    return bits
 
 
+@dataclass
 class LogFrequencyFilter:
-    """``BLOCKS`` bit arrays of equal size; an n-gram's block is the top of its hash."""
+    """Blocks end to end; an n-gram's block is the top of its hash, and ``start`` has where each begins."""
 
-    def __init__(self, blocks: np.ndarray) -> None:
-        self.bits, self.width = blocks.reshape(-1), blocks.shape[1] * 8
+    bits: np.ndarray
+    start: np.ndarray
 
     @staticmethod
-    def slots(h: np.ndarray, level: int, width: int) -> list[np.ndarray]:
-        """Bits within its block that hold one level of an n-gram."""
-        one = mixed(h + np.uint64(0x632BE59BD9B4E019 * (level + 1) % (1 << 64)))
-        return [(one >> np.uint64(s)) % np.uint64(width) for s in (0, 29)[:PROBES]]
-
-    @classmethod
-    def block(cls, h: np.ndarray, count: np.ndarray, size: int) -> np.ndarray:
-        """Bits of one block from its n-grams' summed counts."""
-        bits, level, q = np.zeros(size * 8, bool), levels(count), 0
-        while len(h):
-            for s in cls.slots(h, q, size * 8):
-                bits[s.astype(np.int64)] = True
-            q += 1
-            h, level = h[level >= q], level[level >= q]
-        return np.packbits(bits, bitorder="little")
-
-    def counts(self, h: np.ndarray) -> np.ndarray:
-        """Quantised counts, 0 where an n-gram is absent."""
-        top = (h >> np.uint64(56)) * np.uint64(self.width)
-        level, open_ = np.zeros(len(h), np.int64), np.arange(len(h))
+    def of(blocks: list[np.ndarray]) -> LogFrequencyFilter:
+        return LogFrequencyFilter(np.concatenate(blocks), np.r_[0, np.cumsum([len(b) for b in blocks])].astype(np.int64))
+
+    def levels(self, h: np.ndarray) -> np.ndarray:
+        """1 and the level of each n-gram, 0 where it is absent."""
+        block = block_of(h, len(self.start) - 1)
+        base, size = self.start[block], np.diff(self.start)[block]
+        found, open_ = np.zeros(len(h), np.uint8), np.arange(len(h))
         for q in range(MAX_LEVEL + 1):
-            there = np.ones(len(open_), bool)
-            for s in self.slots(h[open_], q, self.width):
-                at = top[open_] + s
-                there &= (self.bits[(at >> np.uint64(3)).astype(np.int64)] >> (at & np.uint64(7)).astype(np.uint8)) & 1 == 1
-            open_ = open_[there]
+            at, mask = _slot(h, q, size)
+            there = self.bits[at.astype(np.int64) + base] & mask == mask
+            open_, h, base, size = open_[there], h[there], base[there], size[there]
             if not len(open_):
                 break
-            level[open_] = q + 1
-        return LEVEL_COUNTS[level]
+            found[open_] = q + 1
+        return found
 
 
-def word_counts(docs: DataFrame, *, text: str = "text") -> DataFrame:
-    """``word, n``: exact counts of all tokens, the end token included. Summed by task, then shuffled."""
+def block_of(h: np.ndarray, n_blocks: int) -> np.ndarray:
+    return (h >> np.uint64(64 - (n_blocks.bit_length() - 1))).astype(np.int64) if n_blocks > 1 else np.zeros(len(h), np.int64)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: Counter = Counter()
 
-        def out() -> pa.RecordBatch:
-            found = pa.RecordBatch.from_arrays([pa.array(list(held), pa.binary()), pa.array(list(held.values()), pa.int64())], ["word", "n"])
-            held.clear()
-            return found
+def n_blocks_for(text_bytes: int) -> int:
+    """A power of two, so many that a block's counts fit a task whatever the corpus."""
+    return 1 << max(LEAST_BLOCKS - 1, text_bytes // BLOCK_TEXT).bit_length()
 
-        for batch in batches:
-            for t in batch.column(0):
-                held.update(tokens(t.as_py()))
-                if len(held) >= FLUSH:
-                    yield out()
-        yield out()
 
-    return docs.select(docs[text].alias("text")).mapInArrow(tidied(run), "word binary, n long").groupBy("word").agg(F.sum("n").alias("n"))
+def _cut(block: np.ndarray, n_blocks: int) -> np.ndarray:
+    return np.searchsorted(block, np.arange(n_blocks + 1))
 
 
-def build_filter(docs: DataFrame, scratch: Scratch, *, text: str = "text", filter_bytes: int = 64 << 20) -> np.ndarray:
-    """The filter's blocks from all words and word pairs of ``docs``."""
-    size = filter_bytes // BLOCKS
+def partial_counts(docs: DataFrame, n_blocks: int) -> DataFrame:
+    """What each task counts of ``text, learn``, one row a block: words with their counts in all rows and in those learned from, pair hashes with theirs."""
 
-    def partial(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        memo, held, load = WordHash(), [], 0
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        numbers, held, flags, load = Numbers(), [], [], 0
 
-        def out() -> Iterator[pa.RecordBatch]:
-            h, n = np.unique(np.concatenate(held), return_counts=True) if held else (np.empty(0, np.uint64), np.empty(0, np.int64))
-            block = (h >> np.uint64(56)).astype(np.int32)
-            yield pa.RecordBatch.from_arrays([pa.array(block), pa.array(h.view(np.int64)), pa.array(n.astype(np.int32))], ["block", "h", "n"])
+        def out() -> pa.RecordBatch:
+            ids = np.concatenate(held)
+            taught = np.repeat(np.array(flags, bool), [len(x) for x in held])
+            kinds = list(numbers)
+            h = word_hashes(kinds)
+            n_all, n = np.bincount(ids, minlength=len(kinds)), np.bincount(ids[taught], minlength=len(kinds))
+            order = np.argsort(h)
+            at = _cut(block_of(h[order], n_blocks), n_blocks)
+            # a piece that goes on is preceded by the last word before it, a text by the end token
+            pairs, k = np.unique((np.r_[0, ids[:-1]] << 32 | ids)[taught], return_counts=True)
+            hp = pair_hash(h[pairs >> 32], h[pairs & 0xFFFFFFFF])
+            by = np.argsort(hp)
+            hp, k = hp[by], k[by]
+            cut = _cut(block_of(hp, n_blocks), n_blocks)
+            rows = [
+                (b, b" ".join(kinds[i] for i in order[at[b] : at[b + 1]].tolist()), n_all[order[at[b] : at[b + 1]]].astype("<i8").tobytes(), n[order[at[b] : at[b + 1]]].astype("<i8").tobytes(), hp[cut[b] : cut[b + 1]].tobytes(), k[cut[b] : cut[b + 1]].astype("<u4").tobytes())
+                for b in range(n_blocks)
+                if at[b + 1] > at[b] or cut[b + 1] > cut[b]
+            ]
+            return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int32(), *[pa.binary()] * 5), strict=True)], ["block", "words", "n_all", "n", "h", "k"])
 
         for batch in batches:
-            for t in batch.column(0):
-                own = memo.of(tokens(t.as_py()))
-                held += [mixed(own), pair_hash(np.r_[memo[END], own[:-1]].astype(np.uint64), own)]
-                load += 2 * len(own)
-                if load >= 4 * FLUSH:
-                    yield from out()
-                    held, load = [], 0
-        yield from out()
-
-    def whole(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        # rows come sorted by n-gram: sums of runs, blocks in turn
-        now, bits, rest = None, None, (np.empty(0, np.int64), np.empty(0, np.int64))
-
-        def put(h: np.ndarray, n: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
-            nonlocal now, bits
-            edge = np.flatnonzero(np.r_[True, h[1:] != h[:-1]])
-            h, n = h[edge].view(np.uint64), np.add.reduceat(n, edge)
-            block = (h >> np.uint64(56)).astype(np.int64)
-            for b in np.unique(block).tolist():
-                if b != now:
-                    if now is not None:
-                        yield now, bits
-                    now, bits = b, np.zeros(size, np.uint8)
-                own = block == b
-                bits |= LogFrequencyFilter.block(h[own], n[own], size)
-
-        def row(found: Iterator[tuple[int, np.ndarray]]) -> Iterator[pa.RecordBatch]:
-            for b, x in found:
-                yield pa.RecordBatch.from_arrays([pa.array([b], pa.int32()), pa.array([x.tobytes()], pa.binary())], ["block", "bits"])
-
-        waiting: list[tuple[np.ndarray, np.ndarray]] = []
-        load = 0
-        for batch in batches:
-            waiting.append((batch.column(0).to_numpy(), batch.column(1).to_numpy()))
-            load += batch.num_rows
-            if load >= FLUSH:
-                h, n = (np.concatenate(x) for x in zip(rest, *waiting, strict=True))
-                last = int(np.searchsorted(h.view(np.uint64), h.view(np.uint64)[-1]))
-                if last:
-                    yield from row(put(h[:last], n[:last]))
-                rest, waiting, load = (h[last:], n[last:]), [], 0
-        h, n = (np.concatenate(x) for x in zip(rest, *waiting, strict=True))
-        if len(h):
-            yield from row(put(h, n))
-        if now is not None:
-            yield from row(iter([(now, bits)]))
-
-    counted = docs.select(docs[text].alias("text")).mapInArrow(tidied(partial), "block int, h long, n int")
-    # within a block, the top of the hash, signed and unsigned order agree
-    dealt = counted.repartition("block").sortWithinPartitions("block", "h")
-    blocks = np.zeros((BLOCKS, size), np.uint8)
-    made = scratch.table(dealt.select("h", F.col("n").cast("long").alias("n")).mapInArrow(tidied(whole), "block int, bits binary"), "filter")
-    for r in made.toLocalIterator():  # written in parallel, fetched part by part
-        blocks[r["block"]] |= np.frombuffer(r["bits"], np.uint8)
-    return blocks
+            for text, learn in zip(batch.column(0), batch.column(1).to_pylist(), strict=True):
+                for found in words(text.as_py()):
+                    held.append(numbers.of(found))
+                    flags.append(bool(learn))
+                    load += len(found)
+                if load >= SUMMED:
+                    yield out()
+                    numbers, held, flags, load = Numbers(), [], [], 0
+        if held:
+            yield out()
+
+    return docs.select("text", "learn").mapInArrow(tidied(run), "block int, words binary, n_all binary, n binary, h binary, k binary")
+
+
+def _merged_words(table: pa.Table) -> tuple[list[bytes], np.ndarray]:
+    """Distinct words of a block's rows and their two summed counts."""
+    sums: dict[bytes, list[int]] = {}
+    for joined, n_all, n in zip(*(table.column(c).to_pylist() for c in ("words", "n_all", "n")), strict=True):
+        if n_all:
+            for word, a, b in zip(joined.split(b" "), np.frombuffer(n_all, "<i8").tolist(), np.frombuffer(n, "<i8").tolist(), strict=True):
+                if one := sums.get(word):
+                    one[0] += a
+                    one[1] += b
+                else:
+                    sums[word] = [a, b]
+    return list(sums), np.array(list(sums.values()), np.int64).reshape(-1, 2)
+
+
+def counted(docs: DataFrame, scratch: Scratch, *, text_bytes: int, bits_per_key: int = BITS_PER_KEY) -> tuple[DataFrame, int]:
+    """One row a block: ``block, words, n_all, n`` (exact counts), ``tokens, kinds`` (their sums over what was learned from) and ``bits`` of the filter; and the number of blocks."""
+    n_blocks = n_blocks_for(text_bytes)
+
+    def whole(table: pa.Table) -> pa.Table:
+        kinds, n = _merged_words(table)
+        learned = n[:, 1] > 0
+        h = np.concatenate([np.empty(0, np.uint64), *(np.frombuffer(x, "<u8") for x in table.column("h").to_pylist())])
+        k = np.concatenate([np.empty(0, np.uint32), *(np.frombuffer(x, "<u4") for x in table.column("k").to_pylist())]).astype(np.int64)
+        order = np.argsort(h, kind="stable")
+        h, k = h[order], k[order]
+        edge = np.flatnonzero(np.r_[True, h[1:] != h[:-1]][: len(h)])
+        pairs = np.add.reduceat(k, edge) if len(edge) else k
+        bits = block_bits(np.r_[word_hashes(kinds)[learned], h[edge]], np.r_[n[learned, 1], pairs], bits_per_key)
+        columns = [[table.column("block")[0].as_py()], [kinds], [n[:, 0].tolist()], [n[:, 1].tolist()], [int(n[:, 1].sum())], [int(learned.sum())], [bits.tobytes()]]
+        return pa.table([pa.array(c, t) for c, t in zip(columns, (pa.int32(), pa.list_(pa.binary()), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.int64(), pa.int64(), pa.binary()), strict=True)], names=["block", "words", "n_all", "n", "tokens", "kinds", "bits"])
+
+    made = partial_counts(docs, n_blocks).groupBy("block").applyInArrow(tidied_group(whole), "block int, words array<binary>, n_all array<long>, n array<long>, tokens long, kinds long, bits binary")
+    return scratch.table(made, "counted"), n_blocks
 
 
 def head_threshold(counts: DataFrame, head_words: int, top: int = 1 << 16) -> int:
-    """The least count above which at most ``head_words`` words lie."""
-    rows = counts.groupBy(F.least("n", F.lit(top)).alias("n")).agg(F.count("*").alias("k")).orderBy(F.desc("n")).collect()
+    """The least count in all rows above which at most ``head_words`` words lie."""
+    rows = counts.groupBy(F.least("n_all", F.lit(top)).alias("n")).agg(F.count("*").alias("k")).orderBy(F.desc("n")).collect()
     room, least = head_words, top + 1
     for r in rows:
         if r["k"] > room:
@@ -224,68 +250,119 @@ def head_threshold(counts: DataFrame, head_words: int, top: int = 1 << 16) -> in
     return least
 
 
-def score(docs: DataFrame, learn: Column, scratch: Scratch, *, key: str = "doc_id", text: str = "text", mu: float = 200.0, filter_bytes: int = 64 << 20, head_words: int = 1 << 17) -> DataFrame:
+def fetched(table: DataFrame, n_blocks: int) -> LogFrequencyFilter:
+    """The filter on the driver, block by block."""
+    blocks = [np.zeros(1, np.uint64)] * n_blocks
+    for r in table.select("block", "bits").toLocalIterator():
+        blocks[r["block"]] = np.frombuffer(r["bits"], np.uint64)
+    return LogFrequencyFilter.of(blocks)
+
+
+@dataclass
+class Group:
+    """Texts that are scored together: numbers of their tokens, end to end; where texts end; hashes of the distinct words and pairs."""
+
+    ids: np.ndarray
+    ends: np.ndarray
+    word: np.ndarray
+    pair: np.ndarray
+    pair_at: np.ndarray
+
+    @staticmethod
+    def of(ids: np.ndarray, ends: np.ndarray, word: np.ndarray) -> Group:
+        pairs, at = np.unique(np.r_[0, ids[:-1]] << 32 | ids, return_inverse=True)
+        return Group(ids, ends, word, pair_hash(word[pairs >> 32], word[pairs & 0xFFFFFFFF]), at)
+
+    def sums(self, value: np.ndarray) -> np.ndarray:
+        """Sums over each text of a value a token."""
+        return np.add.reduceat(value, np.r_[0, self.ends[:-1]]) if len(self.ends) else value
+
+    def scores(self, word_levels: np.ndarray, pair_levels: np.ndarray, mu: float, norm: float) -> np.ndarray:
+        """Log10 probability of each text from the levels of its words and pairs."""
+        one = LEVEL_COUNTS[word_levels]
+        prior = mu * (one + 0.5) / norm
+        start = one[np.r_[0, self.ids[:-1]]]
+        p = (LEVEL_COUNTS[pair_levels][self.pair_at] + prior[self.ids]) / (start + mu)
+        return self.sums(np.log10(np.minimum(p, 1.0)))
+
+
+def _grouped(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[list, list[bytes], np.ndarray, np.ndarray]]:
+    """(keys, distinct words, token numbers, text ends) of groups of some ``SCORED`` tokens from ``key, text``."""
+    keys, numbers, held, sizes, load = [], Numbers(), [], [], 0
+    for batch in batches:
+        for key, text in zip(batch.column(0), batch.column(1), strict=True):
+            own = [numbers.of(found) for found in words(text.as_py())]
+            held += own
+            sizes.append(sum(map(len, own)))
+            keys.append(key)
+            load += sizes[-1]
+            if load >= SCORED:
+                yield keys, list(numbers), np.concatenate(held), np.cumsum(sizes)
+                keys, numbers, held, sizes, load = [], Numbers(), [], [], 0
+    if keys:
+        yield keys, list(numbers), np.concatenate(held), np.cumsum(sizes)
+
+
+RARE = "rare array<struct<word:binary,k:int>>"
+
+
+def score(docs: DataFrame, learn: Column, scratch: Scratch, *, key: str = "doc_id", text: str = "text", mu: float = 200.0, bits_per_key: int = BITS_PER_KEY, broadcast_bytes: int = 128 << 20, head_words: int = 1 << 17) -> DataFrame:
     """``key, n_tokens, n_known, train_tokens, base_score, score`` of every document, learned from the rows that ``learn`` marks."""
     rows = docs.select(docs[key].alias("key"), docs[text].alias("text"))
-    training = docs.where(learn).select(docs[text].alias("text"))
+    marked = docs.select(docs[text].alias("text"), F.coalesce(learn, F.lit(False)).alias("learn"))
     context = docs.sparkSession.sparkContext
-    counts = scratch.table(word_counts(training), "words")
-    total, kinds = counts.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count("*")).first()
+    text_bytes = marked.where("learn").agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
+    blocks, n_blocks = counted(marked, scratch, text_bytes=text_bytes, bits_per_key=bits_per_key)
+    total, kinds, filter_bytes = blocks.agg(*[F.coalesce(F.sum(c), F.lit(0)) for c in ("tokens", "kinds", F.octet_length("bits"))]).first()
+    counts = blocks.select(F.explode(F.arrays_zip("words", "n_all", "n")).alias("w")).select(F.col("w.words").alias("word"), "w.n_all", "w.n")
     least = head_threshold(counts, head_words)
-    taken = counts.where(F.col("n") >= least).toArrow()
-    head: Broadcast = context.broadcast(dict(zip(taken.column("word").to_pylist(), taken.column("n").to_pylist(), strict=True)))
-    model: Broadcast = context.broadcast(build_filter(training, scratch, filter_bytes=filter_bytes))
+    taken = counts.where(F.col("n_all") >= least).select("word", "n").toArrow()
+    head = context.broadcast(dict(zip(taken.column("word").to_pylist(), taken.column("n").to_pylist(), strict=True)))
     norm = total + 0.5 * (kinds + 1)
     log_norm = math.log10(norm)
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known, memo, sieve = head.value, WordHash(), LogFrequencyFilter(model.value)
-        part, serial = TaskContext.get().partitionId() << 33, 0
-        def texts_scored(held: list[list[bytes]]) -> list[float]:
-            """Model scores of some texts, probed together; each distinct n-gram is probed once."""
-            ends = np.cumsum([len(w) for w in held])
-            own = memo.of([w for words in held for w in words])
-            before = np.r_[memo[END], own[:-1]].astype(np.uint64)  # a text's end token stands before the next text
-            kinds, at = np.unique(own, return_inverse=True)
-            one = sieve.counts(mixed(kinds))[at]
-            start = np.r_[sieve.counts(mixed(before[:1])), one[:-1]]
-            pairs, at = np.unique(pair_hash(before, own), return_inverse=True)
-            p = (sieve.counts(pairs)[at] + mu * (one + 0.5) / norm) / (start + mu)
-            return np.add.reduceat(np.log10(np.minimum(p, 1.0)), np.r_[0, ends[:-1]]).tolist()
-
-        for batch in (b.slice(i, ROWS) for b in batches for i in range(0, b.num_rows, ROWS)):
-            n_tokens, n_known, base, scores, row, held, load = [], [], [], [], [], [], 0
-            words_of, times, ends = [], [], [0]
-            for t in batch.column(1):
-                words = tokens(t.as_py())
-                c = np.fromiter(map(known.get, words, repeat(0)), np.int64, len(words))
-                here = c > 0
-                n_tokens.append(len(words))
-                n_known.append(int(here.sum()))
-                base.append(float(np.log10(c[here] + 0.5).sum()))
-                rare = Counter(words[i] for i in np.flatnonzero(~here).tolist())
-                words_of += rare
-                times += rare.values()
-                ends.append(len(words_of))
-                row.append(part + serial)
-                serial += 1
-                held.append(words)
-                load += len(words)
-                if load >= FLUSH:
-                    scores += texts_scored(held)
-                    held, load = [], 0
-            if held:
-                scores += texts_scored(held)
-            pairs = pa.StructArray.from_arrays([pa.array(words_of, pa.binary()), pa.array(times, pa.int32())], ["word", "k"])
-            yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(row, pa.int64()), pa.array(n_tokens, pa.int64()), pa.array(n_known, pa.int64()), pa.array(base, pa.float64()), pa.array(scores, pa.float64()), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pairs)],
-                ["key", "row", "n_tokens", "n_known", "base", "score", "rare"],
-            )
-
     kind = docs.schema[key].dataType.simpleString()
-    scored = scratch.table(rows.mapInArrow(tidied(run), f"key {kind}, row long, n_tokens long, n_known long, base double, score double, rare array<struct<word:binary,k:int>>"), "scored")
-    tail = scored.select("row", F.explode("rare").alias("r")).select("row", "r.word", "r.k").join(counts.where(F.col("n") < least), "word", "left")
-    seen = F.col("n").isNotNull()
+
+    def looked_up(mark: Callable[[Group], pa.Array], name: str) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+        """A row a text: exact parts of the baseline score, rare words for the join, and what ``mark`` makes of the group."""
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            known, part, serial = head.value, TaskContext.get().partitionId() << 33, 0
+            for keys, distinct, ids, ends in _grouped(batches):
+                group = Group.of(ids, ends, word_hashes(distinct))
+                c = np.fromiter((known.get(w, -1) for w in distinct), np.int64, len(distinct))
+                seen, n = c > 0, len(ends)
+                log = np.where(c >= 0, np.log10(np.maximum(c, 0) + 0.5), 0.0)
+                # words of the tail, once a text
+                rare = np.flatnonzero(c[ids] < 0)
+                own, times = np.unique(np.searchsorted(ends, rare, "right") << 32 | ids[rare], return_counts=True)
+                pairs = pa.StructArray.from_arrays([pa.array([distinct[i] for i in (own & 0xFFFFFFFF).tolist()], pa.binary()), pa.array(times.astype(np.int32))], ["word", "k"])
+                starts = np.searchsorted(own, np.arange(n + 1) << 32)
+                columns = [pa.array([k.as_py() for k in keys], keys[0].type), pa.array(part + serial + np.arange(n)), pa.array(np.diff(np.r_[0, ends])), pa.array(group.sums(seen[ids].astype(np.int64))), pa.array(group.sums(log[ids])), pa.ListArray.from_arrays(pa.array(starts, pa.int32()), pairs), mark(group)]
+                serial += n
+                yield pa.RecordBatch.from_arrays(columns, ["key", "row", "n_tokens", "n_known", "base", "rare", name])
+
+        return tidied(run)
+
+    shape = f"key {kind}, row long, n_tokens long, n_known long, base double, {RARE}"
+    if filter_bytes <= broadcast_bytes:
+        model = context.broadcast(fetched(blocks, n_blocks))
+
+        def scored_here(group: Group) -> pa.Array:
+            return pa.array(group.scores(model.value.levels(group.word), model.value.levels(group.pair), mu, norm))
+
+        scored = scratch.table(rows.mapInArrow(looked_up(scored_here, "score"), f"{shape}, score double"), "scored")
+        model.destroy()
+    else:
+
+        def numbers_of(group: Group) -> pa.Array:
+            own = group.word[group.ids].tobytes()
+            return pa.array([own[8 * a : 8 * b] for a, b in zip(np.r_[0, group.ends[:-1]].tolist(), group.ends.tolist(), strict=True)], pa.binary())
+
+        held = scratch.table(rows.mapInArrow(looked_up(numbers_of, "own"), f"{shape}, own binary"), "hashed")
+        scored = held.drop("own").join(exchanged(held.select("row", "own"), blocks, n_blocks, scratch, mu, norm), "row")
+    head.destroy()
+    tail = scored.select("row", F.explode("rare").alias("r")).select("row", "r.word", "r.k").join(counts.where(F.col("n_all") < least), "word", "left")
+    seen = F.col("n") > 0
     tail = tail.groupBy("row").agg(F.sum(F.when(seen, F.col("k")).otherwise(0)).alias("more"), F.sum(F.col("k") * F.log10(F.coalesce("n", F.lit(0)) + 0.5)).alias("add"))
     out = scored.drop("rare").join(tail, "row", "left")
     return out.select(
@@ -297,3 +374,64 @@ def score(docs: DataFrame, learn: Column, scratch: Scratch, *, key: str = "doc_i
         (F.col("base") + F.coalesce("add", F.lit(0.0)) - F.col("n_tokens") * F.lit(log_norm)).alias("base_score"),
         "score",
     )
+
+
+def exchanged(texts: DataFrame, blocks: DataFrame, n_blocks: int, scratch: Scratch, mu: float, norm: float) -> DataFrame:
+    """``row, score`` of ``row, own`` (word hashes, the end token last) where the filter is too large to be broadcast.
+
+    Batches of texts send their distinct n-grams, sorted, to the blocks, one row a batch and block, and get their levels back.
+    """
+
+    def batched(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        part, serial, held, load = TaskContext.get().partitionId() << 33, 0, [], 0
+
+        def out() -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array([part + serial]), pa.array([[r for r, _ in held]], pa.list_(pa.int64())), pa.array([[x for _, x in held]], pa.list_(pa.binary()))], ["batch", "rows", "own"])
+
+        for batch in batches:
+            for row, own in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                held.append((row, own))
+                load += len(own) // 8
+                if load >= SCORED:
+                    yield out()
+                    serial, held, load = serial + 1, [], 0
+        if held:
+            yield out()
+
+    def group_of(own: list[bytes]) -> Group:
+        end = word_hashes([END])
+        h = np.concatenate([np.frombuffer(x, np.uint64) for x in own])
+        word, ids = np.unique(h, return_inverse=True)
+        first = int(np.searchsorted(word, end[0]))  # the end token becomes number 0
+        word, ids = np.r_[end, np.delete(word, first)], np.where(ids == first, 0, ids + (ids < first))
+        return Group.of(ids, np.cumsum([len(x) // 8 for x in own]), word)
+
+    def probes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for k, own in zip(batch.column(0).to_pylist(), batch.column(2).to_pylist(), strict=True):
+                group = group_of(own)
+                h = np.unique(np.r_[group.word, group.pair])
+                cut = _cut(block_of(h, n_blocks), n_blocks)
+                full = np.flatnonzero(np.diff(cut)).tolist()
+                yield pa.RecordBatch.from_arrays([pa.array(full, pa.int32()), pa.array([k] * len(full), pa.int64()), pa.array([h[cut[b] : cut[b + 1]].tobytes() for b in full], pa.binary())], ["block", "batch", "h"])
+
+    def answers(block: pa.Table, asked: pa.Table) -> pa.Table:
+        sieve = LogFrequencyFilter.of([np.frombuffer(block.column("bits")[0].as_py(), np.uint64) if block.num_rows else np.zeros(1, np.uint64)])
+        found = [sieve.levels(np.frombuffer(x, np.uint64)).tobytes() for x in asked.column("h").to_pylist()]
+        return pa.table({"batch": asked.column("batch"), "block": asked.column("block"), "levels": pa.array(found, pa.binary())})
+
+    def finish(group_rows: pa.Table, found: pa.Table) -> pa.Table:
+        ids, scores = [], []
+        back = b"".join(x for _, x in sorted(zip(found.column("block").to_pylist(), found.column("levels").to_pylist(), strict=True)))
+        for row, own in zip(group_rows.column("rows").to_pylist(), group_rows.column("own").to_pylist(), strict=True):
+            group = group_of(own)
+            level = np.frombuffer(back, np.uint8)
+            h = np.unique(np.r_[group.word, group.pair])
+            ids += row
+            scores += group.scores(level[np.searchsorted(h, group.word)], level[np.searchsorted(h, group.pair)], mu, norm).tolist()
+        return pa.table({"row": pa.array(ids, pa.int64()), "score": pa.array(scores, pa.float64())})
+
+    dealt = scratch.table(texts.mapInArrow(tidied(batched), "batch long, rows array<long>, own array<binary>"), "batches")
+    asked = dealt.mapInArrow(tidied(probes), "block int, batch long, h binary")
+    found = blocks.select("block", "bits").groupBy("block").cogroup(asked.groupBy("block")).applyInArrow(tidied_group(answers), "batch long, block int, levels binary")
+    return dealt.groupBy("batch").cogroup(found.groupBy("batch")).applyInArrow(tidied_group(finish), "row long, score double")

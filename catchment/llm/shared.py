@@ -77,13 +77,34 @@ def kept_rows(docs: DataFrame, text: str, keep: Callable[[list[str | None]], lis
 Batches = Iterator[pa.RecordBatch]
 
 
+def given_back() -> None:
+    """Give memory that is no longer needed back to the system."""
+    pa.default_memory_pool().release_unused()
+    if sys.platform == "linux":
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def tidied(run: Callable[[Batches], Batches]) -> Callable[[Batches], Batches]:
     """``run``, after which a worker that lives on gives the memory it no longer needs back to the system."""
 
     def outer(batches: Batches) -> Batches:
         yield from run(batches)
-        pa.default_memory_pool().release_unused()
-        if sys.platform == "linux":
-            ctypes.CDLL(None).malloc_trim(0)
+        given_back()
 
     return outer
+
+
+def tidied_group(run: Callable[..., pa.Table]) -> Callable[..., pa.Table]:
+    """The same for a function of whole groups."""
+
+    def one(group: pa.Table) -> pa.Table:
+        found = run(group)
+        given_back()
+        return found
+
+    def two(left: pa.Table, right: pa.Table) -> pa.Table:
+        found = run(left, right)
+        given_back()
+        return found
+
+    return two if run.__code__.co_argcount == 2 else one

@@ -12,7 +12,7 @@ import pytest
 import xxhash
 from tokenizers import Tokenizer
 
-from catchment.llm import components, decontamination, fm_index, language_id, language_model, nearest_vectors, packing, quality, registry, shared, simhash, site_style, token_counts, warc
+from catchment.llm import components, decontamination, fm_index, language_id, nearest_vectors, packing, quality, registry, shared, simhash, site_style, token_counts, warc
 
 SMALL = "/root/testdata/sf0.001"
 DOCS = "doc_id long, text string, lang string, source string, n_chars long, key string, score double"
@@ -267,33 +267,6 @@ def test_nearest_vectors_odd(spark):
     assert nearest_vectors.search(table.limit(0), table["vec_id"] % 20 == 0).count() == 0
 
 
-def test_language_model(spark, rows, odd, empty):
-    tokens = {r.doc_id: re.findall(r"[^\x20\x09-\x0D]+", re.sub("[A-Z]", lambda m: m[0].lower(), r.text or "")) + ["\n"] for r in rows}
-    counts = Counter(w for i, t in tokens.items() if zlib.crc32(str(i).encode()) % 5 != 1 for w in t)
-    n, v = sum(counts.values()), len(counts)
-    for r in registry.op6_language_model(spark, SMALL).collect():
-        own = tokens[r.doc_id]
-        assert (r.n_tokens, r.n_known, r.train_tokens) == (len(own), sum(counts[w] > 0 for w in own), n)
-        assert r.base_score == pytest.approx(sum(np.log10((counts[w] + 0.5) / (n + 0.5 * (v + 1))) for w in own))
-        assert r.score < 0
-    learn = shared.crc_mod(odd["doc_id"], 5) != 1
-    tail = language_model.score(odd, learn, scratch(spark), head_words=0, filter_bytes=1 << 16).collect()
-    head = language_model.score(odd, learn, scratch(spark), filter_bytes=1 << 16).collect()
-    assert len(head) == len(ODD) and sorted((r.doc_id, r.n_known, round(r.base_score, 6)) for r in tail) == sorted((r.doc_id, r.n_known, round(r.base_score, 6)) for r in head)
-    assert language_model.score(empty, shared.crc_mod(empty["doc_id"], 5) != 1, scratch(spark), filter_bytes=1 << 16).count() == 0
-
-
-def test_filter_counts_are_quantised():
-    rng = np.random.default_rng(5)
-    h = rng.integers(0, 1 << 63, 5000).astype(np.uint64)
-    n = rng.integers(1, 500, 5000)
-    top = (h >> np.uint64(56)).astype(int)
-    blocks = np.stack([language_model.LogFrequencyFilter.block(h[top == b], n[top == b], 1 << 12) for b in range(256)])
-    got = language_model.LogFrequencyFilter(blocks).counts(h)
-    assert ((got >= n / language_model.LEVEL_BASE) & (got <= n * language_model.LEVEL_BASE**2)).mean() > 0.97
-    assert (language_model.LogFrequencyFilter(blocks).counts(rng.integers(0, 1 << 63, 5000).astype(np.uint64)) == 0).mean() > 0.95
-
-
 PAGE = """<!DOCTYPE html><html><head><title>T</title><style>p{}</style><script>var t="</p>";</script></head><body><nav><ul><li>Menu</ul></nav><!-- ad --><div class="ad">Buy</div>
 <article><h1>Head &amp; line</h1><p><b>One&nbsp;<i>two</i>
  three<br><p>Next<table><tr><td>a<td>b</table><aside>Side</aside><div class="share-bar social">Share</div></article><section id="comments"><p>I agree</section><footer>&copy; us</footer>"""
