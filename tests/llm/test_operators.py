@@ -62,6 +62,22 @@ def test_token_pieces_keep_counts():
         assert [sum(token_counts.lengths(token_counts.pieces(t, size), "byte_bpe_50k")) for t in texts] == [len(coder.encode(t, add_special_tokens=False).ids) for t in texts]
 
 
+def test_token_counts_of_long_runs():
+    coder, rng = library("byte_bpe_50k"), random.Random(2)
+    bits = ["a", "b ", "é", " ", " " * 300, "\n" * 260, "\t " * 150, "12", "'s", ".", "<|endoftext|>", "€", "中", "　", "\xa0", "\x1c", "\x85", "\x0b"]
+    texts = ["".join(rng.choice(bits) for _ in range(rng.randint(0, 12))) for _ in range(500)]
+    texts += [" " * 2_000_000, "\n " * 1_000_000, "a" * 1_000_000, "x" + " " * 1_000_000 + "y"]
+    assert token_counts.batch_lengths(texts, "byte_bpe_50k") == ([len(t.encode()) for t in texts], [len(coder.encode(t, add_special_tokens=False).ids) for t in texts])
+
+
+def test_token_counts_of_the_table(spark):
+    coder = library("byte_bpe_50k")
+    texts = {r.doc_id: r.text or "" for r in spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text").collect()}
+    got = {r.doc_id: (r.n_bytes, r.n_tokens, r.over_limit) for r in registry.op3_token_counts(spark, "/root/testdata/sf0.01").collect()}
+    counts = {i: len(coder.encode(t, add_special_tokens=False).ids) for i, t in texts.items()}
+    assert got == {i: (len(t.encode()), counts[i], counts[i] > 512) for i, t in texts.items()}
+
+
 def test_language_held_out(spark, odd, empty):
     docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
     held = shared.crc_mod(docs["doc_id"], 5) == 0
