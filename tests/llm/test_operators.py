@@ -289,30 +289,68 @@ PAGE = """<!DOCTYPE html><html><head><title>T</title><style>p{}</style><script>v
 
 
 def test_main_text_of_a_page():
-    assert site_style.main_text(site_style.parse(PAGE), {}, 0.2) == "Head & line\nOne two three\nNext\na b"
+    assert site_style.main_text(site_style.parse(PAGE), {}, 0.35) == "Head & line\nOne two three\nNext\na b"
     framed = site_style.parse('<form><div class="has-sidebar"><article>Text</article></div><div class="sidebar">Side</div></form><form>Search</form>')
-    assert site_style.main_text(framed, {}, 0.2) == "Text"
+    assert site_style.main_text(framed, {}, 0.35) == "Text"
     for odd in ("", "<", "<p", "<!--", "</p></div>", "<b>" * 3000 + "x", '<a href="x>y', "<script>", "a &#xZZ; &bogus; &lt;"):
-        assert isinstance(site_style.main_text(site_style.parse(odd), {}, 0.2), str)
+        assert isinstance(site_style.main_text(site_style.parse(odd), {}, 0.35), str)
+
+
+def test_ambiguous_names_in_an_article():
+    page = '<article><header><h1>Title</h1></header><p>One.</p><div class="social history">A history of social clubs.</div><p class="skip-line">The next block goes on.</p><div class="social"><a href="/s">Tell a friend about this</a></div><div class="teaser">More</div></article>'
+    assert site_style.main_text(site_style.parse(page), {}, 0.35) == "Title\nOne.\nA history of social clubs.\nThe next block goes on."
+
+
+def test_hostile_markup_takes_linear_time():
+    import time
+
+    began = time.time()
+    for part in ("<a ", '<a ">', "<a '\">", "<", "<!--", "<b", "</x>", "<p>x", "<article>", "<ul><li>"):
+        site_style.main_text(site_style.parse(part * (1_000_000 // len(part) // (20 if "li" in part or part in ("<p>x", "<article>") else 1))), {}, 0.35)
+    for odd in ("<b>" * 20_000 + "</x>" * 20_000, "<b>" * 20_000 + "<hr>" * 20_000, "<b>" * 20_000 + "<body>" * 5000, "<li><ul>" + "<b>" * 20_000 + "<li>" * 2000):
+        site_style.main_text(site_style.parse(odd), {}, 0.35)
+    assert time.time() - began < 30
+    long = "<p>" + "word " * 1_000_000 + '</p><p title="a>b">end'
+    assert len(site_style.main_text(site_style.parse(long), {}, 0.35)) == 5 * 1_000_000 - 1 + 4
 
 
 def test_style_trees_remove_what_a_host_repeats(spark):
     page = "<body><div id=top><span>Our site</span></div><div id=text><div>{0} story {0}</div></div></body>"
     data = [(i, "http://H.org/x", page.format(i), "clash") for i in range(8)] + [(99, None, None, "clash"), (98, "http://other.org", page.format(1), "clash")]
     pages = spark.createDataFrame(data, "page_id long, url string, html string, text string")
-    got = {r.page_id: (r.text, r.n_chars) for r in site_style.extract(pages, scratch(spark)).collect()}
-    assert got[3] == ("3 story 3", 9) and got[99] == ("", 0) and got[98] == ("Our site\n1 story 1", 18)
-    assert site_style.extract(pages.limit(0), scratch(spark)).count() == 0
+    for way in ({}, {"broadcast_rows": 0, "group_pages": 3}):
+        got = {r.page_id: (r.text, r.n_chars) for r in site_style.extract(pages, scratch(spark), **way).collect()}
+        assert len(got) == 10 and got[3] == ("3 story 3", 9) and got[99] == ("", 0) and got[98] == ("Our site\n1 story 1", 18)
+        assert site_style.extract(pages.limit(0), scratch(spark), **way).count() == 0
 
 
-def test_main_text_of_the_table(spark):
+def article_text(page):
     import html
 
-    pages = {r.page_id: r.html for r in spark.read.parquet(f"{SMALL}/pages.parquet").collect()}
-    for r in registry.op2_main_text(spark, SMALL).collect():
-        inner = re.search("<article>(.*?)</article>", pages[r.page_id], re.S)[1]
-        blocks = (" ".join(html.unescape(re.sub("<[^>]*>", "", b.replace("<br>", " "))).split()) for b in re.split("</?(?:p|h1)>", inner))
-        assert r.text == "\n".join(filter(None, blocks)) and r.n_chars == len(r.text)
+    inner = re.search("<article>(.*?)</article>", page, re.S)[1]
+    blocks = (" ".join(html.unescape(re.sub("<[^>]*>", "", b.replace("<br>", " "))).split()) for b in re.split("</?(?:p|h1)>", inner))
+    return "\n".join(filter(None, blocks))
+
+
+def test_main_text_of_the_table(spark):
+    pages = {r.page_id: r.html for r in spark.read.parquet("/root/testdata/sf0.01/pages.parquet").collect()}
+    for r in registry.op2_main_text(spark, "/root/testdata/sf0.01").collect():
+        assert r.text == article_text(pages[r.page_id]) and r.n_chars == len(r.text)
+
+
+def test_the_tree_tells_menus_from_text_where_no_markup_does(spark):
+    """Pages without an article tag, in a template that has no telling tag or name: the tree alone takes it off; without the tree it all stays."""
+    from pyspark.sql import functions as F
+
+    table = spark.read.parquet("/root/testdata/sf0.1/pages.parquet")
+    top = "<div><div class=a><span>Home</span><span>News</span></div><p>Welcome to our pages.</p></div>"
+    bare = F.regexp_replace(F.regexp_replace("html", "<article>", f"{top}<div><div>"), "</article>", "</div></div><div><p>All rights reserved.</p></div>")
+    pages = {r.page_id: r.html for r in table.collect()}
+    dressed = table.withColumn("html", bare)
+    whole = {r.page_id: r.text for r in site_style.extract(dressed, scratch(spark)).collect()}
+    assert all(whole[i] == article_text(page) for i, page in pages.items())
+    none = {r.page_id: r.text for r in site_style.extract(dressed, scratch(spark), min_pages=1 << 30).collect()}
+    assert all("Welcome to our pages." in none[i] and "All rights reserved." in none[i] and none[i] != whole[i] for i in pages)
 
 
 def test_warc_round_trip(spark, tmp_path):
