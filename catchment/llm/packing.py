@@ -5,18 +5,22 @@ share of the window and takes as many whole tokens as its credit covers; what is
 than one token, is carried to the next window. With a fixed order of queues the credit of a queue after
 any number of slots has a closed form (the rounding of a running sum of shares), so a task can place the
 tokens it holds without having seen other tasks: windows and partitions carry deficits exactly, and no
-pass over the windows in order is needed. When a queue with a target share runs dry, the others go on in
-proportion to their shares; such a change is a new phase, and may fall inside a window.
+pass over the windows in order is needed.
+
+Queues with a weight go first, by weight. When one of them runs dry, the others go on in
+proportion to their weights; such a change is a new phase, and may fall inside a window. Queues without a weight follow, each with its
+share of their tokens, so that all of them end together; without any weights, these are all queues. That phase needs of a queue
+just its tokens and those of the queues before it, which are columns: there may be any number of sources, and none of it is on
+the driver. There are the totals of the weighted queues only, as many as the caller gave weights.
 
 Documents may be cut anywhere. All sequences are full; the tail, shorter than one window, is cut
 into powers of two, so nothing is padded.
 
 Two scans: tokenising, whose ids are written once to the shared folder, and cutting. Between them only token
-sums per queue and task are shuffled; on the driver there is one total for each of at most ``max_queues``
-queues (sources beyond that share queues by hash).
+sums per queue and task are shuffled.
 
 Defined results: a null text is empty and still holds the end token; a null source is the queue of the empty
-string; repeated rows are packed each; an empty table gives an empty result; further columns are ignored.
+string; repeated rows are packed each; a weight must be positive; an empty table gives an empty result; further columns are ignored.
 """
 
 from __future__ import annotations
@@ -101,34 +105,6 @@ def id_kind(name: str) -> str:
     return "<u2" if tokenizer(name).get_vocab_size() <= 1 << 16 else "<u4"
 
 
-@dataclass(frozen=True)
-class Phase:
-    """Slots ``start`` to ``start + length`` of the packed stream; ``taken`` and ``upto`` by queue: tokens taken before, and running sums of the tokens taken within."""
-
-    start: int
-    length: int
-    taken: tuple[int, ...]
-    upto: tuple[int, ...]
-
-
-def phases(totals: list[int], weights: list[float]) -> list[Phase]:
-    """Phases that empty all queues; in each, the queues that last are served by weight (equally, where none has a weight)."""
-    left, taken, start, out = list(totals), [0] * len(totals), 0, []
-    while any(left):
-        share = [w if n else 0.0 for w, n in zip(weights, left, strict=True)]
-        if not any(share):
-            share = [float(bool(n)) for n in left]
-        dry = min((n / s, i) for i, (n, s) in enumerate(zip(left, share, strict=True)) if s)
-        now = [min(n, int(s * dry[0])) for n, s in zip(left, share, strict=True)]
-        now[dry[1]] = left[dry[1]]
-        upto = np.cumsum(np.array(now, object)).tolist()
-        out.append(Phase(start, upto[-1], tuple(taken), tuple(upto)))
-        start += upto[-1]
-        left = [n - m for n, m in zip(left, now, strict=True)]
-        taken = [n + m for n, m in zip(taken, now, strict=True)]
-    return out
-
-
 def powers(length: int) -> list[int]:
     """Starts of the power-of-two sequences that make up ``length``, and their end."""
     at = [0]
@@ -139,61 +115,101 @@ def powers(length: int) -> list[int]:
 
 
 @dataclass(frozen=True)
-class Layout:
-    """Where the n-th token of each queue goes."""
-
-    plan: tuple[Phase, ...]
-    window: int
+class Share:
+    """A queue's part in a phase: the phase's first slot and length in the packed stream; of its tokens, those of the queues before and the queue's own."""
 
-    def pieces(self, queue: int, first: int, count: int) -> Iterator[tuple[int, int, int, int]]:
-        """(start, length, sequence, offset) of the pieces of a queue's tokens ``first`` to ``first + count``."""
-        total = self.plan[-1].start + self.plan[-1].length
-        full, tail = divmod(total, self.window)
-        cuts = powers(tail)
-        k = bisect_right(self.plan, first, key=lambda p: p.taken[queue]) - 1
-        done = 0
-        while done < count:
-            phase = self.plan[k]
-            held = phase.upto[queue] - (phase.upto[queue - 1] if queue else 0)
-            at = first + done - phase.taken[queue]
-            if at >= held:
-                k += 1
-                continue
-            for seq, offset, size in self._windows(phase, queue, held, at, min(held - at, count - done)):
-                while size:
-                    n = size
-                    if seq >= full:
-                        j = bisect_right(cuts, offset) - 1
-                        n = min(size, cuts[j + 1] - offset)
-                        yield done, n, full + j, offset - cuts[j]
-                    else:
-                        yield done, n, seq, offset
-                    done, offset, size = done + n, offset + n, size - n
+    start: int
+    length: int
+    below: int
+    held: int
 
-    def _windows(self, phase: Phase, queue: int, held: int, at: int, count: int) -> Iterator[tuple[int, int, int]]:
-        upto, below, length = phase.upto[queue], phase.upto[queue - 1] if queue else 0, phase.length
-        skew = phase.start % self.window
+    def windows(self, window: int, at: int, count: int) -> Iterator[tuple[int, int, int]]:
+        """(sequence, offset, length) of the runs that the queue's tokens ``at`` to ``at + count`` of the phase make up, if all sequences are windows."""
+        upto, below, length, skew = self.below + self.held, self.below, self.length, self.start % window
 
         def taken(slot: int) -> int:
             return slot * upto // length - slot * below // length
 
         def end(k: int) -> int:
-            return min(length, (k + 1) * self.window - skew)
+            return min(length, (k + 1) * window - skew)
 
-        k = (at * length // held + skew) // self.window
+        k = (at * length // self.held + skew) // window
         while k > 0 and taken(end(k - 1)) > at:
             k -= 1
         while count:
-            low, high = max(0, k * self.window - skew), end(k)
+            low, high = max(0, k * window - skew), end(k)
             n = min(count, taken(high) - at)
             if n > 0:
-                offset = (phase.start + low) % self.window + high * below // length - low * below // length
-                yield phase.start // self.window + k, offset + at - taken(low), n
+                offset = (self.start + low) % window + high * below // length - low * below // length
+                yield self.start // window + k, offset + at - taken(low), n
                 at, count = at + n, count - n
             k += 1
 
 
-def tokenised(docs: DataFrame, *, key: str, text: str, source: str, name: str, end_id: int, max_queues: int) -> DataFrame:
+class Weighted:
+    """Phases of the weighted queues. A queue of n tokens and weight w is dry at time n / w; a phase lies between two such times."""
+
+    def __init__(self, totals: list[int], weights: list[float]) -> None:
+        self.n, self.w = np.array(totals, np.int64), np.array(weights, np.float64)
+        if len(self.w) and not (self.w > 0).all():
+            raise ValueError("weights must be positive")
+        self.dry = self.n / self.w
+        self.times = np.r_[0.0, np.unique(self.dry[self.n > 0])]
+        self.sums: dict[int, np.ndarray] = {}
+
+    def taken(self, queue: int, k: int) -> int:
+        """Tokens that a queue has given out when phase ``k`` begins."""
+        return int(self.n[queue]) if self.dry[queue] <= self.times[k] else min(int(self.n[queue]), int(self.w[queue] * self.times[k]))
+
+    def upto(self, k: int) -> np.ndarray:
+        """Running sums over the queues of what they have given out when phase ``k`` begins; those of a few phases are kept."""
+        if k not in self.sums:
+            if len(self.sums) > 8:
+                self.sums.clear()
+            given = np.where(self.dry <= self.times[k], self.n, np.minimum(self.n, (self.w * self.times[k]).astype(np.int64)))
+            self.sums[k] = np.r_[0, np.cumsum(given)]
+        return self.sums[k]
+
+    def shares(self, queue: int, first: int, count: int) -> Iterator[tuple[Share, int, int]]:
+        """(share, first token within it, tokens) of a queue's tokens ``first`` to ``first + count``, phase by phase."""
+        k = bisect_right(range(len(self.times)), first, key=lambda k: self.taken(queue, k)) - 1
+        while count:
+            a, b = self.upto(k), self.upto(k + 1)
+            before, behind = int(a[queue + 1] - a[queue]), int(b[queue + 1] - b[queue])
+            n = min(count, behind - first)
+            if n > 0:
+                yield Share(int(a[-1]), int(b[-1] - a[-1]), int(b[queue] - a[queue]), behind - before), first - before, n
+                first, count = first + n, count - n
+            k += 1
+
+
+@dataclass(frozen=True)
+class Layout:
+    """Where tokens go: ``weighted`` tokens first, then ``rest`` tokens of the queues without a weight."""
+
+    weighted: Weighted
+    rest: int
+    window: int
+
+    def pieces(self, shares: Iterator[tuple[Share, int, int]]) -> Iterator[tuple[int, int, int, int]]:
+        """(start, length, sequence, offset) of the pieces of a run of tokens, given by its shares."""
+        total = int(self.weighted.n.sum()) + self.rest
+        full, tail = divmod(total, self.window)
+        cuts, done = powers(tail), 0
+        for share, at, count in shares:
+            for seq, offset, size in share.windows(self.window, at, count):
+                while size:
+                    n = size
+                    if seq >= full:
+                        j = bisect_right(cuts, offset) - 1
+                        n = min(size, cuts[j + 1] - offset)
+                        yield done, n, full + j, offset - cuts[j]
+                    else:
+                        yield done, n, seq, offset
+                    done, offset, size = done + n, offset + n, size - n
+
+
+def tokenised(docs: DataFrame, *, key: str, text: str, source: str, name: str, end_id: int) -> DataFrame:
     """``key, queue, part, first, n, ids``: the ids of every document and their place in its task's part of the queue."""
     kind = id_kind(name)
     ending = np.array([end_id], kind).tobytes()
@@ -210,36 +226,52 @@ def tokenised(docs: DataFrame, *, key: str, text: str, source: str, name: str, e
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array([part] * len(n), pa.int32()), pa.array(first, pa.int64()), pa.array(n, pa.int64()), pa.array(ids, pa.binary())], ["key", "queue", "part", "first", "n", "ids"])
 
     queue = F.coalesce(docs[source].cast("string"), F.lit(""))
-    if docs.select(queue.alias("q")).distinct().limit(max_queues + 1).count() > max_queues:
-        queue = F.pmod(F.xxhash64(queue), F.lit(max_queues)).cast("string")
     schema = f"key {docs.schema[key].dataType.simpleString()}, queue string, part int, first long, n long, ids binary"
     return docs.select(docs[key].alias("key"), queue.alias("queue"), docs[text].alias("text")).mapInArrow(tidied(run), schema)
 
 
-def pack(docs: DataFrame, scratch: Scratch, *, key: str = "doc_id", text: str = "text", source: str = "source", name: str = "word_bpe_49k", end_id: int = 2, window: int = 4096, weights: dict[str, float] | None = None, max_queues: int = 10_000, with_ids: bool = False) -> DataFrame:
-    """Pieces of all documents in windows of ``window`` tokens, mixed by ``weights`` (default: each source's share of all tokens).
+def _running(totals: DataFrame, scratch: Scratch) -> DataFrame:
+    """``queue, n`` with ``below``, the sum over the queues before it in order of name: range partitions, their sums, and sums within."""
+    dealt = scratch.table(totals.repartitionByRange("queue").withColumn("p", F.spark_partition_id()), "totals")
+    before = Window.orderBy("p").rowsBetween(Window.unboundedPreceding, -1)
+    parts = dealt.groupBy("p").agg(F.sum("n").alias("s")).select("p", F.coalesce(F.sum("s").over(before), F.lit(0)).alias("base"))  # one row a partition
+    within = F.coalesce(F.sum("n").over(Window.partitionBy("p").orderBy("queue").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    return dealt.join(F.broadcast(parts), "p").select("queue", F.col("n").alias("total"), (F.col("base") + within).alias("below"))
+
+
+def pack(docs: DataFrame, scratch: Scratch, *, key: str = "doc_id", text: str = "text", source: str = "source", name: str = "word_bpe_49k", end_id: int = 2, window: int = 4096, weights: dict[str, float] | None = None, with_ids: bool = False) -> DataFrame:
+    """Pieces of all documents in windows of ``window`` tokens, mixed by ``weights`` while these queues last, then by each source's share of the other tokens.
 
     Columns: the key, ``queue, start, length, ids_crc32, doc_tokens, sequence_id, offset`` and, with
     ``with_ids``, the piece's ids as an array.
     """
-    held = scratch.table(tokenised(docs, key=key, text=text, source=source, name=name, end_id=end_id, max_queues=max_queues), "ids")
+    held = scratch.table(tokenised(docs, key=key, text=text, source=source, name=name, end_id=end_id), "ids")
     sums = scratch.table(held.groupBy("queue", "part").agg(F.sum("n").alias("n")), "sums")
     before = Window.partitionBy("queue").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
     offsets = sums.select("queue", "part", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("base"))
-    totals = sorted((r["queue"], r["n"]) for r in sums.groupBy("queue").agg(F.sum("n").alias("n")).collect())
-    plan = phases([n for _, n in totals], [weights.get(q, 0.0) if weights else float(n) for q, n in totals])
-    layout, index, kind = Layout(tuple(plan), window), {q: i for i, (q, _) in enumerate(totals)}, id_kind(name)
-    if sums.count() <= BROADCAST_ROWS:
+    totals, weights = sums.groupBy("queue").agg(F.sum("n").alias("n")), weights or {}
+    own = totals.sparkSession.createDataFrame([(q,) for q in weights], "queue string")
+    first = {r["queue"]: r["n"] for r in totals.join(F.broadcast(own), "queue", "left_semi").collect()}
+    index = {q: i for i, q in enumerate(sorted(first))}
+    plan = Weighted([first[q] for q in index], [weights[q] for q in index])
+    ranked = _running(totals.join(F.broadcast(own), "queue", "left_anti"), scratch)
+    rest = ranked.agg(F.coalesce(F.sum("total"), F.lit(0))).first()[0]
+    layout, kind = Layout(plan, rest, window), id_kind(name)
+    offsets = scratch.table(offsets.join(ranked, "queue", "left"), "offsets")
+    if offsets.count() <= BROADCAST_ROWS:
         offsets = F.broadcast(offsets)
 
+    def shares(queue: str, at: int, count: int, total: int | None, below: int | None) -> Iterator[tuple[Share, int, int]]:
+        return layout.weighted.shares(index[queue], at, count) if total is None else iter([(Share(int(plan.n.sum()), rest, below, total), at, count)])
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             rows: list[tuple] = []
-            queues, firsts, counts, blobs = (batch.column(i).to_pylist() for i in (1, 2, 3, 4))
+            queues, firsts, counts, blobs, totals, belows = (batch.column(i).to_pylist() for i in range(1, 7))
             pieces: list[bytes] = []
-            for i, (queue, first, n, blob) in enumerate(zip(queues, firsts, counts, blobs, strict=True)):
+            for i, (queue, first, n, blob, total, below) in enumerate(zip(queues, firsts, counts, blobs, totals, belows, strict=True)):
                 ids = np.frombuffer(blob, kind).astype("<u4")
-                for start, size, seq, offset in layout.pieces(index[queue], first, n):
+                for start, size, seq, offset in layout.pieces(shares(queue, first, n, total, below)):
                     own = ids[start : start + size].tobytes()
                     rows.append((i, start, size, zlib.crc32(own), n, seq, offset))
                     if with_ids:
@@ -256,5 +288,5 @@ def pack(docs: DataFrame, scratch: Scratch, *, key: str = "doc_id", text: str =
     if with_ids:
         schema = schema.add("ids", T.ArrayType(T.LongType()))
     names = schema.names
-    placed = held.join(offsets, ["queue", "part"]).select("key", "queue", (F.col("first") + F.col("base")).alias("first"), "n", "ids")
+    placed = held.join(offsets, ["queue", "part"]).select("key", "queue", (F.col("first") + F.col("base")).alias("first"), "n", "ids", "total", "below")
     return placed.mapInArrow(tidied(run), schema).withColumnRenamed("key", key)

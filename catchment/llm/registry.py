@@ -5,8 +5,6 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-import corpus_pipeline
-
 from . import decontamination, language_id, language_model, nearest_vectors, packing, quality, shared, simhash, site_style, token_counts, warc
 
 
@@ -17,8 +15,7 @@ def op3_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op4_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = shared.pinned(spark, f"{sf_dir}/documents.parquet", "doc_id", "text", "lang")
     held_out = shared.crc_mod(F.col("doc_id"), 5) == 0
-    model = language_id.fit(docs, ~held_out)
-    found = language_id.identify(docs, model)
+    found = language_id.identify(docs, language_id.fit(docs, ~held_out))
     return found.select("doc_id", held_out.alias("held_out"), "lang_pred", "score", "margin", "rejected")
 
 
@@ -61,7 +58,7 @@ def op6_language_model(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op1_nearest_vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
     table = shared.pinned(spark, f"{sf_dir}/embeddings.parquet", "vec_id", "embedding")
-    return nearest_vectors.search(table, F.col("vec_id") % 20 == 0)
+    return nearest_vectors.search(table, F.col("vec_id") % 20 == 0, shared.Scratch(spark, "op1"))
 
 
 def op2_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -70,7 +67,6 @@ def op2_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {f.__name__: f for f in (op1_nearest_vectors, op2_main_text, op3_token_counts, op4_language_id, op5_warc, op6_language_model, op7_quality, op8_simhash, op9_packing, op10_decontamination)}
-QUERIES["pipeline"] = corpus_pipeline.run
 _WORDS = r"regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+')"
 ORACLES: dict[str, str] = {
     "op10_decontamination": f"""

@@ -4,10 +4,13 @@ from __future__ import annotations
 
 import ctypes
 import os
+import re
 import sys
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
+from contextlib import contextmanager
+from contextvars import ContextVar
 
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -15,8 +18,10 @@ from pyspark.sql import functions as F
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The cluster's shared folder (``spark.checkpoint.dir``); a temporary one only where that is unset."""
+    """The cluster's shared folder (``spark.checkpoint.dir``). Where it is unset, a temporary one in local mode, else an error: executors do not share a machine's folder."""
     named = spark.conf.get("spark.checkpoint.dir", None)
+    if not named and not re.match(r"local(\[|$)", spark.sparkContext.master):
+        raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
     return (named or f"file://{tempfile.gettempdir()}/catchment-shared").rstrip("/")
 
 
@@ -29,11 +34,30 @@ def local_path(uri: str) -> str:
     return uri
 
 
+_made: ContextVar[list[Scratch] | None] = ContextVar("made", default=None)
+
+
+@contextmanager
+def gathered() -> Iterator[list[Scratch]]:
+    """The scratch folders that are made within, so that a caller who has written all results can drop them."""
+    found: list[Scratch] = []
+    token = _made.set(found)
+    try:
+        yield found
+    finally:
+        _made.reset(token)
+
+
 class Scratch:
-    """Tables written in the shared folder, so that a lost executor costs a re-read, not a recomputation."""
+    """Tables written in the shared folder, so that a lost executor costs a re-read, not a recomputation.
+
+    A lazy result may read them, so they stay until somebody who knows that it was written drops them; see ``gathered``.
+    """
 
     def __init__(self, spark: SparkSession, label: str) -> None:
         self.spark, self.root = spark, f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
+        if (made := _made.get()) is not None:
+            made.append(self)
 
     def path(self, name: str) -> str:
         return f"{self.root}/{name}"

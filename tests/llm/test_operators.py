@@ -82,9 +82,10 @@ def test_language_held_out(spark, odd, empty):
     docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
     held = shared.crc_mod(docs["doc_id"], 5) == 0
     model = language_id.fit(docs, ~held)
-    got = language_id.identify(docs.where(held), model).join(docs.select("doc_id", "lang"), "doc_id").collect()
-    assert np.mean([r.lang_pred == r.lang for r in got]) > 0.95
-    assert all(0 <= r.score <= 1 for r in got)
+    got = registry.op4_language_id(spark, "/root/testdata/sf0.01").join(docs.select("doc_id", "lang"), "doc_id").collect()
+    assert len(got) == 1000 and all(r.held_out == (zlib.crc32(str(r.doc_id).encode()) % 5 == 0) for r in got)
+    assert np.mean([r.lang_pred == r.lang for r in got if r.held_out and r.lang]) > 0.95
+    assert all(0 <= r.score <= 1 for r in got) and 0 < sum(r.rejected for r in got) < 30
     found = {r.doc_id: r for r in language_id.identify(odd, model).collect()}
     assert [found[i].lang_pred for i in (1, 2, 6)] == ["und"] * 3 and found[1].rejected
     assert language_id.identify(empty, model).count() == 0
@@ -92,6 +93,41 @@ def test_language_held_out(spark, odd, empty):
     assert language_id.accepted(odd, model).columns == odd.columns
 
 
+def test_language_is_that_of_the_smallest_encoding(spark):
+    """The query's predictions against zstandard used plainly, level by level."""
+    import zstandard
+
+    docs = spark.read.parquet(f"{SMALL}/documents.parquet")
+    model = language_id.fit(docs, docs["doc_id"] >= 0)
+    texts = {r.doc_id: r.text or "" for r in docs.collect()}
+
+    def plain(text):
+        if not any(c.isalpha() for c in text):
+            return "und"
+        raw = " ".join("".join(c if c.isalpha() or ord(c) > 127 else " " for c in text.lower()).split(" ")).split(" ")
+        raw = (" ".join(w for w in raw if w) + " ").encode()
+        for level in (3, 9):
+            sizes = []
+            for _, content in model.langs:
+                coder = zstandard.ZstdCompressor(level=level, dict_data=zstandard.ZstdCompressionDict(content, dict_type=zstandard.DICT_TYPE_RAWCONTENT), write_content_size=False, write_checksum=False, write_dict_id=False)
+                sizes.append(sum(len(coder.compress(raw[i : i + 8192])) for i in range(0, len(raw), 8192)))
+            if sorted(sizes)[1] - min(sizes) >= 24:
+                break
+        return model.langs[sizes.index(min(sizes))][0]
+
+    got = {r.doc_id: r.lang_pred for r in language_id.identify(docs, model).collect()}
+    differ = [i for i in texts if got[i] != plain(texts[i])]
+    assert len(differ) <= 2  # a prepared dictionary may place a few bytes otherwise where a text is near a tie
+
+
+def test_language_of_long_samples_and_cut():
+    assert [(c, len(d)) for c, d in language_id.dictionaries([("a", "x" * 90), ("a", "x" * 90), ("b", "y " * 50)], ["a", "b"], 60)] == [("a", 61), ("b", 61)]
+    share, right = np.array([0.5, 0.4, 0.3, 0.2, 0.1]), np.array([True, True, True, False, True])
+    assert language_id.cut_of(share, right, 0.0, 1.0) == 0.3 and language_id.cut_of(share, right, 0.2, 1.0) == 0.1
+    assert language_id.cut_of(share, right, 0.0, 0.0) == 0.1
+    assert language_id.rejected("en", 0.0, 0.0) and language_id.rejected("en", 0.01, 0.02) and not language_id.rejected("en", 0.02, 0.02)
+
+
 def test_quality_held_out(spark, odd, empty):
     docs, labels = (spark.read.parquet(f"/root/testdata/sf0.01/{t}.parquet") for t in ("documents", "labels"))
     held = shared.crc_mod(labels["doc_id"], 3) == 1
@@ -105,6 +141,30 @@ def test_quality_held_out(spark, odd, empty):
     assert quality.accepted(odd, model, cut=0.0).collect() == odd.collect()
 
 
+def test_quality_equals_a_plain_fit(spark):
+    """Weights and steps against normal equations over all rows at once and a quadratic-time isotonic fit; the query against the model."""
+    docs, labels = (spark.read.parquet(f"{SMALL}/{t}.parquet") for t in ("documents", "labels"))
+    model = quality.fit(docs, labels, shared.crc_mod(labels["doc_id"], 3) != 1, scratch(spark))
+    texts = {r.doc_id: r.text for r in docs.collect()}
+    fold = labels.selectExpr("doc_id", "quality", "int(pmod(xxhash64(doc_id, 21), 4)) as fold").collect()
+    known = [(r.doc_id, r.quality, r.fold) for r in fold if r.doc_id in texts and r.quality in (0, 1) and zlib.crc32(str(r.doc_id).encode()) % 3 != 1]
+    x, y, f = np.array([quality.statistics(texts[i]) for i, _, _ in known]), np.array([q for _, q, _ in known], float), np.array([k for *_, k in known])
+    scale = x.std(axis=0)
+    scale[scale < 1e-5] = 1.0
+    assert np.allclose(model.mean, x.mean(axis=0)) and np.allclose(model.scale, scale, atol=1e-6)
+    z = np.clip((x - x.mean(axis=0)) / model.scale, -8, 8)
+    a = np.c_[np.sqrt(2 / 256) * np.cos(z @ model.waves + model.shift), z, np.ones(len(z))]
+    t = a[f > 0]
+    weight = np.linalg.solve(t.T @ t + np.diag([1.0] * (a.shape[1] - 1) + [1e-9]), t.T @ y[f > 0])
+    assert np.allclose(a @ weight, model.raw(x), atol=1e-6)
+    raw, want = model.raw(x)[f == 0], y[f == 0]
+    order = np.lexsort((want, raw))
+    best = [max(min(want[order][i : j + 1].mean() for j in range(k, len(order))) for i in range(k + 1)) for k in range(len(order))]  # the max-min form
+    assert np.allclose(np.unique(np.round(best, 9)), np.round(model.steps[1], 9))
+    got = {r.doc_id: (r.held_out, r.score, r.predicted) for r in registry.op7_quality(spark, SMALL).collect()}
+    assert got == {i: (zlib.crc32(str(i).encode()) % 3 == 1, pytest.approx(float(quality.scores([t], model)[0]), abs=1e-9), int(quality.scores([t], model)[0] >= 0.5)) for i, t in texts.items()}
+
+
 def test_isotonic_is_monotone():
     rng = np.random.default_rng(0)
     s = rng.normal(size=300)
@@ -219,36 +279,44 @@ def test_fm_index_ranks():
     assert matrix.rank(symbol, upto).tolist() == [int((s[:n] == c).sum()) for c, n in zip(symbol, upto, strict=True)]
 
 
-def test_packing_is_exact(spark, rows, odd, empty):
+def check_packing(frame, texts, window):
+    """Every id of every row in exactly one piece, sequences gapless, padding none; repeated rows are told apart by nothing but their number."""
     coder = library("word_bpe_49k")
-    for frame, source in ((registry.op9_packing(spark, SMALL), {r.doc_id: r.text for r in rows}), (packing.pack(odd.dropDuplicates(["doc_id"]), scratch(spark), window=64), {r[0]: r[1] for r in ODD})):
-        window = 4096 if len(source) > 9 else 64
-        ids = {i: coder.encode(t or "", add_special_tokens=False).ids + [2] for i, t in source.items()}
-        pieces = sorted((r.doc_id, r.start, r.length, r.ids_crc32, r.doc_tokens, r.sequence_id, r.offset) for r in frame.collect())
-        done, fill = Counter(), {}
-        for i, start, length, crc, total, seq, offset in pieces:
-            assert start == done[i] and total == len(ids[i]) and length > 0
-            assert crc == zlib.crc32(np.array(ids[i][start : start + length], "<u4").tobytes())
-            done[i] += length
-            fill.setdefault(seq, []).append((offset, length))
-        assert done == {i: len(x) for i, x in ids.items()}
-        sizes = []
-        for parts in fill.values():
-            end = 0
-            for offset, length in sorted(parts):
-                assert offset == end
-                end += length
-            sizes.append(end)
-        assert sorted(fill) == list(range(len(fill))) and all(n == window or n & (n - 1) == 0 for n in sizes) and sum(n != window for n in sizes) < 13
-    assert packing.pack(empty, scratch(spark)).count() == 0
+    ids = {i: coder.encode(t or "", add_special_tokens=False).ids + [2] for i, t in texts}
+    rows = Counter(i for i, _ in texts)
+    covered, fill = {i: Counter() for i in rows}, {}
+    for r in frame.collect():
+        assert r.doc_tokens == len(ids[r.doc_id]) and r.length > 0
+        assert r.ids_crc32 == zlib.crc32(np.array(ids[r.doc_id][r.start : r.start + r.length], "<u4").tobytes())
+        covered[r.doc_id].update(range(r.start, r.start + r.length))
+        fill.setdefault(r.sequence_id, []).append((r.offset, r.length))
+    assert all(covered[i] == Counter({k: rows[i] for k in range(len(ids[i]))}) for i in rows)
+    sizes = []
+    for parts in fill.values():
+        end = 0
+        for offset, length in sorted(parts):
+            assert offset == end
+            end += length
+        sizes.append(end)
+    assert sorted(fill) == list(range(len(fill))) and all(n == window or n & (n - 1) == 0 for n in sizes) and sum(n != window for n in sizes) < 13
+
+
+def test_packing_is_exact(spark, rows, odd, empty, monkeypatch):
+    check_packing(registry.op9_packing(spark, SMALL), [(r.doc_id, r.text) for r in rows], 4096)
+    texts = [r[:2] for r in ODD]
+    check_packing(packing.pack(odd, scratch(spark), window=64), texts, 64)
+    check_packing(packing.pack(odd, scratch(spark), window=64, weights={"s": 3.0, "t": 1.0, "absent": 2.0}), texts, 64)
+    monkeypatch.setattr(packing, "BROADCAST_ROWS", 0)
+    check_packing(packing.pack(odd, scratch(spark), source="doc_id", window=50, weights={"5": 1.0}), texts, 50)
+    assert packing.pack(empty, scratch(spark)).count() == 0 and packing.pack(empty, scratch(spark), weights={"s": 1.0}).count() == 0
 
 
 def test_packing_follows_weights():
     totals, window = [1000, 500, 20], 50
-    layout = packing.Layout(tuple(packing.phases(totals, [1.0, 3.0, 0.5])), window)
+    layout = packing.Layout(packing.Weighted(totals, [1.0, 3.0, 0.5]), 0, window)
     cells, mix = set(), Counter()
     for queue, n in enumerate(totals):
-        for _, length, seq, offset in layout.pieces(queue, 0, n):
+        for _, length, seq, offset in layout.pieces(layout.weighted.shares(queue, 0, n)):
             mix[seq, queue] += length
             new = {(seq, offset + k) for k in range(length)}
             assert not cells & new
@@ -258,6 +326,20 @@ def test_packing_follows_weights():
         assert abs(mix[seq, 0] - window / 4.5) <= 1 and abs(mix[seq, 1] - window * 3 / 4.5) <= 1
 
 
+def test_packing_follows_shares_of_many_sources(spark):
+    """Every window of the registered mixture has each source's share of all tokens: what it has taken by any window is right to one token."""
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    found = packing.pack(docs, scratch(spark)).groupBy("sequence_id", "queue").agg({"length": "sum"}).collect()
+    by_window, by_queue = Counter(), Counter()
+    for seq, queue, n in found:
+        by_window[seq] += n
+        by_queue[queue] += n
+    total = sum(by_queue.values())
+    assert len(by_queue) > 1 and all(abs(n - 4096 * by_queue[queue] / total) < 2 for seq, queue, n in found if by_window[seq] == 4096)
+    with pytest.raises(ValueError):
+        packing.Weighted([1], [0.0])
+
+
 def test_nearest_vectors(spark):
     table = spark.read.parquet(f"{SMALL}/embeddings.parquet")
     rows = table.collect()
