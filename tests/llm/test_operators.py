@@ -360,9 +360,28 @@ def test_nearest_vectors(spark):
 def test_nearest_vectors_odd(spark):
     data = [(0, [1.0, 0.0]), (1, [2.0, 1.0]), (2, [2.0, 1.0]), (20, [0.0, 1.0]), (3, None), (4, [0.0, 0.0]), (5, [float("nan"), 1.0]), (6, [None, 1.0]), (7, [1.0]), (40, [0.0, 0.0])]
     table = spark.createDataFrame(data, "vec_id long, embedding array<float>")
-    got = nearest_vectors.search(table, table["vec_id"] % 20 == 0, shard_rows=2, block_rows=1).orderBy("query_id", "rank").collect()
+    got = nearest_vectors.search(table, table["vec_id"] % 20 == 0, scratch(spark), shard_rows=2, block_rows=1).orderBy("query_id", "rank").collect()
     assert [(r.query_id, r.rank, r.vec_id, r.score) for r in got] == [(0, 1, 1, 2.0), (0, 2, 2, 2.0), (0, 3, 20, 0.0), (20, 1, 1, 1.0), (20, 2, 2, 1.0), (20, 3, 0, 0.0)]
-    assert nearest_vectors.search(table.limit(0), table["vec_id"] % 20 == 0).count() == 0
+    assert nearest_vectors.search(table.limit(0), table["vec_id"] % 20 == 0, scratch(spark)).count() == 0
+    twice = spark.createDataFrame([(0, [1.0, 0.0]), (0, [1.0, 0.0]), (0, [3.0, 0.0]), (1, [2.0, 0.0])], "vec_id long, embedding array<double>")
+    found = nearest_vectors.search(twice, twice["vec_id"] == 0, scratch(spark), shard_rows=1).orderBy("rank").collect()
+    assert [(r.vec_id, r.score) for r in found] == [(0, 3.0), (1, 2.0), (0, 1.0)]  # its own row is left out, the others of its id are not
+
+
+def test_nearest_vectors_over_shards(spark):
+    """Recall against brute force with every query sent past several shards in blocks."""
+    table = spark.read.parquet("/root/testdata/sf0.1/embeddings.parquet").select("vec_id", "embedding")
+    rows = table.collect()
+    ids, x = np.array([r.vec_id for r in rows]), np.array([r.embedding for r in rows], float)
+    got = {}
+    for r in nearest_vectors.search(table, table["vec_id"] % 20 == 0, scratch(spark), shard_rows=300, block_rows=16).collect():
+        got.setdefault(r.query_id, set()).add(r.vec_id)
+    hits = []
+    for q in np.flatnonzero(ids % 20 == 0):
+        s = x @ x[q]
+        s[q] = -np.inf
+        hits.append(len(got[ids[q]] & set(ids[np.argsort(-s, kind="stable")[:20]].tolist())) / 20)
+    assert len(got) == len(hits) and np.mean(hits) >= 0.9
 
 
 PAGE = """<!DOCTYPE html><html><head><title>T</title><style>p{}</style><script>var t="</p>";</script></head><body><nav><ul><li>Menu</ul></nav><!-- ad --><div class="ad">Buy</div>
