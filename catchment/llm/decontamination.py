@@ -122,13 +122,31 @@ def blocks(items: DataFrame, *, key: str, text: str, window: int, block_bytes: i
     rows = items.select(items[key].cast("string").alias("key"), items[text].alias("text"))
     size = rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     n = -(-size // block_bytes) or 1
-    out = []
-    for k in range(n):
-        part = rows if n == 1 else rows.where(F.pmod(F.xxhash64("key", "text"), F.lit(n)) == k)
-        out.append(context.broadcast(phrases(sorted({(r["key"], r["text"] or "") for r in part.toLocalIterator()}, key=lambda x: (x[0] is None, x[0] or "", x[1])), window)))
+    out, block, held = [], 0, set()
+
+    def close() -> None:
+        out.append(context.broadcast(phrases(sorted(held, key=lambda x: (x[0] is None, x[0] or "", x[1])), window)))
+        held.clear()
+
+    # one pass over the items, block after block
+    dealt = rows.withColumn("block", F.pmod(F.xxhash64("key", "text"), F.lit(n)))
+    for r in (dealt.repartitionByRange(n, "block").sortWithinPartitions("block") if n > 1 else dealt).toLocalIterator():
+        if r["block"] != block and held:
+            close()
+        block = r["block"]
+        held.add((r["key"], r["text"] or ""))
+    close()
     return out
 
 
+def loaded(parts: list[Broadcast]) -> Iterator[Phrases]:
+    """The blocks one after the other; of several, a worker holds one at a time."""
+    for part in parts:
+        yield part.value
+        if len(parts) > 1:
+            part.__dict__.pop("_value", None)
+
+
 @dataclass
 class Judged:
     """A shard's batches with, for each of its rows, the words, the covered words and the items."""
@@ -150,8 +168,8 @@ def shards(batches: Iterator[pa.RecordBatch], at: int, parts: list[Broadcast]) -
 
     def judged() -> Judged:
         covered, found = np.zeros(sum(map(len, split)), bool), [set() for _ in split]
-        for part in parts:
-            new, _, more = occurrences(split, part.value)
+        for block in loaded(parts):
+            new, _, more = occurrences(split, block)
             covered |= new
             for a, b in zip(found, more, strict=True):
                 a |= b

@@ -111,7 +111,7 @@ def _each(n: int) -> Column:
     return F.explode(F.sequence(F.lit(0).cast("long"), F.lit(n - 1).cast("long")))
 
 
-def search(table: DataFrame, is_query: Column, scratch: Scratch, *, key: str = "vec_id", vector: str = "embedding", k: int = 20, projections: int = 48, sure: float = 0.9, shard_rows: int = 16_384, block_rows: int = 2048, seed: int = 1) -> DataFrame:
+def search(table: DataFrame, is_query: Column, scratch: Scratch, *, key: str = "vec_id", vector: str = "embedding", k: int = 20, projections: int = 48, sure: float = 0.9, shard_rows: int = 8192, block_rows: int = 2048, seed: int = 1) -> DataFrame:
     """``query_id, rank, key, score``: the ``k`` nearest found of every row that ``is_query`` marks, against all other rows."""
     kind = "<f4" if table.schema[vector].dataType.elementType.simpleString() == "float" else "<f8"
     x = F.transform(table[vector], lambda v: v.cast("double"))
@@ -160,7 +160,7 @@ def search(table: DataFrame, is_query: Column, scratch: Scratch, *, key: str = "
     queries = rows.where("asked").groupBy("id").agg(F.min("x").alias("x"))
     sent = queries.select(every.alias("shard"), F.lit(1).alias("kind"), "id", "x", *blank)
     held = index.select("shard", F.lit(0).alias("kind"), F.lit(0).cast("long").alias("id"), F.lit(None).cast("array<double>").alias("x"), "ids", "vectors", "order", "at")
-    met = held.union(sent).repartition(shards, "shard").sortWithinPartitions("shard", "kind")
+    met = held.union(sent).repartition(4 * shards, "shard").sortWithinPartitions("shard", "kind")
     near = met.mapInArrow(tidied(run), "query_id long, id long, score double")
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), F.asc("id"))
     return near.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", F.col("id").alias(key), "score")
