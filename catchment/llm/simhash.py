@@ -15,11 +15,12 @@ Defined results: a null or blank text has fingerprint 0, which links like any ot
 kept; an empty table gives an empty result; further columns of the input are ignored by the fingerprint
 step. A document without any near copy is its own component.
 
-``similar_one_of_each`` goes by the similarity of shingle sets instead: fingerprints and min-wise bands only propose
-pairs, and a pair links when the exact Jaccard similarity of its two sets is great enough. Equal sets are
-folded first. Pairs of a band's members with its least and greatest member come first; what they leave apart
-is then compared pair by pair across the groups found, so a band that holds one large group costs a row a member.
-A pair of similarity 0.8 is missed with a probability of 3e-6, a more similar one more rarely.
+``similar_one_of_each`` goes by the similarity of shingle sets instead, which fingerprints alone do not find: two texts of similarity 0.8 differ in about ten of 64 bits.
+Fingerprints and bands of min-wise hashes only propose pairs, and a pair links when the exact Jaccard similarity of its two sets is great enough. Equal sets are
+folded first. Within a band, pairs are compared by sketches of a byte a hash, in memory; a few rounds, each of which lets every text try the texts most like it that are not yet in its
+group, join what belongs together by as many verified pairs as there are texts, and only then are the pairs listed that still stand between groups. So a group of many
+near copies costs a few rows a member, not a row a pair. A band of more than ``RUN`` texts is dealt over several runs, in every band otherwise.
+A pair of similarity 0.8 meets in no band with a probability of 1e-4, and looks less alike than ``LIKELY`` with one of 4e-4; more similar ones more rarely.
 """
 
 from __future__ import annotations
@@ -32,6 +33,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from .components import components
 from .shared import Scratch, tidied
@@ -41,7 +43,11 @@ SEED = 42
 BLOCK = 1 << 16
 PROBE = 50_000
 #: Bands of min-wise hashes, hashes a band, and shingles hashed at once for them.
-BANDS, IN_BAND, AT_ONCE = 24, 4, 2048
+BANDS, IN_BAND, AT_ONCE = 30, 6, 1024
+#: Min-wise hashes whose last byte makes a text's sketch; the share of equal bytes above which a pair is verified; texts that are compared in one run.
+SKETCH, LIKELY, RUN = BANDS * IN_BAND, 0.7, 4096
+#: Rounds in which texts try those most like them, and how many of these they try.
+ROUNDS, TRIES = 3, 2
 _FACTORS = np.random.default_rng(SEED).integers(0, 1 << 64, (2, BANDS * IN_BAND), np.uint64, endpoint=False) | np.array([[1], [0]], np.uint64)
 
 
@@ -211,37 +217,99 @@ def shingle_set(text: str | None, shingle: int = 5) -> np.ndarray:
     return np.unique(np.fromiter(map(xxhash.xxh64_intdigest, grams, repeat(SEED)), np.uint64, len(words) - size + 1))
 
 
-def band_keys(hashes: np.ndarray) -> list[int]:
-    """One signed key a band of min-wise hashes; none for an empty set."""
-    if not len(hashes):
-        return []
+def min_wise(hashes: np.ndarray) -> np.ndarray:
+    """The least of all hashes under each of the permutations."""
     least = np.full(BANDS * IN_BAND, ~np.uint64(0))
     for start in range(0, len(hashes), AT_ONCE):
         least = np.minimum(least, (hashes[start : start + AT_ONCE, None] * _FACTORS[0] + _FACTORS[1]).min(axis=0))
+    return least
+
+
+def band_keys(least: np.ndarray) -> list[int]:
+    """One signed key a band of min-wise hashes."""
     rows = least.reshape(BANDS, IN_BAND)
     return np.array([xxhash.xxh64_intdigest(row.tobytes(), k) for k, row in enumerate(rows)], np.uint64).view(np.int64).tolist()
 
 
+def sketch(least: np.ndarray) -> bytes:
+    return least[:SKETCH].astype(np.uint8).tobytes()
+
+
 def _sketches(docs: DataFrame, key: str, text: str, shingle: int) -> DataFrame:
-    """``key, own, n, fp, bands``: name and size of every text's shingle set, its fingerprint and band keys. One scan, no shuffle."""
+    """``key, own, n, fp, bands, sketch``: name and size of every text's shingle set, its fingerprint, band keys (none of an empty set) and sketch. One scan, no shuffle."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            texts = batch.column(1).to_pylist()
-            sets = [shingle_set(t, shingle) for t in texts]
-            yield pa.RecordBatch.from_arrays(
-                [
-                    batch.column(0),
-                    pa.array([xxhash.xxh3_128_digest(x.tobytes()) for x in sets], pa.binary()),
-                    pa.array([len(x) for x in sets], pa.int32()),
-                    pa.array(np.array([fingerprint(t, shingle) for t in texts], np.uint64).view(np.int64)),
-                    pa.array([band_keys(x) for x in sets], pa.list_(pa.int64())),
-                ],
-                ["key", "own", "n", "fp", "bands"],
-            )
+            own, n, fps, bands, sketches = [], [], [], [], []
+            for content in batch.column(1):
+                t = content.as_py()
+                x = shingle_set(t, shingle)
+                least = min_wise(x)
+                own.append(xxhash.xxh3_128_digest(x.tobytes()))
+                n.append(len(x))
+                fps.append(fingerprint(t, shingle))
+                bands.append(band_keys(least) if len(x) else [])
+                sketches.append(sketch(least))
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(own, pa.binary()), pa.array(n, pa.int32()), pa.array(np.array(fps, np.uint64).view(np.int64)), pa.array(bands, pa.list_(pa.int64())), pa.array(sketches, pa.binary())], ["key", "own", "n", "fp", "bands", "sketch"])
 
     kind = docs.schema[key].dataType.simpleString()
-    return docs.select(docs[key].alias("key"), docs[text].alias("text")).mapInArrow(tidied(run), f"key {kind}, own binary, n int, fp long, bands array<long>")
+    return docs.select(docs[key].alias("key"), docs[text].alias("text")).mapInArrow(tidied(run), f"key {kind}, own binary, n int, fp long, bands array<long>, sketch binary")
+
+
+def _foreign(comps: np.ndarray, sketches: np.ndarray, tries: int | None) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """(i, j, likeness) of likely pairs of different groups in one run: the ``tries`` most alike of each i, or all of them."""
+    k = len(comps)
+    step = max(1, (1 << 25) // (k * SKETCH))
+    for start in range(0, k, step):
+        rows = slice(start, min(k, start + step))
+        alike = (sketches[rows, None] == sketches[None]).sum(axis=2, dtype=np.int16)
+        alike[comps[rows, None] == comps[None] if tries else comps[rows, None] >= comps[None]] = -1
+        if tries and k > tries:
+            top = np.argpartition(-alike, tries - 1, axis=1)[:, :tries]
+            i, j = np.repeat(np.arange(len(top)), tries), top.ravel()
+        else:
+            i, j = np.nonzero(alike >= LIKELY * SKETCH)
+        like = alike[i, j]
+        keep = like >= LIKELY * SKETCH
+        yield i[keep] + start, j[keep], like[keep]
+
+
+def _likely(members: DataFrame, tries: int | None) -> DataFrame:
+    """``u, v, like``: likely pairs of different groups among the ``members`` (``band, salt, rep, c, sketch``) of each band."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def out(held: list[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            table = pa.Table.from_batches(held)
+            band, salt, rep, comp = (table.column(c).to_numpy() for c in range(4))
+            marks = np.frombuffer(b"".join(table.column(4).to_pylist()), np.uint8).reshape(-1, SKETCH)
+            cuts = np.flatnonzero(np.r_[True, (band[1:] != band[:-1]) | (salt[1:] != salt[:-1]), True])
+            size = np.diff(cuts)
+            two = cuts[:-1][size == 2]
+            alike = (marks[two] == marks[two + 1]).sum(axis=1)
+            fine = (alike >= LIKELY * SKETCH) & (comp[two] != comp[two + 1])
+            found = [(rep[two[fine]], rep[two[fine] + 1], alike[fine])]
+            for start, n in zip(cuts[:-1][size > 2].tolist(), size[size > 2].tolist(), strict=True):
+                own = slice(start, start + n)
+                found += [(rep[own][i], rep[own][j], like) for i, j, like in _foreign(comp[own], marks[own], tries)]
+            u, v, like = (np.concatenate(x) for x in zip(*found, strict=True))
+            yield pa.RecordBatch.from_arrays([pa.array(u.astype(np.int64)), pa.array(v.astype(np.int64)), pa.array(like.astype(np.int32))], ["u", "v", "like"])
+
+        held: list[pa.RecordBatch] = []
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            ends = batch.column(0).to_numpy(), batch.column(1).to_numpy()
+            new = np.flatnonzero((ends[0] != ends[0][-1]) | (ends[1] != ends[1][-1]))
+            whole = int(new[-1]) + 1 if len(new) else 0
+            if whole:
+                yield from out([*held, batch.slice(0, whole)])
+                held = []
+            held.append(batch.slice(whole))
+        if held:
+            yield from out(held)
+
+    dealt = members.select("band", "salt", "rep", "c", "sketch").repartition("band", "salt").sortWithinPartitions("band", "salt")
+    return dealt.mapInArrow(tidied(run), "u long, v long, like int")
 
 
 def _verified(pairs: DataFrame, docs: DataFrame, scratch: Scratch, name: str, key: str, text: str, shingle: int, similarity: float) -> DataFrame:
@@ -264,26 +332,40 @@ def _verified(pairs: DataFrame, docs: DataFrame, scratch: Scratch, name: str, ke
 def similar_groups(docs: DataFrame, scratch: Scratch, *, key: str = "doc_id", text: str = "text", shingle: int = 5, similarity: float = 0.8) -> DataFrame:
     """``key, component`` of every document; the component is the smallest key reachable over pairs of that similarity."""
     marked = scratch.table(_sketches(docs, key, text, shingle), "sketches")
-    reps = scratch.table(marked.groupBy("own").agg(F.min("key").alias("rep"), F.first("n").alias("n"), F.first("fp").alias("fp"), F.first("bands").alias("bands")), "sets")
+    reps = scratch.table(marked.groupBy("own").agg(F.min("key").alias("rep"), F.first("n").alias("n"), F.first("fp").alias("fp"), F.first("bands").alias("bands"), F.first("sketch").alias("sketch")), "sets")
     known = reps.where(F.col("rep").isNotNull() & (F.col("n") > 0))
     fps = scratch.table(known.groupBy("fp").agg(F.min("rep").alias("rep")), "fingerprints")
     same = known.select("fp", F.col("rep").alias("v")).join(fps.withColumnRenamed("rep", "u"), "fp").select("u", "v")
-    banded = known.select("rep", "n", F.explode("bands").alias("band"))
-    ends = banded.groupBy("band").agg(F.min("rep").alias("lo"), F.max("rep").alias("hi")).where("lo <> hi")
-    # only bands of two members at least go on
-    banded = scratch.table(banded.join(ends, "band"), "banded")
-    proposed = same.union(links(fps)).union(banded.select("lo", "rep")).union(banded.select("rep", "hi"))
-    tidy = [F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")]
-    first = _verified(proposed.where("u <> v").select(*tidy).distinct(), docs, scratch, "first", key, text, shingle, similarity)
-    found = scratch.table(components(first, scratch), "first-groups")
-    placed = banded.join(found, banded["rep"] == found["vertex"], "left").select("band", "rep", "n", F.coalesce("component", "rep").alias("c"))
-    mixed = placed.groupBy("band").agg(F.min("c").alias("x"), F.max("c").alias("y")).where("x <> y").select("band")
-    left = scratch.table(placed.join(mixed, "band", "left_semi"), "apart")
-    a, b = left.alias("a"), left.alias("b")
-    across = a.join(b, F.expr(f"a.band = b.band and a.c < b.c and least(a.n, b.n) >= {similarity} * greatest(a.n, b.n)"))
-    across = across.select(F.expr("least(a.rep, b.rep)").alias("u"), F.expr("greatest(a.rep, b.rep)").alias("v")).distinct()
-    second = _verified(across, docs, scratch, "second", key, text, shingle, similarity)
-    groups = scratch.table(components(first.union(second), scratch), "all-groups")
+    order = [F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")]
+
+    def verified(pairs: DataFrame, name: str) -> tuple[DataFrame, DataFrame]:
+        tried = scratch.table(pairs.where("u <> v").select(*order).distinct(), f"{name}-tried")
+        return tried, _verified(tried, docs, scratch, name, key, text, shingle, similarity)
+
+    tried, linked = verified(same.union(links(fps)), "fingerprint")
+    # only members of bands of two at least go on, and only they take their sketch along
+    bands = known.select("rep", F.explode("bands").alias("band"))
+    runs = bands.groupBy("band").agg(F.count("*").alias("k")).where("k > 1").select("band", F.ceil(F.col("k") / RUN).alias("runs"))
+    bands = bands.join(runs, "band").select("band", F.pmod(F.xxhash64("rep", "band"), "runs").alias("salt"), "rep")
+    bands = scratch.table(bands.join(known.select("rep", "sketch"), "rep"), "banded")
+    rounds = [*(TRIES * (k + 1) for k in range(ROUNDS)), None]
+    while rounds:
+        tries = rounds.pop(0)
+        groups = scratch.table(components(linked, scratch), f"groups-{len(rounds)}")
+        placed = bands.join(groups, bands["rep"] == groups["vertex"], "left").select("band", "salt", "rep", "sketch", F.coalesce("component", "rep").alias("c"))
+        mixed = placed.groupBy("band", "salt").agg(F.min("c").alias("x"), F.max("c").alias("y")).where("x <> y").select("band", "salt")
+        found = _likely(placed.join(mixed, ["band", "salt"], "left_semi"), tries)
+        best = found.groupBy(F.col("u").alias("one"), F.col("v").alias("other")).agg(F.max("like").alias("like"))
+        known_pairs = tried.withColumnsRenamed({"u": "a", "v": "b"})
+        best = best.join(known_pairs, (F.least("one", "other") == F.col("a")) & (F.greatest("one", "other") == F.col("b")), "left_anti")
+        if tries:
+            rank = F.row_number().over(Window.partitionBy("one").orderBy(F.desc("like"), "other"))
+            best = best.withColumn("r", rank).where(F.col("r") <= TRIES)
+        more, new = verified(best.select(F.col("one").alias("u"), F.col("other").alias("v")), f"round-{len(rounds)}")
+        if not more.limit(1).count():
+            rounds = rounds[-1:] if tries else []  # nothing left to try by likeness: list the rest
+        tried, linked = tried.union(more), linked.union(new)
+    groups = scratch.table(components(linked, scratch), "all-groups")
     named = reps.join(groups, reps["rep"] == groups["vertex"], "left").select("own", F.coalesce("component", "rep").alias("component"))
     return marked.select("key", "own").join(named, "own").select(F.col("key").alias(key), "component")
 
