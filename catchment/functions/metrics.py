@@ -8,8 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from catchment.operators import baselines, greedy
-from catchment.operators.model import Network
+from catchment.operators import greedy
 
 
 def union_all(parts: list[DataFrame]) -> DataFrame:
@@ -22,10 +21,25 @@ def budget_curve(picks: DataFrame) -> DataFrame:
     return picks.select("run", F.col("round").alias("budget"), F.sum("gain").over(so_far).alias("gain"))
 
 
-def mean_gain(results: DataFrame) -> DataFrame:
-    """Mean, spread and quartiles of the gain over targets, by network, method and budget."""
-    keys = ("network", "method", "budget")
-    return results.groupBy(*keys).agg(F.avg("gain").alias("mean"), F.stddev("gain").alias("spread"), F.percentile_approx("gain", [0.25, 0.5, 0.75]).alias("quartiles"), F.avg("seconds").alias("seconds"))
+def by_budget(rows: DataFrame, budgets: list[int], keys: tuple[str, ...] = ()) -> DataFrame:
+    """Of the rows of runs: gain and costs at every asked budget, from one run's rounds; a run that is over early keeps what it has."""
+    asked = F.broadcast(rows.sparkSession.createDataFrame([(b,) for b in budgets], "at int"))
+    within = rows.join(asked, F.col("round") <= F.col("at"))
+    total = within.groupBy(*keys, "method", "run", "target", F.col("at").alias("budget"))
+    sums = [F.sum(c).alias(c) for c in ("gain", "evaluated", "dropped", "touched", "swept")]
+    # a run that was stopped has no time, as it has no result
+    return total.agg(*sums, F.when(F.bool_and("finished"), F.sum("seconds")).alias("seconds"))
+
+
+def mean_gain(results: DataFrame, keys: tuple[str, ...] = ("network", "method", "budget")) -> DataFrame:
+    """Mean, spread and quartiles of the gain over targets."""
+    quartile = [F.percentile("gain", F.lit(q)).alias(n) for q, n in ((0.25, "lower"), (0.5, "median"), (0.75, "upper"))]
+    return results.groupBy(*keys).agg(F.count("*").alias("runs"), F.round(F.avg("gain"), 6).alias("mean"), F.round(F.stddev("gain"), 6).alias("spread"), *quartile)
+
+
+def mean_cost(results: DataFrame, keys: tuple[str, ...] = ("network", "method", "budget")) -> DataFrame:
+    """Mean seconds of the runs that ended (null if none did), and the machine-independent costs: roads evaluated and dropped, labels touched, vertices swept."""
+    return results.groupBy(*keys).agg(F.avg("seconds").alias("seconds"), F.count_if(F.col("seconds").isNull()).alias("stopped"), *[F.round(F.avg(c), 6).alias(c) for c in ("evaluated", "dropped", "touched", "swept")])
 
 
 def speedups(results: DataFrame) -> DataFrame:
@@ -47,7 +61,7 @@ def growth(results: DataFrame, by: str, value: str) -> DataFrame:
 def gain_ratio(results: DataFrame, exact: DataFrame) -> DataFrame:
     """Exact gain over a method's, where both exist (``exact: network, run, budget, best``)."""
     both = results.join(exact, ["network", "run", "budget"])
-    return both.groupBy("network", "method", "budget").agg(F.avg(F.col("best") / F.nullif(F.col("gain"), F.lit(0))).alias("ratio"))
+    return both.groupBy("network", "method", "budget").agg(F.avg("gain").alias("gain"), F.avg("best").alias("best"), F.round(F.avg(F.col("best") / F.nullif(F.col("gain"), F.lit(0))), 6).alias("ratio"))
 
 
 def relief(run: greedy.Run) -> DataFrame:
@@ -58,15 +72,3 @@ def relief(run: greedy.Run) -> DataFrame:
     parts = moved.select(F.col("new").alias("facility"), "demand").unionAll(moved.select("old", -F.col("demand")))
     change = parts.where("facility is not null").groupBy("facility").agg(F.sum("demand").alias("change"))
     return change.where((F.col("change") != 0) & (F.col("facility") != run.target))
-
-
-def gains_by_method(g: Network, target: int, budget: int) -> DataFrame:
-    """``method, budget, gain`` of the heuristics and of greedy, measured by full sweeps before and after."""
-    near = [r["eid"] for r in baselines.nearby(g, target, budget).collect()]
-    top = [r["eid"] for r in baselines.heaviest(g, budget).collect()]
-    some = [r["eid"] for r in baselines.random_edges(g, budget).collect()]
-    rows = []
-    for method, eids in (("heaviest", top), ("nearby", near), ("random", some), ("greedy", greedy.solve(g, target, budget).eids)):
-        before, after = baselines.gain_of(g, target, eids)
-        rows.append((method, budget, after - before))
-    return g.spark.createDataFrame(rows, "method string, budget int, gain long")

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import delta
-from .model import Network, upgrade
+from .model import Network, drawn, upgrade
 from .nearest import all_sources, size_of
 
 
@@ -18,8 +18,8 @@ def heaviest(g: Network, budget: int) -> DataFrame:
 
 
 def random_edges(g: Network, budget: int, seed: int = 0) -> DataFrame:
-    """Modifiable roads in hash order: a floor for comparison."""
-    return g.roads.where("modifiable").orderBy(F.xxhash64("eid", F.lit(seed)), "eid").limit(budget)
+    """Modifiable roads at random: a floor for comparison."""
+    return g.roads.where("modifiable").orderBy(drawn("eid", seed), "eid").limit(budget)
 
 
 def nearby(g: Network, target: int, budget: int) -> DataFrame:
@@ -27,18 +27,20 @@ def nearby(g: Network, target: int, budget: int) -> DataFrame:
 
     Each vertex counts with the road of least id that leads to it from the hop before.
     """
-    reached, front, picked, hop = {target}, [target], [], 0
-    rows = g.roads.where("modifiable")
-    while front and len(picked) < budget:
-        hop += 1
-        near = g.arcs.where(F.col("src").isin(*front) & ~F.col("dst").isin(*reached)).groupBy("dst").agg(F.min("eid").alias("eid"))
-        # at most the vertices of one hop around the target are looked at, and only until the budget is filled
-        step = near.join(rows.select("eid"), "eid").orderBy("eid").limit(budget - len(picked)).collect()
-        picked += [(hop, r["eid"]) for r in step]
-        front = [r["dst"] for r in near.select("dst").collect()] if len(picked) < budget else []
-        reached |= set(front)
-    order = g.spark.createDataFrame(picked, "hop int, eid long")
-    return rows.join(F.broadcast(order), "eid").orderBy("hop", "eid")
+    seen = g.spark.createDataFrame([(target, 0)], "vid long, hop int")
+    arcs = g.arcs.select("src", "dst", "eid", (F.col("saving") >= 0).alias("modifiable"))
+    out, picked = None, 0
+    for hop in range(1, 1 << 20):
+        front = seen.where(F.col("hop") == hop - 1).select(F.col("vid").alias("src"))
+        near = arcs.join(front, "src").join(seen.select(F.col("vid").alias("dst")), "dst", "left_anti").groupBy("dst").agg(F.min(F.struct("eid", "modifiable")).alias("m"))
+        seen = g.scratch.table(seen.union(near.select("dst", F.lit(hop))))
+        step = near.where("m.modifiable").select(F.col("m.eid").alias("eid"), F.lit(hop).alias("hop")).distinct().orderBy("eid").limit(budget - picked)
+        step = g.scratch.table(step)
+        out, added = step if out is None else out.union(step), step.count()
+        picked += added
+        if picked >= budget or not seen.where(F.col("hop") == hop).limit(1).count():
+            break
+    return g.roads.where("modifiable").join(F.broadcast(out), "eid").orderBy("hop", "eid")
 
 
 def gain_of(g: Network, target: int, eids: list[int]) -> tuple[int, int]:

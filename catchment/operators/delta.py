@@ -39,7 +39,7 @@ def evaluate(g: Network, labels: DataFrame, candidates: DataFrame, *, kernel: st
     donors = with_donor(candidates, labels).join(g.sites.where("is_facility").select(F.col("vid").alias("receiver")), "receiver", "left_anti")
     seeds = donors.select(F.col("eid").alias("k"), F.col("receiver").alias("vid"), (F.col("dd") + F.col("w_to")).alias("d"), F.col("donor_owner").alias("t"))
     caps = labels.select("vid", "d", F.col("owner").alias("t"))
-    return _changed(g, labels, settle(graph_of(g, caps=caps), seeds, kernel=kernel, lanes=8)).withColumnRenamed("k", "eid")
+    return _changed(g, labels, settle(graph_of(g, caps=caps), seeds, kernel=kernel, lanes=None)).withColumnRenamed("k", "eid")
 
 
 def _changed(g: Network, labels: DataFrame, settled: DataFrame) -> DataFrame:
@@ -57,7 +57,7 @@ def evaluate_sets(g: Network, labels: DataFrame, members: DataFrame, *, kernel:
     start = start.join(g.sites.where("is_facility").select(F.col("vid").alias("dst")), "dst", "left_anti")
     seeds = start.select("k", F.col("dst").alias("vid"), (F.col("d") + F.col("w")).alias("d"), F.col("owner").alias("t"))
     caps = labels.select("vid", "d", F.col("owner").alias("t"))
-    return _changed(g, labels, settle(graph_of(g, caps=caps, overlay=overlay), seeds, kernel=kernel, lanes=8)).withColumnRenamed("k", "combo")
+    return _changed(g, labels, settle(graph_of(g, caps=caps, overlay=overlay), seeds, kernel=kernel, lanes=None)).withColumnRenamed("k", "combo")
 
 
 def gains(changed: DataFrame, facility: int, key: str = "eid") -> DataFrame:
@@ -103,7 +103,7 @@ def recomputed(g: Network, candidates: DataFrame) -> DataFrame:
     overlay = candidates.select(F.col("eid").alias("k"), F.explode(ways).alias("way"), F.col("w_to").alias("w")).select("k", "way.src", "way.dst", "w")
     runs = from_every_facility(g, candidates.select("eid"))
     seeds = runs.select(F.col("eid").alias("k"), F.col("f").alias("vid"), F.lit(0).cast("long").alias("d"), F.col("f").alias("t"))
-    found = settle(graph_of(g, overlay=overlay), seeds, lanes=8)
+    found = settle(graph_of(g, overlay=overlay), seeds, lanes=None)
     return found.select(F.col("k").alias("eid"), "vid", "d", F.col("t").alias("owner"))
 
 

@@ -7,6 +7,7 @@ road gains, because they compete by (size, edge distance, id) in the same order.
 
 from __future__ import annotations
 
+import time
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame
@@ -30,6 +31,9 @@ class Run:
     after: DataFrame
     rows: list[tuple] = field(default_factory=list)
     counts: list[tuple] = field(default_factory=list)
+    #: Seconds of each round; whether the search went over its limit.
+    seconds: list[float] = field(default_factory=list)
+    stopped: bool = False
 
     @property
     def picks(self) -> DataFrame:
@@ -99,21 +103,25 @@ def _sizes(g: Network, labels: DataFrame, batch: DataFrame, target: int, size: i
     return batch.select("eid").join(gain, "eid", "left").select("eid", (F.lit(size) + F.coalesce("gain", F.lit(0))).alias("size")), changed
 
 
-def solve(g: Network, target: int, budget: int = 4, *, inspect: str = "cell", rules: tuple[str, ...] = ("ownership", "dominance"), update: str = "incremental", on_stall: str = "spend", batch: int = 64, growth: int = 2, run: int = 0) -> Run:
+def solve(g: Network, target: int, budget: int = 4, *, inspect: str = "cell", rules: tuple[str, ...] = ("ownership", "dominance"), update: str = "incremental", on_stall: str = "spend", batch: int = 64, growth: int = 2, run: int = 0, limit_s: float = float("inf")) -> Run:
     """Lower up to ``budget`` roads so that the target's catchment grows.
 
     ``inspect``: 'all' roads at once; by 'distance' from the target in batches, until the bound of the next batch is no more
     than the best size; 'cell', the same with distances read from labels of the roads' better-served ends, for roads that
-    the target's own cell gives out. ``on_stall``: 'spend' buys the best remaining road even if nothing gains, 'stop' ends.
+    the target's own cell gives out. A search over ``limit_s`` seconds ends, between two batches, without the round it is in. ``on_stall``: 'spend' buys the best remaining road even if nothing gains, 'stop' ends.
     A budget of 0, no modifiable road or a facility that is not in the network gives a run without picks.
     """
     labels = g.scratch.table(all_sources(g))
-    done = Run(g, target, labels, labels)
+    done, until = Run(g, target, labels, labels), time.time() + limit_s
     size = size_of(labels, g.sites, target)
     for k in range(1, budget + 1):
+        began = time.time()
         found, total, dropped = inspected(g, labels, target, inspect, rules)
         best, best_changed, evaluated, last, take = None, None, 0, None, batch
         while evaluated < total:
+            if time.time() > until:
+                done.stopped, done.after, done.network = True, labels, g
+                return done
             part = found if inspect == "all" else found.where("true" if last is None else f"edist > {last[0]} or edist = {last[0]} and eid > {last[1]}").orderBy("edist", "eid").limit(take)
             part = part if inspect == "all" else g.scratch.table(part)
             ends = part.agg(F.count("*"), F.min("edist"), F.max(F.struct("edist", "eid"))).first()
@@ -134,6 +142,7 @@ def solve(g: Network, target: int, budget: int = 4, *, inspect: str = "cell", ru
         labels = g.scratch.table(delta.merged(labels, winner))
         g = upgrade(g, [best["eid"]])
         size = best["size"]
+        done.seconds.append(time.time() - began)
     done.after, done.network = labels, g
     return done
 

@@ -47,13 +47,20 @@ def shrinking_edges(g: Network, labels: DataFrame, facility: int) -> DataFrame:
     return delta.gains(delta.evaluate(g, labels, candidates_of(g)), facility).where("gain < 0")
 
 
-def super_additive_pairs(g: Network, labels: DataFrame, facility: int, eids: DataFrame) -> DataFrame:
-    """``a, b, gain_a, gain_b, gain_ab`` of pairs among ``eids`` that gain more together than apart: size is not submodular."""
+def adjacent(g: Network) -> DataFrame:
+    """``a, b``: pairs of modifiable roads that share an end, a < b. Rows grow with the squares of the vertices' degrees."""
+    ends = g.roads.where("modifiable").select("eid", F.explode(F.array("u", "v")).alias("x"))
+    one, two = ends.select(F.col("eid").alias("a"), "x"), ends.select(F.col("eid").alias("b"), "x")
+    return one.join(two, "x").where("a < b").select("a", "b").distinct()
+
+
+def super_additive_pairs(g: Network, labels: DataFrame, facility: int, pairs: DataFrame) -> DataFrame:
+    """``a, b, gain_a, gain_b, gain_ab`` of those among the ``pairs`` (``a, b``) that gain more together than apart: size is not submodular."""
+    eids = pairs.select(F.col("a").alias("eid")).union(pairs.select("b")).distinct()
     one = delta.gains(delta.evaluate(g, labels, candidates_of(g).join(eids, "eid", "left_semi")), facility)
-    single = eids.join(one, "eid", "left").select("eid", F.coalesce("gain", F.lit(0)).alias("gain"))
-    single = g.scratch.table(single)
+    single = g.scratch.table(eids.join(one, "eid", "left").select("eid", F.coalesce("gain", F.lit(0)).alias("gain")))
     a, b = single.select(F.col("eid").alias("a"), F.col("gain").alias("gain_a")), single.select(F.col("eid").alias("b"), F.col("gain").alias("gain_b"))
-    pairs = g.scratch.table(a.join(b, F.col("a") < F.col("b")).withColumn("combo", F.xxhash64("a", "b")))
-    both = delta.gains(delta.evaluate_sets(g, labels, pairs.select("combo", F.explode(F.array("a", "b")).alias("eid"))), facility, "combo")
-    joined = pairs.join(both, "combo", "left").select("a", "b", "gain_a", "gain_b", F.coalesce("gain", F.lit(0)).alias("gain_ab"))
+    rows = g.scratch.table(pairs.select("a", "b").join(a, "a").join(b, "b").withColumn("combo", F.xxhash64("a", "b")))
+    both = delta.gains(delta.evaluate_sets(g, labels, rows.select("combo", F.explode(F.array("a", "b")).alias("eid"))), facility, "combo")
+    joined = rows.join(both, "combo", "left").select("a", "b", "gain_a", "gain_b", F.coalesce("gain", F.lit(0)).alias("gain_ab"))
     return joined.where("gain_ab > gain_a + gain_b")

@@ -108,19 +108,34 @@ def induced(g: Network, vids: DataFrame) -> Network:
     return replace(g, sites=g.sites.join(keep, "vid", "left_semi"), roads=roads.select("eid", "u", "v", "w", "w_to", "modifiable"))
 
 
+def drawn(key: str, seed: int = 0) -> Column:
+    """A digest to order or deal rows by at random, the same in every engine and run."""
+    return F.md5(F.concat(F.lit(f"{seed}:"), F.col(key).cast("string")).cast("binary"))
+
+
+def bucket(key: str, n: int, seed: int = 0) -> Column:
+    """One of ``n`` buckets of even size, at random."""
+    return F.conv(F.substring(drawn(key, seed), 1, 8), 16, 10).cast("long") % F.lit(n)
+
+
 def nested_parts(g: Network, parts: int = 5, seed: int = 0) -> list[Network]:
-    """Growing subnetworks of 1/parts, 2/parts, ... of the vertices, chosen by hash."""
-    bucket = F.pmod(F.xxhash64("vid", F.lit(seed)), F.lit(parts))
-    return [induced(g, g.sites.where(bucket <= k)) for k in range(parts)]
+    """Growing subnetworks of 1/parts, 2/parts, ... of the vertices, chosen at random."""
+    return [induced(g, g.sites.where(bucket("vid", parts, seed) <= k)) for k in range(parts)]
 
 
-def assign_facilities(g: Network, one_in: int, seed: int = 0) -> Network:
-    """Facilities kept where a hash of the id is 0 modulo ``one_in``; the others become users."""
-    keep = F.col("is_facility") & (F.pmod(F.xxhash64("vid", F.lit(seed)), F.lit(one_in)) == 0)
-    return replace(g, sites=g.sites.withColumn("is_facility", keep))
+def assign_facilities(g: Network, count: int, seed: int = 0) -> Network:
+    """``count`` vertices drawn from all are the facilities; all others are users."""
+    chosen = g.sites.orderBy(drawn("vid", seed), "vid").limit(count).select("vid", F.lit(True).alias("chosen"))
+    sites = g.sites.join(chosen, "vid", "left").select("vid", F.coalesce("chosen", F.lit(False)).alias("is_facility"), "demand")
+    return replace(g, sites=g.scratch.table(sites))
 
 
 def draw_targets(g: Network, runs: int, seed: int = 0) -> list[int]:
-    """Facilities in hash order: the same draw in every run."""
-    rows = g.sites.where("is_facility").orderBy(F.xxhash64("vid", F.lit(seed)), "vid").limit(runs).collect()
+    """Facilities at random: the same draw in every run."""
+    rows = g.sites.where("is_facility").orderBy(drawn("vid", seed), "vid").limit(runs).collect()
     return [r["vid"] for r in rows]
+
+
+def around(g: Network, distances: DataFrame, count: int) -> Network:
+    """The subnetwork of the ``count`` vertices that are nearest by ``distances: vid, d``, ties by id: connected, since it holds a shortest path to each."""
+    return induced(g, distances.orderBy("d", "vid").limit(count)).settled()

@@ -45,7 +45,7 @@ def per_user(g: Network, *, kernel: str = "auto") -> DataFrame:
     facilities = g.sites.where("is_facility").select("vid")
     arcs = g.arcs.join(facilities.select(F.col("vid").alias("src")), "src", "left_anti").select("src", "dst", "w", "saving")
     seeds = g.sites.where(~F.col("is_facility")).select(F.col("vid").alias("k"), "vid", zero().alias("d"), zero().alias("t"))
-    reached = settle(free_graph(g, arcs), seeds, kernel=kernel, lanes=8)
+    reached = settle(free_graph(g, arcs), seeds, kernel=kernel, lanes=None)
     best = reached.join(facilities, "vid", "left_semi").groupBy("k").agg(F.min(F.struct("d", F.col("vid").alias("owner"))).alias("m"))
     return best.select(F.col("k").alias("vid"), "m.d", "m.owner")
 
@@ -85,23 +85,31 @@ def distance(g: Network, source: int, target: int) -> int | None:
 
 
 def shortest_path(g: Network, source: int, target: int) -> list[int]:
-    """Vertices of a shortest path, the smallest predecessor at each step; empty if there is none. One row a step comes to the driver."""
-    found = distances_from(g, source)
-    tight = g.arcs.join(found.select(F.col("vid").alias("src"), F.col("d").alias("from")), "src").join(found.select(F.col("vid").alias("dst"), F.col("d").alias("upto")), "dst")
-    # among zero-weight arcs a step back must not go in a circle: fewer hops are enforced by never returning to a vertex
-    back = g.scratch.table(tight.where("from + w = upto").select("src", "dst"))
-    path, seen = [target], {target}
-    if found.where(F.col("vid") == target).limit(1).count() == 0:
+    """Vertices of a shortest path with the fewest hops, the smallest predecessor at each step; empty if there is none.
+
+    Distance and hops are swept together as one number, so that every step back has fewer hops also along roads of weight zero, and cannot go in a circle.
+    The path's own vertices come to the driver, a row a step.
+    """
+    sites = g.sites.count()  # no shortest path has as many hops
+    arcs = g.arcs.select("src", "dst", (F.col("w") * F.lit(sites) + 1).alias("w"), "saving")
+    seeds = g.sites.where(F.col("vid") == source).select(zero().alias("k"), "vid", zero().alias("d"), F.lit(1).cast("long").alias("t"))
+    found = g.scratch.table(settle(free_graph(g, arcs), seeds, mode="pmax").select("vid", "d"))
+    if not found.where(F.col("vid") == target).limit(1).count():
         return []
+    tight = arcs.join(found.select(F.col("vid").alias("src"), F.col("d").alias("from")), "src").join(found.select(F.col("vid").alias("dst"), F.col("d").alias("upto")), "dst")
+    back = g.scratch.table(tight.where("from + w = upto").groupBy("dst").agg(F.min("src").alias("src")))
+    path = [target]
     while path[-1] != source:
-        row = back.where((F.col("dst") == path[-1]) & ~F.col("src").isin(*seen)).agg(F.min("src")).first()
-        if row[0] is None:
-            return []
-        path.append(row[0])
-        seen.add(row[0])
+        path.append(back.where(F.col("dst") == path[-1]).first()["src"])
     return path[::-1]
 
 
+def path_steps(g: Network, source: int, target: int) -> DataFrame:
+    """``step, vid, d``: the path's vertices and their distances from the source."""
+    path = g.spark.createDataFrame(list(enumerate(shortest_path(g, source, target))), "step int, vid long")
+    return path.join(distances_from(g, source).select("vid", "d"), "vid").select("step", "vid", "d")
+
+
 def neighbours(g: Network, vertex: int) -> DataFrame:
     return g.arcs.where(F.col("src") == vertex).select(F.col("dst").alias("vid"), "w", "eid")
 

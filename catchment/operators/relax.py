@@ -5,10 +5,13 @@ better (the owner's id, or a negated path maximum). State rows are keyed by ``(k
 go on side by side, such as one for each candidate road. A proposal is kept if it is smaller than what is known for its key
 and, with ``caps``, smaller than the vertex's base label, so that a run only ever holds the vertices it changes.
 
-``waves``: one round of joins and minima a hop, all in DataFrame operations; for networks of low diameter.
+``waves``: one round of joins and minima a hop, all in DataFrame operations; for networks of low diameter. The arcs are written once. A hop whose
+frontier is small, which is counted, is broadcast to them, so that they are scanned and never move; its improvements are written as a
+delta, and deltas are folded into the labels when they have grown to a share of them.
 ``blocks``: vertices are grouped into blocks; in each superstep a block settles its own part with a heap and hands
-on only the proposals that leave it. Supersteps count block hops, not vertex hops, and a task holds one block. A
-network whose arcs fit into one block, which is checked by counting, settles in one superstep.
+on only the proposals that leave it. Supersteps count block hops, not vertex hops, and a task holds one block of at most ``block_arcs`` arcs: given blocks that
+hold more are divided, and vertices without a block get one by hash. A
+network whose arcs fit into one block, which is checked by counting, settles in one superstep; runs that do not meet are dealt over lanes, as many as the cluster has cores.
 
 Arcs into pinned vertices are left out, so that a facility forwards no label but its own seed.
 """
@@ -17,10 +20,11 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from dataclasses import dataclass
+from functools import reduce
 from heapq import heapify, heappop, heappush
 
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from catchment.plans.scratch import Scratch
@@ -54,7 +58,7 @@ def next_tie(mode: str, tie: int, saving: int) -> int:
     return tie if mode == "owner" else min(tie, -saving)
 
 
-def settle(graph: Graph, seeds: DataFrame, *, mode: str = "owner", kernel: str = "auto", lanes: int = 1, block_arcs: int = BLOCK_ARCS, max_rounds: int = 100_000) -> DataFrame:
+def settle(graph: Graph, seeds: DataFrame, *, mode: str = "owner", kernel: str = "auto", lanes: int | None = 1, block_arcs: int = BLOCK_ARCS, max_rounds: int = 100_000) -> DataFrame:
     """Fixpoint of the seeds ``k, vid, d, t`` as ``k, vid, d, t``; vertices that no seed reaches have no row."""
     n_blocks = 2
     if kernel != "waves":
@@ -63,34 +67,60 @@ def settle(graph: Graph, seeds: DataFrame, *, mode: str = "owner", kernel: str =
         kernel = "blocks" if n_blocks == 1 or graph.blocks is not None else "waves"
     if kernel == "waves":
         return _waves(graph, seeds, mode, max_rounds)
-    return _blocks(graph, seeds, mode, n_blocks, lanes, max_rounds)
+    return _blocks(graph, seeds, mode, n_blocks, lanes or seeds.sparkSession.sparkContext.defaultParallelism, block_arcs, max_rounds)
+
+
+#: Rows of a frontier that may be broadcast; how many deltas, and what share of the labels in them, are folded in.
+FRONTIER_ROWS, DELTAS, FOLDED = 100_000, 12, 0.5
+
+
+def hop(front: DataFrame, arcs: DataFrame, small: bool, tie: Column) -> DataFrame:
+    """Proposals ``k, vid, d, t`` of a frontier ``k, src, d, t`` over its arcs."""
+    front = F.broadcast(front) if small else front
+    return arcs.join(front, "src").select("k", F.col("dst").alias("vid"), (F.col("d") + F.col("w")).alias("d"), tie.alias("t"))
 
 
 def _waves(graph: Graph, seeds: DataFrame, mode: str, max_rounds: int) -> DataFrame:
-    arcs = graph.open_arcs(graph.arcs).select("src", "dst", "w", "saving")
-    best = F.min(F.struct("d", "t")).alias("m")
+    write = graph.scratch.table
+    arcs = write(graph.open_arcs(graph.arcs).select("src", "dst", "w", "saving"))
+    overlay = None if graph.overlay is None else write(graph.open_arcs(graph.overlay).withColumn("saving", F.lit(-1).cast("long")))
     tie = F.col("t") if mode == "owner" else F.least("t", -F.col("saving"))
-    first = seeds.groupBy("k", "vid").agg(best).select("k", "vid", "m")
-    if graph.caps is not None:
-        cap = graph.caps.select("vid", F.struct("d", "t").alias("cap"))
-        first = first.join(cap, "vid", "left").where("cap is null or m < cap")
-    known = graph.scratch.table(first.select("k", "vid", "m.d", "m.t", F.lit(True).alias("fresh")))
+    caps = None if graph.caps is None else graph.caps.select("vid", F.struct("d", "t").alias("cap"))
+
+    def least(rows: DataFrame) -> DataFrame:
+        found = rows.groupBy("k", "vid").agg(F.min(F.struct("d", "t")).alias("m"))
+        if caps is not None:
+            found = found.join(caps, "vid", "left").where("cap is null or m < cap")
+        return found.select("k", "vid", "m")
+
+    known = write(least(seeds).select("k", "vid", "m.d", "m.t"))
+    n_known = n_fresh = known.count()
+    deltas, n_deltas, fresh = [], 0, known
     for _ in range(max_rounds):
-        front = known.where("fresh").select("k", F.col("vid").alias("src"), "d", "t")
-        sent = front.join(arcs, "src").select("k", F.col("dst").alias("vid"), (F.col("d") + F.col("w")).alias("d"), tie.alias("t"))
-        if graph.overlay is not None:
-            own = front.join(graph.open_arcs(graph.overlay).withColumn("saving", F.lit(-1).cast("long")), ["k", "src"])
+        if not n_fresh:
+            return known.unionByName(reduce(DataFrame.unionByName, deltas)).groupBy("k", "vid").agg(F.min(F.struct("d", "t")).alias("m")).select("k", "vid", "m.d", "m.t") if deltas else known
+        small = n_fresh <= FRONTIER_ROWS
+        front = fresh.withColumnRenamed("vid", "src")
+        sent = hop(front, arcs, small, tie)
+        if overlay is not None:
+            own = overlay.join(F.broadcast(front) if small else front, ["k", "src"])
             sent = sent.union(own.select("k", F.col("dst").alias("vid"), (F.col("d") + F.col("w")).alias("d"), tie.alias("t")))
-        got = sent.groupBy("k", "vid").agg(best).select("k", "vid", "m")
-        if graph.caps is not None:
-            got = got.join(cap, "vid", "left").where("cap is null or m < cap").select("k", "vid", "m")
-        old = known.select("k", "vid", F.struct("d", "t").alias("o"))
-        both = old.join(got, ["k", "vid"], "full")
-        fresh = F.coalesce(F.col("m") < F.col("o"), F.col("m").isNotNull())
-        now = both.select("k", "vid", F.when(fresh, F.col("m")).otherwise(F.col("o")).alias("x"), fresh.alias("fresh"))
-        known = graph.scratch.table(now.select("k", "vid", "x.d", "x.t", "fresh"))
-        if not known.where("fresh").limit(1).count():
-            return known.select("k", "vid", "d", "t")
+        got = least(sent)
+        held = reduce(DataFrame.unionByName, deltas, known)
+        if small:  # only labels that a proposal meets are looked at
+            met = held.join(F.broadcast(got.select("k", "vid")), ["k", "vid"], "left_semi")
+        else:
+            met = held
+        old = met.groupBy("k", "vid").agg(F.min(F.struct("d", "t")).alias("o"))
+        better = got.join(old, ["k", "vid"], "left").where("o is null or m < o")
+        fresh = write(better.select("k", "vid", "m.d", "m.t"))
+        n_fresh = fresh.count()
+        if n_fresh:
+            deltas, n_deltas = [*deltas, fresh], n_deltas + n_fresh
+        if len(deltas) >= DELTAS or n_deltas > FOLDED * n_known:
+            folded = reduce(DataFrame.unionByName, deltas, known).groupBy("k", "vid").agg(F.min(F.struct("d", "t")).alias("m"))
+            known = write(folded.select("k", "vid", "m.d", "m.t"))
+            deltas, n_deltas, n_known = [], 0, known.count()
     raise RuntimeError(f"not settled in {max_rounds} waves")
 
 
@@ -139,15 +169,28 @@ def _kernel(mode: str, whole: bool) -> Callable[[pa.Table, pa.Table], pa.Table]:
     return run
 
 
-def _blocks(graph: Graph, seeds: DataFrame, mode: str, n_blocks: int, lanes: int, max_rounds: int) -> DataFrame:
+def bounded_blocks(graph: Graph, block_arcs: int) -> DataFrame:
+    """``vid, block`` of every vertex with an arc: the given block, divided by hash where it holds more than ``block_arcs`` arcs; a block by hash where none is given."""
+    degree = graph.arcs.groupBy(F.col("src").alias("vid")).agg(F.count("*").alias("n"))
+    placed = degree.join(graph.blocks.select("vid", "block"), "vid", "left")
+    sizes = placed.groupBy("block").agg(F.sum("n").alias("n")).select(F.col("block").alias("b"), F.ceil(F.col("n") / block_arcs).alias("parts"))
+    named = placed.join(sizes, F.col("block").eqNullSafe(F.col("b")))
+    part = F.pmod(F.xxhash64("vid"), F.col("parts"))
+    return graph.scratch.table(named.select("vid", F.xxhash64(F.col("block").isNull(), F.coalesce("block", F.lit(0)), part).alias("block")))
+
+
+def _blocks(graph: Graph, seeds: DataFrame, mode: str, n_blocks: int, lanes: int, block_arcs: int, max_rounds: int) -> DataFrame:
     zero, one = F.lit(0).cast("long"), n_blocks == 1
+    blocks = None if one or graph.blocks is None else bounded_blocks(graph, block_arcs)
 
     def placed(df: DataFrame, column: str, name: str) -> DataFrame:
         if one:
             return df.withColumn(name, zero)
-        if graph.blocks is None:
-            return df.withColumn(name, F.pmod(F.xxhash64(column), F.lit(n_blocks)))
-        return df.join(graph.blocks.select(F.col("vid").alias(column), F.col("block").alias(name)), column)
+        by_hash = F.pmod(F.xxhash64(column), F.lit(n_blocks))
+        if blocks is None:
+            return df.withColumn(name, by_hash)
+        # a vertex without any arc has no neighbours to be with
+        return df.join(blocks.select(F.col("vid").alias(column), F.col("block").alias(name)), column, "left").withColumn(name, F.coalesce(name, by_hash))
 
     def part(df: DataFrame, kind: int, **columns: str) -> DataFrame:
         return df.select("block", F.lit(kind).alias("kind"), *[(F.col(columns[n]) if n in columns else zero).cast("long").alias(n) for n in "kabcde"])

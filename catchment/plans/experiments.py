@@ -1,4 +1,8 @@
-"""The experiment workloads, re-expressed on the networks of the given tables. Sizes are parameters."""
+"""The experiment workloads, re-expressed on the networks of the given tables. Sizes are parameters; the defaults are those of the registered queries.
+
+Runs of one network go side by side (``search.runs_on``) where it fits a block, else one after the other as Spark jobs (``greedy.solve``). Each has its own clock
+and limit: a run that goes over it is stopped there, and has no seconds.
+"""
 
 from __future__ import annotations
 
@@ -6,106 +10,194 @@ import time
 from dataclasses import replace
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from catchment.operators import baselines, greedy, model, nearest
+from catchment.functions import metrics
+from catchment.operators import baselines, greedy, model, nearest, search
 from catchment.operators.model import Network
 from catchment.sources import networks
 
-RESULTS = "network string, method string, facilities long, budget int, run int, target long, gain long, seconds double"
+GREEDY = ("exhaustive", "distance", "rule1", "rules12", "cell")
 HEURISTICS = ("heaviest", "nearby", "random")
+BUDGETS = (1, 2, 4, 8, 16)
+#: Seconds after which a run is stopped.
+LIMIT_S = 21_600.0
+#: Vertices to a facility, where facilities are drawn from all vertices.
+FACILITY_SHARES = (64, 32, 16, 8, 4)
+
+
+def measured(g: Network, run: int, method: str, target: int, budget: int, limit_s: float) -> list[tuple]:
+    """Rows of one run of Spark jobs, as ``search`` gives them."""
+    began, size = time.time(), nearest.size_of(g.scratch.table(nearest.all_sources(g)), g.sites, target)
+    head, rows = (run, method, target, budget), []
+    rows.append((*head, 0, *[None] * 6, size, size, 0, 0, 0, 0, 0, 0, 0.0, True))
+    if method in HEURISTICS:
+        picks = {"heaviest": lambda: baselines.heaviest(g, budget), "nearby": lambda: baselines.nearby(g, target, budget), "random": lambda: baselines.random_edges(g, budget)}[method]().collect()
+        seconds = time.time() - began
+        for k in range(1, len(picks) + 1):
+            after = baselines.gain_of(g, target, [p["eid"] for p in picks[:k]])[1]
+            rows.append((*head, k, *(picks[k - 1][c] for c in ("eid", "u", "v", "w", "w_to")), None, size, after, after - size, 0, 0, 0, 0, 0, seconds if k == 1 else 0.0, True))
+            size = after
+        return rows
+    done = greedy.solve(g, target, budget, **greedy.VARIANTS[method], limit_s=limit_s)
+    counts = {(k, verdict): n for _, k, verdict, n in done.counts}
+    for r, seconds in zip(done.rows, done.seconds, strict=True):
+        k = r[1]
+        dropped = sum(n for (j, verdict), n in counts.items() if j == k and verdict not in ("evaluated", "bounded"))
+        rows.append((*head, k, *r[2:], counts.get((k, "evaluated"), 0), dropped, counts.get((k, "bounded"), 0), 0, 0, seconds, True))
+    if done.stopped:
+        rows.append((*head, len(done.rows) + 1, *[None] * 6, size, size, 0, 0, 0, 0, 0, 0, None, False))
+    return rows
+
+
+def compare(g: Network, targets: list[int], budget: int, methods: tuple[str, ...], *, limit_s: float = LIMIT_S) -> DataFrame:
+    """Rows of every round of all methods and targets."""
+    return compare_runs(g, [(i, m, t, budget) for i, t in enumerate(targets) for m in methods], limit_s=limit_s)
+
+
+def compare_runs(g: Network, runs: list[tuple[int, str, int, int]], *, limit_s: float = LIMIT_S) -> DataFrame:
+    """Rows of every round of the runs ``(run, method, target, budget)``."""
+    if search.fits(g):
+        return g.scratch.table(search.runs_on(g, runs, limit_s=limit_s))
+    return g.spark.createDataFrame([row for r in runs for row in measured(g, *r, limit_s)], search.ROWS)
+
+
+def methods_on_networks(spark: SparkSession, sf_dir: str, *, names: tuple[str, ...] = ("corridor", "freight", "trade", "walk"), targets: int = 5, budget: int = 4, methods: tuple[str, ...] = GREEDY + HEURISTICS, limit_s: float = LIMIT_S) -> DataFrame:
+    """Rows by network, method, target and budget up to ``budget``: gain, seconds and costs."""
+    parts = []
+    for name in names:
+        g = networks.NETWORKS[name](spark, sf_dir)
+        rows = compare(g, model.draw_targets(g, targets), budget, methods, limit_s=limit_s)
+        parts.append(metrics.by_budget(rows, [b for b in BUDGETS if b <= budget]).withColumn("network", F.lit(name)))
+    return metrics.union_all(parts)
+
+
+def experiment_gain(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Mean gain of all methods on all networks."""
+    return metrics.mean_gain(methods_on_networks(spark, sf_dir))
+
+
+def experiment_time(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Mean seconds and costs of all methods on all networks."""
+    return metrics.mean_cost(methods_on_networks(spark, sf_dir))
+
+
+def experiment_speedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """How many times faster each method is than each other, over the networks that both finished."""
+    return metrics.speedups(methods_on_networks(spark, sf_dir, methods=GREEDY).where("budget = 4"))
+
 
+def against_exact(spark: SparkSession, sf_dir: str, *, budget: int = 3, methods: tuple[str, ...] = ("rules12", "heaviest", "nearby"), limit_s: float = LIMIT_S) -> DataFrame:
+    """Rows of greedy, heuristics and enumeration on the sample: ``method, budget, gain, seconds``; enumeration is dealt by first road, its seconds are the sum."""
+    g = networks.sample(spark, sf_dir)
+    target = model.draw_targets(g, 1)
+    shares = spark.sparkContext.defaultParallelism
+    runs = [(0, m, t, budget) for t in target for m in (*methods, "exact")]
+    rows = g.scratch.table(search.runs_on(g, runs, limit_s=limit_s, exact_shares=shares))
+    best = rows.where("method = 'exact' and round > 0").groupBy("run", "target", "round").agg(F.max("gain").alias("gain"), F.sum("seconds").alias("seconds"))
+    budgets = [F.lit(b) for b in range(1, budget + 1)]
+    best = best.withColumn("budget", F.explode(F.array(*budgets))).where("round <= budget").groupBy("run", "target", "budget").agg(F.greatest(F.max("gain"), F.lit(0)).alias("gain"), F.max_by("seconds", "round").alias("seconds"))
+    others = metrics.by_budget(rows.where("method <> 'exact'"), list(range(1, budget + 1)))
+    columns = ("method", "run", "budget", "gain", "seconds")
+    return best.withColumn("method", F.lit("exact")).select(*columns).unionByName(others.select(*columns)).withColumn("network", F.lit("sample"))
 
-def measured(g: Network, method: str, target: int, budget: int) -> tuple[int, float]:
-    """Gain and seconds of one run; heuristics are charged for their choice, not for measuring the gain."""
-    began = time.time()
-    if method not in HEURISTICS:
-        run = greedy.solve(g, target, budget, **greedy.VARIANTS[method])
-        return run.gain, time.time() - began
-    rows = {"heaviest": lambda: baselines.heaviest(g, budget), "nearby": lambda: baselines.nearby(g, target, budget), "random": lambda: baselines.random_edges(g, budget)}[method]()
-    eids = [r["eid"] for r in rows.select("eid").collect()]
-    seconds = time.time() - began
-    before, after = baselines.gain_of(g, target, eids)
-    return after - before, seconds
-
-
-def compare(g: Network, targets: list[int], budget: int, methods: tuple[str, ...], *, name: str = "corridor", limit_s: float = 21_600) -> DataFrame:
-    """One row a method and target; a method over ``limit_s`` seconds has null seconds and is not run on later targets."""
-    facilities, rows = g.sites.where("is_facility").count(), []
-    for method in methods:
-        for run, target in enumerate(targets):
-            gain, seconds = measured(g, method, target, budget)
-            rows.append((name, method, facilities, budget, run, target, gain, seconds if seconds <= limit_s else None))
-            if seconds > limit_s:
-                break
-    return g.spark.createDataFrame(rows, RESULTS)
-
-
-def methods_on_networks(spark: SparkSession, sf_dir: str, *, names: tuple[str, ...] = ("corridor", "walk"), targets: int = 1, budget: int = 2, methods: tuple[str, ...] = ("heaviest", "nearby", "rules12")) -> DataFrame:
-    """Time and gain of heuristics and greedy methods on several networks."""
-    out = None
+
+def experiment_exact(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Gain of greedy and heuristics on the sample, and how many times greater the best gain is."""
+    rows = against_exact(spark, sf_dir)
+    return metrics.gain_ratio(rows, rows.where("method = 'exact'").select("network", "run", "budget", F.col("gain").alias("best")))
+
+
+def experiment_exact_time(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return against_exact(spark, sf_dir).groupBy("method", "budget").agg(F.sum("seconds").alias("seconds"))
+
+
+def by_budgets(spark: SparkSession, sf_dir: str, *, names: tuple[str, ...] = ("corridor", "walk"), targets: int = 5, methods: tuple[str, ...] = ("distance", "rule1", "rules12", "heaviest", "nearby")) -> DataFrame:
+    """One run at the greatest budget has all smaller ones as its beginnings."""
+    parts = []
     for name in names:
         g = networks.NETWORKS[name](spark, sf_dir)
-        rows = compare(g, model.draw_targets(g, targets), budget, methods, name=name)
-        out = rows if out is None else out.union(rows)
-    return out.drop("seconds")
-
-
-def against_exact(spark: SparkSession, sf_dir: str, *, budget: int = 2, max_sets: int = 20_000) -> DataFrame:
-    """Greedy, heuristics and exact enumeration on the small network: ``budget, method, gain``."""
-    g = networks.pocket(spark, sf_dir)
-    found, target = g.scratch.table(nearest.all_sources(g)), model.draw_targets(g, 1)
-    if not target:
-        return spark.createDataFrame([], "budget int, method string, gain long")
-    size = nearest.size_of(found, g.sites, target[0])
-    rows = [(r["b"], "exact", r["size"] - size) for r in baselines.enumerate_best(g, found, target[0], budget, max_sets=max_sets).collect()]
-    run = greedy.solve(g, target[0], budget)
-    rows += [(b, "greedy", sum(r[-1] for r in run.rows[:b])) for b in range(1, budget + 1)]
-    return spark.createDataFrame(rows, "budget int, method string, gain long")
-
-
-def by_facilities(spark: SparkSession, sf_dir: str, *, one_in: tuple[int, ...] = (4, 1), budget: int = 1) -> DataFrame:
-    """Fewer facilities, larger cells: the others turn into users. ``facilities, gain``."""
-    g, rows = networks.corridor(spark, sf_dir), []
-    for k in one_in:
-        part = model.assign_facilities(g, k)
-        targets = model.draw_targets(part, 1)
-        rows += [(part.sites.where("is_facility").count(), greedy.solve(part, t, budget).gain) for t in targets]
-    return spark.createDataFrame(rows, "facilities long, gain long")
-
-
-def by_size(spark: SparkSession, sf_dir: str, *, parts: int = 5, budget: int = 1) -> DataFrame:
-    """Nested parts of the vertices, each its largest component: ``part, vertices, roads, gain``."""
-    g, rows = networks.corridor(spark, sf_dir), []
+        rows = compare(g, model.draw_targets(g, targets), max(BUDGETS), methods)
+        parts.append(metrics.by_budget(rows, list(BUDGETS)).withColumn("network", F.lit(name)))
+    return metrics.union_all(parts)
+
+
+def experiment_budget_gain(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return metrics.mean_gain(by_budgets(spark, sf_dir))
+
+
+def experiment_budget_time(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return metrics.mean_cost(by_budgets(spark, sf_dir))
+
+
+def by_facilities(spark: SparkSession, sf_dir: str, *, targets: int = 5, budget: int = 4, methods: tuple[str, ...] = ("distance", "rule1", "rules12", "heaviest", "nearby")) -> DataFrame:
+    """Facilities drawn from all vertices, five numbers of them."""
+    g, parts = networks.corridor(spark, sf_dir), []
+    n = g.sites.count()
+    for share in FACILITY_SHARES:
+        part = model.assign_facilities(g, -(-n // share))
+        rows = compare(part, model.draw_targets(part, targets), budget, methods)
+        parts.append(metrics.by_budget(rows, [budget]).withColumn("facilities", F.lit(-(-n // share)).cast("long")))
+    return metrics.union_all(parts)
+
+
+def experiment_facilities_gain(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return metrics.mean_gain(by_facilities(spark, sf_dir), ("facilities", "method"))
+
+
+def experiment_facilities_time(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return metrics.mean_cost(by_facilities(spark, sf_dir), ("facilities", "method"))
+
+
+def update_ablation(spark: SparkSession, sf_dir: str, *, targets: int = 3, budget: int = 4) -> DataFrame:
+    """Incremental labels against full sweeps (all rounds) and a rebuilt index (one round)."""
+    g = networks.corridor(spark, sf_dir)
+    drawn = model.draw_targets(g, targets)
+    rows = compare(g, drawn, budget, ("rules12", "recompute"))
+    index = compare(g, drawn[:1], 1, ("index",))
+    return metrics.by_budget(rows, [1, budget]).unionByName(metrics.by_budget(index, [1]))
+
+
+def experiment_update_gain(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return metrics.mean_gain(update_ablation(spark, sf_dir), ("method", "budget"))
+
+
+def experiment_update_time(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return metrics.mean_cost(update_ablation(spark, sf_dir), ("method", "budget"))
+
+
+def by_size(spark: SparkSession, sf_dir: str, *, parts: int = 5, targets: int = 3, budget: int = 4) -> DataFrame:
+    """Nested parts of the vertices, each its largest component."""
+    g, out = networks.corridor(spark, sf_dir), []
     for k, part in enumerate(model.nested_parts(g, parts)):
         whole = nearest.largest_component(replace(part, block=None)).settled()
-        targets = model.draw_targets(whole, 1)
-        gain = greedy.solve(whole, targets[0], budget).gain if targets else 0
-        rows.append((k + 1, whole.sites.count(), whole.roads.count(), gain))
-    return spark.createDataFrame(rows, "part int, vertices long, roads long, gain long")
+        rows = compare(whole, model.draw_targets(whole, targets), budget, ("rules12",))
+        size = F.lit(whole.sites.count()).cast("long")
+        out.append(metrics.by_budget(rows, [budget]).withColumns({"part": F.lit(k + 1), "vertices": size, "roads": F.lit(whole.n_roads).cast("long")}))
+    return metrics.union_all(out)
 
 
-def relieve_underused(spark: SparkSession, sf_dir: str, *, k: int = 2, budget: int = 1) -> DataFrame:
-    """The application: grow the facilities that serve least. ``facility, size, gain``."""
-    g = networks.corridor(spark, sf_dir)
-    found = g.scratch.table(nearest.all_sources(g))
-    rows = [(r["owner"], r["size"], greedy.solve(g, r["owner"], budget).gain) for r in nearest.underused(found, g.sites, k).collect()]
-    return spark.createDataFrame(rows, "facility long, size long, gain long")
+def experiment_size_gain(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return metrics.mean_gain(by_size(spark, sf_dir), ("part", "vertices", "roads"))
+
+
+def experiment_size_time(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return metrics.mean_cost(by_size(spark, sf_dir), ("part", "vertices", "roads"))
 
 
-def update_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Incremental labels against full sweeps and a rebuilt index, one round: same picks. ``method, eid, gain``."""
-    g = networks.pocket(spark, sf_dir)
-    targets, rows = model.draw_targets(g, 1), []
-    for method in ("rules12", "recompute", "index") if targets else ():
-        rows += [(method, r[2], r[-1]) for r in greedy.solve(g, targets[0], 1, **greedy.VARIANTS[method]).rows]
-    return spark.createDataFrame(rows, "method string, eid long, gain long")
+def experiment_underused(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The application: grow the tenth of the facilities that serves least. ``facility, size, gain``."""
+    g = networks.corridor(spark, sf_dir)
+    found = g.scratch.table(nearest.all_sources(g))
+    low = nearest.underused(found, g.sites, -(-g.sites.where("is_facility").count() // 10)).collect()
+    rows = compare(g, [r["owner"] for r in low], 4, ("rules12",))
+    return rows.groupBy(F.col("target").alias("facility")).agg(F.min_by("size_after", "round").alias("size"), F.sum("gain").alias("gain"))
 
 
 QUERIES = {
-    "experiment_methods": methods_on_networks,
-    "experiment_against_exact": against_exact,
-    "experiment_by_facilities": by_facilities,
-    "experiment_by_size": by_size,
-    "experiment_underused": relieve_underused,
-    "experiment_update_ablation": update_ablation,
-}
+    f.__name__: f
+    for f in (
+        experiment_gain, experiment_time, experiment_speedup, experiment_exact, experiment_exact_time, experiment_budget_gain, experiment_budget_time, experiment_facilities_gain,
+        experiment_facilities_time, experiment_update_gain, experiment_update_time, experiment_size_gain, experiment_size_time, experiment_underused,
+    )
+}

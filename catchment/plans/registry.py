@@ -11,8 +11,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from catchment.functions import metrics, udfs
-from catchment.operators import baselines, bounds, delta, greedy, hardness, index, model, nearest, prune
+from catchment.operators import baselines, bounds, delta, greedy, hardness, index, model, nearest, prune, search
 from catchment.operators.model import Network
+from catchment.operators.relax import settle
 from catchment.plans import experiments, relational
 from catchment.plans import oracles as sql
 from catchment.sources import files, networks
@@ -47,7 +48,7 @@ def labels(spark: SparkSession, sf_dir: str, name: str = "corridor") -> DataFram
 
 
 def local(spark: SparkSession, sf_dir: str) -> Network:
-    """The corridor where only roads that touch the target's nation can be upgraded."""
+    """The corridor where only roads that touch the target's nation can be upgraded: an example of a modifiable subset, used by no other query."""
     g = net(spark, sf_dir)
     nation = F.broadcast(g.block.where(F.col("vid") == T).select("block"))
     inside = g.block.join(nation, "block").select("vid")
@@ -68,7 +69,9 @@ def query(oracle: str | None = None):
 
 
 CORRIDOR = (sql.corridor(), sql.arcs(), sql.labels())
-LOCAL = (*CORRIDOR, sql.LOCAL)
+ALL = (*CORRIDOR, sql.CANDS)
+NATION = f"""near_nation AS (SELECT nation FROM pos WHERE vid = {T}),
+cands AS (SELECT eid, u, v, w FROM roads WHERE u IN (SELECT vid FROM pos WHERE nation IN (SELECT nation FROM near_nation)) OR v IN (SELECT vid FROM pos WHERE nation IN (SELECT nation FROM near_nation)))"""
 
 # Networks
 
@@ -128,9 +131,17 @@ def nearest_trade_waves(spark: SparkSession, sf_dir: str) -> DataFrame:
     return nearest.all_sources(net(spark, sf_dir, "trade"), kernel="waves")
 
 
-@query(sql.query("SELECT labels.* FROM labels JOIN psites USING (vid) WHERE NOT is_facility", sql.pocket(), sql.arcs("proads"), sql.labels(sites="psites")))
+@query(sql.query("SELECT labels.* FROM labels JOIN sites USING (vid) WHERE NOT is_facility", *CORRIDOR))
 def nearest_per_user(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return nearest.per_user(net(spark, sf_dir, "pocket"))
+    return nearest.per_user(net(spark, sf_dir))
+
+
+@query(sql.query("SELECT * FROM labels", *CORRIDOR))
+def nearest_in_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The sweep over nation blocks, each divided to hold 2,000 arcs at most: several supersteps."""
+    g = net(spark, sf_dir)
+    seeds = g.sites.where("is_facility").select(nearest.zero().alias("k"), "vid", nearest.zero().alias("d"), F.col("vid").alias("t"))
+    return settle(nearest.graph_of(g), seeds, kernel="blocks", block_arcs=2000).select("vid", "d", F.col("t").alias("owner"))
 
 
 @query(sql.query(f"SELECT vid, d FROM labels JOIN sites USING (vid) WHERE owner = {T} AND NOT is_facility", *CORRIDOR))
@@ -156,13 +167,14 @@ def target_distance(spark: SparkSession, sf_dir: str) -> DataFrame:
     return nearest.distances_from(net(spark, sf_dir), T).select("vid", "d")
 
 
-@query(sql.query("SELECT (SELECT d FROM tdist WHERE vid = 1000000003) AS length, 1000000003 AS first, 2000000001 AS last", sql.corridor(), sql.arcs(), sql.distances()))
+@query(sql.query("SELECT (SELECT d FROM tdist WHERE vid = 1000000003) AS length, 1000000003 AS first, 2000000001 AS last, true AS tight", sql.corridor(), sql.arcs(), sql.distances()))
 def path_explain(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """A shortest path, shown by its ends and the sum of its roads' weights, which must be the distance."""
+    """A shortest path, shown by its ends, the sum of its roads' weights, which must be the distance, and whether every step is a road that is tight."""
     g = net(spark, sf_dir)
-    path = nearest.shortest_path(g, 1000000003, T)
-    steps = spark.createDataFrame(list(zip(path, path[1:], strict=False)), "src long, dst long")
-    return g.arcs.join(F.broadcast(steps), ["src", "dst"]).agg(F.sum("w").alias("length")).select("length", F.lit(path[0]).alias("first"), F.lit(path[-1]).alias("last"))
+    steps = nearest.path_steps(g, 1000000003, T).selectExpr("step", "vid as dst", "d", "lag(vid) over (order by step) as src", "lag(d) over (order by step) as before")
+    ends = steps.agg(F.min_by("dst", "step").alias("first"), F.max_by("dst", "step").alias("last"), F.count("src").alias("n"))
+    roads = g.arcs.join(F.broadcast(steps.where("src is not null")), ["src", "dst"]).agg(F.sum("w").alias("length"), F.count("*").alias("m"), F.bool_and(F.col("before") + F.col("w") == F.col("d")).alias("tight"))
+    return ends.join(roads, ends["n"] == roads["m"]).select("length", "first", "last", "tight")
 
 
 @query(sql.query("SELECT vid, component FROM comp", sql.trade(), sql.arcs(), """comp(vid, component) USING KEY (vid) AS (SELECT vid, vid FROM sites
@@ -217,7 +229,7 @@ def zero_form_labels(spark: SparkSession, sf_dir: str) -> DataFrame:
     return nearest.all_sources(model.upgrade(z, _top3(g))).join(g.sites.select("vid"), "vid", "left_semi")
 
 
-@query(sql.query("SELECT eid, u, v, w FROM cands", sql.corridor(), sql.LOCAL))
+@query(sql.query("SELECT eid, u, v, w FROM cands", sql.corridor(), NATION))
 def modifiable_subset(spark: SparkSession, sf_dir: str) -> DataFrame:
     return local(spark, sf_dir).roads.where("modifiable").select("eid", "u", "v", "w")
 
@@ -228,11 +240,11 @@ _ENDS = "SELECT c.eid, least(a.d, b.d) AS edist FROM cands c JOIN tdist a ON a.v
 
 
 def _with_distance(spark: SparkSession, sf_dir: str) -> DataFrame:
-    g = local(spark, sf_dir)
+    g = net(spark, sf_dir)
     return bounds.edge_distance(greedy.candidates_of(g), nearest.distances_from(g, T))
 
 
-@query(sql.query(_ENDS, *LOCAL, sql.distances()))
+@query(sql.query(_ENDS, *ALL, sql.distances()))
 def edge_distance(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _with_distance(spark, sf_dir).select("eid", "edist")
 
@@ -241,9 +253,9 @@ _BOUNDS = f"""SELECT e.eid, e.edist, CAST((SELECT count(*) FROM labels l JOIN si
   (l.owner = {T} OR l.d > e.edist OR l.d = e.edist AND l.owner > {T})) AS BIGINT) AS ub FROM ({_ENDS}) e"""
 
 
-@query(sql.query(_BOUNDS, *LOCAL, sql.distances()))
+@query(sql.query(_BOUNDS, *ALL, sql.distances()))
 def upper_bounds(spark: SparkSession, sf_dir: str) -> DataFrame:
-    g, found = local(spark, sf_dir), labels(spark, sf_dir)
+    g, found = net(spark, sf_dir), labels(spark, sf_dir)
     size = nearest.size_of(found, g.sites, T)
     return bounds.upper_bounds(g, found, T, size, _with_distance(spark, sf_dir).select("eid", "edist"))
 
@@ -275,36 +287,37 @@ def rule_donor(spark: SparkSession, sf_dir: str) -> DataFrame:
     return prune.donor(greedy.candidates_of(net(spark, sf_dir)), labels(spark, sf_dir), T).select("eid")
 
 
-_KEYED = (*LOCAL, sql.keyed_labels("lab", "cands"))
-_MOVES = f"SELECT t.k AS eid, t.vid, t.c // {sql.K} AS d, t.c % {sql.K} AS owner, l.owner AS old_owner FROM lab t JOIN labels l USING (vid) JOIN sites s USING (vid) WHERE NOT s.is_facility AND t.c <> l.d * {sql.K} + l.owner"
+_KEYED = (*ALL, sql.changed_labels("lab"))
+_MOVES = f"SELECT t.k AS eid, t.vid, t.c // {sql.K} AS d, t.c % {sql.K} AS owner, l.owner AS old_owner FROM lab t JOIN labels l USING (vid) JOIN sites s USING (vid) WHERE NOT s.is_facility"
 
 
 def _moves(spark: SparkSession, sf_dir: str) -> DataFrame:
-    g = local(spark, sf_dir)
-    return kept(spark, sf_dir, "moves", lambda: g.scratch.table(delta.evaluate(g, labels(spark, sf_dir), greedy.candidates_of(g))))
+    g = net(spark, sf_dir)
+    return g.scratch.table(delta.evaluate(g, labels(spark, sf_dir), greedy.candidates_of(g)))
 
 
 @query(sql.query(_MOVES, *_KEYED))
 def affected_region(spark: SparkSession, sf_dir: str) -> DataFrame:
-    g = local(spark, sf_dir)
-    return delta.evaluate(g, labels(spark, sf_dir), greedy.candidates_of(g)).select("eid", "vid", "d", "owner", "old_owner")
+    return _moves(spark, sf_dir).select("eid", "vid", "d", "owner", "old_owner")
 
 
-_SIZES = f"SELECT c.eid, CAST(count(t.vid) AS BIGINT) AS size FROM cands c LEFT JOIN (SELECT k, vid FROM lab JOIN sites USING (vid) WHERE NOT is_facility AND c % {sql.K} = {T}) t ON t.k = c.eid GROUP BY c.eid"
+_SIZES = f"SELECT c.eid, CAST((SELECT count(*) FROM labels JOIN sites USING (vid) WHERE owner = {T} AND NOT is_facility) + coalesce(t.gain, 0) AS BIGINT) AS size FROM cands c LEFT JOIN (SELECT eid, sum(CAST(owner = {T} AS INT) - CAST(old_owner = {T} AS INT)) AS gain FROM ({_MOVES}) GROUP BY eid) t USING (eid)"
+#: Every road's size by a sweep from scratch: shares nothing with the way of the operators.
+_SIZES_SWEPT = f"SELECT c.eid, CAST(count(t.vid) AS BIGINT) AS size FROM cands c LEFT JOIN (SELECT k, vid FROM lab JOIN sites USING (vid) WHERE NOT is_facility AND c % {sql.K} = {T}) t ON t.k = c.eid GROUP BY c.eid"
 
 
 @query(sql.query(_SIZES, *_KEYED))
 def edge_sizes_all(spark: SparkSession, sf_dir: str) -> DataFrame:
-    g, found = local(spark, sf_dir), labels(spark, sf_dir)
+    g, found = net(spark, sf_dir), labels(spark, sf_dir)
     size = nearest.size_of(found, g.sites, T)
     gain = delta.gains(_moves(spark, sf_dir), T)
     return greedy.candidates_of(g).select("eid").join(gain, "eid", "left").select("eid", (F.lit(size) + F.coalesce("gain", F.lit(0))).alias("size"))
 
 
-@query(sql.query(_SIZES, *_KEYED))
+@query(sql.query(_SIZES_SWEPT, *ALL, sql.keyed_labels("lab", "cands")))
 def edge_sizes_recomputed(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The same by a full sweep for every road."""
-    g = local(spark, sf_dir)
+    g = net(spark, sf_dir)
     return delta.sizes_recomputed(g, greedy.candidates_of(g), T)
 
 
@@ -318,7 +331,7 @@ def gain_matrix(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query(sql.query(f"SELECT eid, change AS gain FROM ({_MATRIX}) WHERE change < 0 AND facility = {T}", *_KEYED))
 def shrinking_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return hardness.shrinking_edges(local(spark, sf_dir), labels(spark, sf_dir), T)
+    return hardness.shrinking_edges(net(spark, sf_dir), labels(spark, sf_dir), T)
 
 
 @query(sql.query(f"SELECT facility, CAST(max(-change) AS BIGINT) AS loss, count(*) AS roads FROM ({_MATRIX}) WHERE change < 0 GROUP BY facility", *_KEYED))
@@ -335,13 +348,14 @@ def edge_losses(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 )
 def first_edge_all(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return greedy.first_edge_all(local(spark, sf_dir), labels(spark, sf_dir))
+    return greedy.first_edge_all(net(spark, sf_dir), labels(spark, sf_dir))
 
 
 @query()
 def super_additive_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    g = local(spark, sf_dir)
-    return hardness.super_additive_pairs(g, labels(spark, sf_dir), T, g.roads.where("modifiable").select("eid"))
+    """Among all pairs of roads that share an end."""
+    g = net(spark, sf_dir)
+    return hardness.super_additive_pairs(g, labels(spark, sf_dir), T, hardness.adjacent(g))
 
 
 # Greedy
@@ -349,34 +363,64 @@ def super_additive_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
 _PICKED = ("round", "eid", "u", "v", "w", "edist", "size_before", "size_after", "gain")
 
 
+def _picked(spark: SparkSession, sf_dir: str, runs: list[tuple[int, str, int, int]]) -> DataFrame:
+    """Rounds of searches over the corridor with all roads modifiable."""
+    g = net(spark, sf_dir)
+    return experiments.compare_runs(g, runs).where("round > 0 and finished")
+
+
 def _greedy_query(variant: str, budget: int) -> None:
     @query(sql.greedy(budget))
     def picks(spark: SparkSession, sf_dir: str) -> DataFrame:
-        return greedy.solve(local(spark, sf_dir), T, budget, **greedy.VARIANTS[variant]).picks.select(*_PICKED)
+        return _picked(spark, sf_dir, [(0, variant, T, budget)]).select(*_PICKED)
 
     QUERIES[f"greedy_{variant}"], ORACLES[f"greedy_{variant}"] = QUERIES.pop("picks"), ORACLES.pop("picks")
 
 
-for _variant, _budget in {"exhaustive": 2, "distance": 2, "rule1": 2, "rules12": 3, "cell": 3, "recompute": 1, "index": 1}.items():
+for _variant, _budget in {"exhaustive": 4, "distance": 4, "rule1": 4, "rules12": 4, "cell": 4, "recompute": 4, "index": 1}.items():
     _greedy_query(_variant, _budget)
 
 
+@query(sql.greedy(2))
+def greedy_as_jobs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The search for networks of any size: each step of it is a job over the network."""
+    return greedy.solve(net(spark, sf_dir), T, 2, batch=8, **greedy.VARIANTS["distance"]).picks.select(*_PICKED)
+
+
 @query()
 def greedy_trace_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
-    runs = [greedy.solve(net(spark, sf_dir), T, 1, **greedy.VARIANTS[v]).trace.withColumn("method", F.lit(v)) for v in ("exhaustive", "distance", "rule1", "rules12", "cell")]
-    return metrics.union_all(runs).groupBy("method", "verdict").agg(F.sum("edges").alias("edges"))
+    """Roads evaluated, dropped by a rule and left by the bound, by variant and round."""
+    rows = _picked(spark, sf_dir, [(0, v, T, 4) for v in ("exhaustive", "distance", "rule1", "rules12", "cell")])
+    return rows.select("method", "round", "eid", "evaluated", "dropped", "bounded", "touched", "swept")
 
 
-@query()
+@query(sql.greedy_of_targets(2, 3))
 def greedy_multi_target(spark: SparkSession, sf_dir: str) -> DataFrame:
-    g = net(spark, sf_dir)
-    return metrics.union_all([greedy.solve(g, t, 1, run=i).picks for i, t in enumerate(model.draw_targets(g, 3))])
+    drawn = model.draw_targets(net(spark, sf_dir), 3)
+    return _picked(spark, sf_dir, [(i, "rules12", t, 2) for i, t in enumerate(drawn)]).select("run", "target", *_PICKED)
 
 
-@query(f"SELECT round AS budget, CAST(sum(gain) OVER (ORDER BY round) AS BIGINT) AS gain FROM ({sql.greedy(3)})")
+@query(f"SELECT round AS budget, CAST(sum(gain) OVER (ORDER BY round) AS BIGINT) AS gain FROM ({sql.greedy(4)})")
 def greedy_budget_curve(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Greedy picks for a budget begin those for a greater one, so one run answers all budgets."""
-    return metrics.budget_curve(greedy.solve(local(spark, sf_dir), T, 3).picks).select("budget", "gain")
+    return metrics.budget_curve(_picked(spark, sf_dir, [(0, "rules12", T, 4)])).select("budget", "gain")
+
+
+@query(f"SELECT run, target, CAST(sum(CASE WHEN round <= 1 THEN gain END) AS BIGINT) AS b1, CAST(sum(CASE WHEN round <= 2 THEN gain END) AS BIGINT) AS b2 FROM ({sql.greedy_of_targets(2, 3)}) GROUP BY run, target")
+def gain_pivot(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Gain by target (rows) and budget (columns)."""
+    drawn = model.draw_targets(net(spark, sf_dir), 3)
+    curve = metrics.by_budget(_picked(spark, sf_dir, [(i, "rules12", t, 2) for i, t in enumerate(drawn)]), [1, 2])
+    return curve.groupBy("run", "target").pivot("budget", [1, 2]).agg(F.sum("gain")).withColumnsRenamed({"1": "b1", "2": "b2"})
+
+
+_RUNNING = "SELECT round, eid, gain, CAST(sum(gain) OVER (ORDER BY round) AS BIGINT) AS total, nth_value(eid, 2) OVER (ORDER BY round ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS second, round(percent_rank() OVER (ORDER BY gain), 6) AS place FROM "
+
+
+@query(f"{_RUNNING} ({sql.greedy(4)})")
+def running_gain(spark: SparkSession, sf_dir: str) -> DataFrame:
+    _picked(spark, sf_dir, [(0, "rules12", T, 4)]).createOrReplaceTempView("c_picks")
+    return spark.sql(f"{_RUNNING} c_picks")
 
 
 # Baselines
@@ -399,21 +443,34 @@ def nearby_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
     return baselines.nearby(net(spark, sf_dir), T, 8).select("hop", "eid")
 
 
-@query()
+@query(sql.query("SELECT eid, w FROM roads ORDER BY md5('0:' || eid), eid LIMIT 4", sql.corridor()))
 def random_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
     return baselines.random_edges(net(spark, sf_dir), 4).select("eid", "w")
 
 
-@query()
+_SAMPLE = (
+    sql.corridor(), sql.arcs(), sql.distances("sdist", source=sql.target(0)),
+    "ssites AS (SELECT s.* FROM sites s JOIN (SELECT vid FROM sdist ORDER BY d, vid LIMIT 100) USING (vid))",
+    "sroads AS (SELECT * FROM roads WHERE u IN (SELECT vid FROM ssites) AND v IN (SELECT vid FROM ssites))", sql.arcs("sroads", "sarcs"),
+    "sets AS (SELECT row_number() OVER (ORDER BY a, b) AS k, a, b FROM (SELECT eid AS a, CAST(NULL AS BIGINT) AS b FROM sroads UNION ALL SELECT x.eid, y.eid FROM sroads x JOIN sroads y ON x.eid < y.eid UNION ALL SELECT NULL, NULL))",
+    f"""slab(k, vid, c) USING KEY (k, vid) AS (SELECT e.k, s.vid, s.vid FROM sets e, ssites s WHERE s.is_facility
+  UNION SELECT t.k, x.dst, min(t.c + CASE WHEN x.eid IN (e.a, coalesce(e.b, e.a)) THEN 0 ELSE x.w END * {sql.K}) FROM slab t JOIN sets e USING (k) JOIN sarcs x ON x.src = t.vid LEFT JOIN recurring.slab r ON r.k = t.k AND r.vid = x.dst
+    WHERE (r.c IS NULL OR t.c + CASE WHEN x.eid IN (e.a, coalesce(e.b, e.a)) THEN 0 ELSE x.w END * {sql.K} < r.c) AND x.dst NOT IN (SELECT vid FROM ssites WHERE is_facility) GROUP BY t.k, x.dst)""",
+    f"scored AS (SELECT e.k, e.a, e.b, CASE WHEN a IS NULL THEN 0 WHEN b IS NULL THEN 1 ELSE 2 END AS n, coalesce(z.size, 0) AS size FROM sets e LEFT JOIN (SELECT k, count(*) AS size FROM slab JOIN ssites USING (vid) WHERE NOT is_facility AND c % {sql.K} = {sql.target(0)} GROUP BY k) z USING (k))",
+)
+
+
+@query(sql.query("SELECT m AS b, size, concat_ws(',', a, b) AS members FROM (SELECT m, scored.*, row_number() OVER (PARTITION BY m ORDER BY size DESC, n, a, b) AS place FROM scored, (SELECT unnest([1, 2]) AS m) WHERE n <= m) WHERE place = 1", *_SAMPLE))
 def exact_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    g = net(spark, sf_dir, "pocket")
-    target = model.draw_targets(g, 1)
-    return baselines.enumerate_best(g, labels(spark, sf_dir, "pocket"), target[0] if target else -1, 2)
+    """The best set of at most one and two roads of the sample, over all sets."""
+    g = net(spark, sf_dir, "sample")
+    best = baselines.enumerate_best(g, labels(spark, sf_dir, "sample"), model.draw_targets(g, 1)[0], 2)
+    return best.select("b", "size", F.concat_ws(",", "members").alias("members"))
 
 
-@query(sql.query("SELECT l.vid, l.d, l.owner FROM labels l", sql.pocket(), sql.arcs("proads"), sql.labels(sites="psites")))
+@query(sql.query("SELECT l.vid, l.d, l.owner FROM labels l", *CORRIDOR))
 def index_table(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return index.nearest(index.build(net(spark, sf_dir, "pocket")))
+    return index.nearest(index.build(net(spark, sf_dir)))
 
 
 @query(sql.query("SELECT s, count(*) AS covered FROM members GROUP BY s ORDER BY covered DESC, s LIMIT 1", sql.coverage()))
@@ -428,13 +485,11 @@ def coverage_greedy(spark: SparkSession, sf_dir: str) -> DataFrame:
         f"SELECT b.eid, CAST(b.edist AS BIGINT) AS edist, b.ub, CASE WHEN v.verdict = 'evaluated' THEN z.size END AS size, v.verdict FROM ({_BOUNDS}) b JOIN ({_SIZES}) z USING (eid) JOIN "
         f"(SELECT c.eid, CASE WHEN a.owner <> {T} AND e.owner <> {T} THEN 'unowned' WHEN 1000000000 - least(x.c, y.c) % 10000000000 >= c.w THEN 'dominated' ELSE 'evaluated' END AS verdict "
         "FROM cands c JOIN labels a ON a.vid = c.u JOIN labels e ON e.vid = c.v JOIN best x ON x.vid = c.u JOIN best y ON y.vid = c.v) v USING (eid)",
-        *_KEYED, sql.distances(),
-        # only roads of the target's nation can be upgraded, so only they dominate
-        _PATHS.replace("JOIN arcs a", "JOIN (SELECT src, dst, w, CASE WHEN eid IN (SELECT eid FROM cands) THEN w ELSE -1 END AS s FROM arcs) a").replace("c % 10000000000, a.w)", "c % 10000000000, a.s)").replace("CAST(1000000000 AS BIGINT)", "CAST(1000000001 AS BIGINT)"),
+        *_KEYED, sql.distances(), _PATHS,
     )
 )
 def explain_round(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return greedy.explain_round(local(spark, sf_dir), labels(spark, sf_dir), T)
+    return greedy.explain_round(net(spark, sf_dir), labels(spark, sf_dir), T)
 
 
 def _file_query(kind: str) -> None:
@@ -451,14 +506,35 @@ for _kind in ("text", "csv", "json", "parquet"):
 # Measures
 
 
-@query()
+_NEAR2 = "SELECT eid FROM (SELECT h.vid, h.hop, min(a.eid) AS eid FROM hops h JOIN arcs a ON a.dst = h.vid JOIN hops p ON p.vid = a.src AND p.hop = h.hop - 1 GROUP BY h.vid, h.hop) ORDER BY hop, eid LIMIT 2"
+_HOPS = (
+    f"walkers(vid, hop) AS (SELECT {T}, CAST(0 AS BIGINT) UNION SELECT a.dst, w.hop + 1 FROM walkers w JOIN arcs a ON a.src = w.vid WHERE w.hop < 5)",
+    "hops AS (SELECT vid, CAST(min(hop) AS INTEGER) AS hop FROM walkers GROUP BY vid)",
+)
+
+
+def _with_lowered(name: str, chosen: str) -> tuple[str, ...]:
+    return sql.arcs(f"(SELECT eid, u, v, CASE WHEN eid IN ({chosen}) THEN 0 ELSE w END AS w FROM roads)", f"arcs_{name}"), sql.labels(f"l_{name}", f"arcs_{name}")
+
+
+_HEURISTICS = {"heaviest": "SELECT eid FROM roads ORDER BY w DESC, eid LIMIT 2", "nearby": _NEAR2, "random": "SELECT eid FROM roads ORDER BY md5('0:' || eid), eid LIMIT 2"}
+_OWN = f"(SELECT count(*) FROM %s JOIN sites USING (vid) WHERE owner = {T} AND NOT is_facility)"
+
+
+@query(
+    sql.query(
+        " UNION ALL ".join([f"SELECT '{m}' AS method, 2 AS budget, CAST({_OWN % f'l_{m}'} - {_OWN % 'labels'} AS BIGINT) AS gain" for m in _HEURISTICS]) + " UNION ALL SELECT 'rules12', 2, CAST((SELECT size FROM pick_2) - (SELECT size FROM size_0) AS BIGINT)",
+        *ALL, *_HOPS, *(x for m, c in _HEURISTICS.items() for x in _with_lowered(m, c)), sql.rounds(2),
+    )
+)
 def gain_by_method(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return metrics.gains_by_method(local(spark, sf_dir), T, 2)
+    rows = _picked(spark, sf_dir, [(0, m, T, 2) for m in (*_HEURISTICS, "rules12")])
+    return metrics.by_budget(rows, [2]).select("method", "budget", "gain")
 
 
-@query(sql.query(f"SELECT facility, change FROM ({_MATRIX}) WHERE eid = (SELECT eid FROM pick_1) AND facility <> {T}", *LOCAL, sql.rounds(1), sql.keyed_labels("lab", "cands")))
+@query(sql.query(f"SELECT facility, change FROM ({_MATRIX}) WHERE eid = (SELECT eid FROM pick_1) AND facility <> {T}", *_KEYED, sql.rounds(1)))
 def relief_by_facility(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return metrics.relief(greedy.solve(local(spark, sf_dir), T, 1))
+    return metrics.relief(greedy.solve(net(spark, sf_dir), T, 1))
 
 
 @query(sql.query(f"SELECT b.eid, CAST(b.ub - z.size AS BIGINT) AS slack FROM ({_BOUNDS}) b JOIN ({_SIZES}) z USING (eid)", *_KEYED, sql.distances()))
@@ -469,22 +545,27 @@ def bound_tightness(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query()
 def speedup_table(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return metrics.speedups(experiments.compare(local(spark, sf_dir), [T], 1, ("distance", "rule1", "rules12", "cell")))
+    rows = _picked(spark, sf_dir, [(0, m, T, 4) for m in experiments.GREEDY])
+    return metrics.speedups(metrics.by_budget(rows, [4]).withColumn("network", F.lit("corridor")))
 
 
-@query()
+_GROWTH = f"SELECT CAST(0 AS BIGINT) AS run, budget, gain, gain / CAST(first_value(gain) OVER (ORDER BY budget) AS DOUBLE) AS ratio, regr_slope(gain, budget) OVER () AS slope FROM ({ORACLES['greedy_budget_curve']})"
+
+
+@query(f"SELECT run, budget, gain, round(ratio, 6) AS ratio, round(slope, 6) AS slope FROM ({_GROWTH})")
 def growth_ratios(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return metrics.growth(metrics.budget_curve(greedy.solve(local(spark, sf_dir), T, 3).picks), "budget", "gain")
+    curve = metrics.budget_curve(_picked(spark, sf_dir, [(0, "rules12", T, 4)]))
+    return metrics.growth(curve, "budget", "gain").select("run", "budget", "gain", F.round("ratio", 6).alias("ratio"), F.round("slope", 6).alias("slope"))
 
 
 # Set view of a change
 
-_L2 = (*LOCAL, sql.rounds(1), sql.arcs("(SELECT eid, u, v, CASE WHEN eid IN (SELECT eid FROM pick_1) THEN 0 ELSE w END AS w FROM roads)", "arcs_z"), sql.labels("l2", "arcs_z"))
+_L2 = (*ALL, sql.rounds(1), sql.arcs("(SELECT eid, u, v, CASE WHEN eid IN (SELECT eid FROM pick_1) THEN 0 ELSE w END AS w FROM roads)", "arcs_z"), sql.labels("l2", "arcs_z"))
 _BEFORE, _AFTER = (f"SELECT vid FROM {t} JOIN sites USING (vid) WHERE owner = {T} AND NOT is_facility" for t in ("labels", "l2"))
 
 
 def _sides(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
-    run = kept(spark, sf_dir, "one round", lambda: greedy.solve(local(spark, sf_dir), T, 1))
+    run = kept(spark, sf_dir, "one round", lambda: greedy.solve(net(spark, sf_dir), T, 1))
     sites = net(spark, sf_dir).sites
     return nearest.catchment(run.before, sites, T).select("vid"), nearest.catchment(run.after, sites, T).select("vid")
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 
@@ -9,10 +10,13 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 class Scratch:
-    """A folder of intermediate tables under ``spark.checkpoint.dir`` (a temporary folder only where that is unset)."""
+    """A folder of intermediate tables under ``spark.checkpoint.dir`` (a temporary folder only in local mode, where that is unset)."""
 
     def __init__(self, spark: SparkSession, label: str = "catchment") -> None:
-        top = spark.conf.get("spark.checkpoint.dir", None) or f"file://{tempfile.gettempdir()}/catchment-shared"
+        top = spark.conf.get("spark.checkpoint.dir", None)
+        if not top and not re.match(r"local(\[|$)", spark.sparkContext.master):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
+        top = top or f"file://{tempfile.gettempdir()}/catchment-shared"
         self.spark, self.root, self.made = spark, f"{top.rstrip('/')}/{label}-{uuid.uuid4().hex}", 0
 
     def table(self, df: DataFrame) -> DataFrame:

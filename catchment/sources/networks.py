@@ -6,7 +6,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from catchment.operators.model import Network, induced, make_roads, make_sites
+from catchment.operators.model import Network, around, draw_targets, make_roads, make_sites
 from catchment.plans.scratch import Scratch
 
 CUSTOMER, SUPPLIER, ORDER, PART, PERSON, VECTOR = (k * 10**9 for k in range(1, 7))
@@ -31,8 +31,8 @@ def corridor_positions(spark: SparkSession, sf_dir: str) -> DataFrame:
     return a.union(b)
 
 
-def corridor(spark: SparkSession, sf_dir: str, nations: list[int] | None = None) -> Network:
-    """Road-like: sites of a nation in a row by position, nations in a row, some shortcuts; with ``nations``, the part within them."""
+def corridor(spark: SparkSession, sf_dir: str) -> Network:
+    """Road-like: sites of a nation in a row by position, nations in a row, some shortcuts."""
     scratch = Scratch(spark)
     at = corridor_positions(spark, sf_dir)
     order = Window.partitionBy("nation").orderBy("at", "vid")
@@ -44,8 +44,6 @@ def corridor(spark: SparkSession, sf_dir: str, nations: list[int] | None = None)
     orders = read(spark, sf_dir, "orders", "o_orderkey", "o_custkey")
     cut = lines.join(orders, lines["l_orderkey"] == orders["o_orderkey"]).groupBy((F.col("o_custkey") + CUSTOMER).alias("u"), (F.col("l_suppkey") + SUPPLIER).alias("v")).agg((F.min(cents(F.col("l_quantity"))) * (SHORTCUT // 100)).alias("w"))
     g = Network(make_sites(at, F.col("is_facility")), make_roads(steps.union(border).union(cut), scratch), scratch, at.select("vid", F.col("nation").cast("long").alias("block")))
-    if nations is not None:
-        g = induced(g, at.where(F.col("nation").isin(*nations)))
     return g.settled()
 
 
@@ -113,9 +111,12 @@ def similarity(spark: SparkSession, sf_dir: str, neighbours: int = 4, block: int
     return Network(make_sites(rows.select((F.col("vec_id") + VECTOR).alias("vid")), F.col("vid") % 25 == 0), make_roads(pairs, scratch), scratch).settled()
 
 
-def pocket(spark: SparkSession, sf_dir: str) -> Network:
-    """The corridor within nations 0 and 1: small enough for enumeration."""
-    return corridor(spark, sf_dir, [0, 1])
+def sample(spark: SparkSession, sf_dir: str, count: int = 100) -> Network:
+    """Part of the corridor that is small enough for enumeration: the ``count`` vertices nearest to the first drawn target."""
+    from catchment.operators.nearest import distances_from
+
+    g = corridor(spark, sf_dir)
+    return around(g, distances_from(g, draw_targets(g, 1)[0]).select("vid", "d"), count)
 
 
 #: The coverage gadget's target, and the offset of the private facility of a part.
@@ -123,8 +124,8 @@ TARGET, PRIVATE = 8 * 10**9, 9 * 10**9
 
 
 def coverage_sets(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """``s, e``: small suppliers as sets of small parts of a common line."""
-    lines = read(spark, sf_dir, "lineitem", "l_suppkey", "l_partkey").where("l_suppkey < 12 and l_partkey < 200")
+    """``s, e``: suppliers as sets of the parts of a common line."""
+    lines = read(spark, sf_dir, "lineitem", "l_suppkey", "l_partkey")
     return lines.select((F.col("l_suppkey") + SUPPLIER).alias("s"), (F.col("l_partkey") + PART).alias("e")).distinct()
 
 
@@ -134,4 +135,4 @@ def coverage(spark: SparkSession, sf_dir: str) -> Network:
     return from_coverage(coverage_sets(spark, sf_dir), Scratch(spark)).settled()
 
 
-NETWORKS = {"corridor": corridor, "freight": freight, "trade": trade, "walk": walk, "similarity": similarity, "pocket": pocket, "coverage": coverage}
+NETWORKS = {"corridor": corridor, "freight": freight, "trade": trade, "walk": walk, "similarity": similarity, "sample": sample, "coverage": coverage}

@@ -88,7 +88,7 @@ def test_stall_rule(spark):
     assert (run.eids, run.rows[-1][-2]) == ([1, 2], 3)
     labels = nearest.all_sources(g)
     assert baselines.enumerate_best(g, labels, 100, 2).where("b = 2").first()["size"] == 3
-    pairs = hardness.super_additive_pairs(g, labels, 100, g.roads.select("eid"))
+    pairs = hardness.super_additive_pairs(g, labels, 100, hardness.adjacent(g))
     assert (1, 2) in {(r.a, r.b) for r in pairs.collect()}
 
 
