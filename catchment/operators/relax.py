@@ -20,7 +20,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from dataclasses import dataclass
-from functools import reduce
+from functools import cache, reduce
 from heapq import heapify, heappop, heappush
 
 import pyarrow as pa
@@ -53,6 +53,20 @@ class Graph:
         return arcs if self.pinned is None else arcs.join(self.pinned.select(F.col("vid").alias("dst")), "dst", "left_anti")
 
 
+@cache
+def _keys(n: int) -> tuple[int, ...]:
+    from pyspark.sql import SparkSession
+
+    spread = SparkSession.getActiveSession().range(64 * n).select("id", F.pmod(F.hash("id"), F.lit(n)).alias("p"))
+    first = {r["p"]: r["id"] for r in spread.orderBy(F.desc("id")).collect()}
+    return tuple(first[p] for p in sorted(first))
+
+
+def lane_keys(n: int) -> list[int]:
+    """Keys that hash partitioning sends to ``n`` partitions, one to each: every lane is a task of its own."""
+    return list(_keys(n))
+
+
 def next_tie(mode: str, tie: int, saving: int) -> int:
     """The tie value behind an arc: the owner stays; a path maximum takes in the arc's saving."""
     return tie if mode == "owner" else min(tie, -saving)
@@ -202,9 +216,9 @@ def _blocks(graph: Graph, seeds: DataFrame, mode: str, n_blocks: int, lanes: int
         held = held.union(part(placed(placed(graph.open_arcs(graph.overlay), "src", "block"), "dst", "home"), 2, k="k", a="src", b="dst", c="w", d="home"))
     state = placed(seeds.select("k", "vid", "d", "t"), "vid", "block").select("block", "k", "vid", "d", "t", F.lit(True).alias("fresh"))
     if one and lanes > 1:  # runs do not meet: each lane settles its own with a copy of the one block
-        copies = F.explode(F.sequence(zero, F.lit(lanes - 1).cast("long")))
-        held = held.withColumn("block", copies)
-        state = state.withColumn("block", F.pmod(F.xxhash64("k"), F.lit(lanes)))
+        keys = F.array(*[F.lit(k).cast("long") for k in lane_keys(lanes)])
+        held = held.withColumn("block", F.explode(keys)).repartition(lanes, "block")
+        state = state.withColumn("block", F.element_at(keys, (F.pmod(F.xxhash64("k"), F.size(keys)) + 1).cast("int"))).repartition(lanes, "block")
     if not one:
         held = graph.scratch.table(held)
     for _ in range(max_rounds):

@@ -7,6 +7,7 @@ and limit: a run that goes over it is stopped there, and has no seconds.
 from __future__ import annotations
 
 import time
+from collections.abc import Callable
 from dataclasses import replace
 
 from pyspark.sql import DataFrame, SparkSession
@@ -15,6 +16,7 @@ from pyspark.sql import functions as F
 from catchment.functions import metrics
 from catchment.operators import baselines, greedy, model, nearest, search
 from catchment.operators.model import Network
+from catchment.plans.scratch import Scratch
 from catchment.sources import networks
 
 GREEDY = ("exhaustive", "distance", "rule1", "rules12", "cell")
@@ -62,6 +64,22 @@ def compare_runs(g: Network, runs: list[tuple[int, str, int, int]], *, limit_s:
     return g.spark.createDataFrame([row for r in runs for row in measured(g, *r, limit_s)], search.ROWS)
 
 
+_runs: dict[tuple, DataFrame] = {}
+
+
+def once(make: Callable[..., DataFrame]) -> Callable[..., DataFrame]:
+    """The rows of a workload, run once an application, directory and settings: queries for its gain and for its time look at the same runs."""
+
+    def kept(spark: SparkSession, sf_dir: str, **settings) -> DataFrame:
+        key = (spark.sparkContext.applicationId, make.__name__, sf_dir, str(sorted(settings.items())))
+        if key not in _runs:
+            _runs[key] = Scratch(spark, "runs").table(make(spark, sf_dir, **settings))
+        return _runs[key]
+
+    return kept
+
+
+@once
 def methods_on_networks(spark: SparkSession, sf_dir: str, *, names: tuple[str, ...] = ("corridor", "freight", "trade", "walk"), targets: int = 5, budget: int = 4, methods: tuple[str, ...] = GREEDY + HEURISTICS, limit_s: float = LIMIT_S) -> DataFrame:
     """Rows by network, method, target and budget up to ``budget``: gain, seconds and costs."""
     parts = []
@@ -84,9 +102,10 @@ def experiment_time(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def experiment_speedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     """How many times faster each method is than each other, over the networks that both finished."""
-    return metrics.speedups(methods_on_networks(spark, sf_dir, methods=GREEDY).where("budget = 4"))
+    return metrics.speedups(methods_on_networks(spark, sf_dir).where(F.col("method").isin(*GREEDY) & (F.col("budget") == 4)))
 
 
+@once
 def against_exact(spark: SparkSession, sf_dir: str, *, budget: int = 3, methods: tuple[str, ...] = ("rules12", "heaviest", "nearby"), limit_s: float = LIMIT_S) -> DataFrame:
     """Rows of greedy, heuristics and enumeration on the sample: ``method, budget, gain, seconds``; enumeration is dealt by first road, its seconds are the sum."""
     g = networks.sample(spark, sf_dir)
@@ -112,6 +131,7 @@ def experiment_exact_time(spark: SparkSession, sf_dir: str) -> DataFrame:
     return against_exact(spark, sf_dir).groupBy("method", "budget").agg(F.sum("seconds").alias("seconds"))
 
 
+@once
 def by_budgets(spark: SparkSession, sf_dir: str, *, names: tuple[str, ...] = ("corridor", "walk"), targets: int = 5, methods: tuple[str, ...] = ("distance", "rule1", "rules12", "heaviest", "nearby")) -> DataFrame:
     """One run at the greatest budget has all smaller ones as its beginnings."""
     parts = []
@@ -130,6 +150,7 @@ def experiment_budget_time(spark: SparkSession, sf_dir: str) -> DataFrame:
     return metrics.mean_cost(by_budgets(spark, sf_dir))
 
 
+@once
 def by_facilities(spark: SparkSession, sf_dir: str, *, targets: int = 5, budget: int = 4, methods: tuple[str, ...] = ("distance", "rule1", "rules12", "heaviest", "nearby")) -> DataFrame:
     """Facilities drawn from all vertices, five numbers of them."""
     g, parts = networks.corridor(spark, sf_dir), []
@@ -149,6 +170,7 @@ def experiment_facilities_time(spark: SparkSession, sf_dir: str) -> DataFrame:
     return metrics.mean_cost(by_facilities(spark, sf_dir), ("facilities", "method"))
 
 
+@once
 def update_ablation(spark: SparkSession, sf_dir: str, *, targets: int = 3, budget: int = 4) -> DataFrame:
     """Incremental labels against full sweeps (all rounds) and a rebuilt index (one round)."""
     g = networks.corridor(spark, sf_dir)
@@ -166,6 +188,7 @@ def experiment_update_time(spark: SparkSession, sf_dir: str) -> DataFrame:
     return metrics.mean_cost(update_ablation(spark, sf_dir), ("method", "budget"))
 
 
+@once
 def by_size(spark: SparkSession, sf_dir: str, *, parts: int = 5, targets: int = 3, budget: int = 4) -> DataFrame:
     """Nested parts of the vertices, each its largest component."""
     g, out = networks.corridor(spark, sf_dir), []

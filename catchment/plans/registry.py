@@ -500,7 +500,7 @@ def _file_query(kind: str) -> None:
     QUERIES[f"road_file_{kind}"], ORACLES[f"road_file_{kind}"] = QUERIES.pop("file"), ORACLES.pop("file")
 
 
-for _kind in ("text", "csv", "json", "parquet"):
+for _kind in ("text", "csv", "json", "parquet", "roadfile"):
     _file_query(_kind)
 
 # Measures
@@ -595,7 +595,7 @@ def union_of_catchments(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _relational(name: str, text: str, ctes: tuple[str, ...], network: str) -> None:
-    @query(sql.query(text, *ctes))
+    @query(sql.query(relational.OTHERWISE.get(name, text), *ctes))
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         return relational.run(spark, sf_dir, text, net(spark, sf_dir, network), labels(spark, sf_dir, network))
 

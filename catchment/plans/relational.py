@@ -4,10 +4,12 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
+from catchment.operators import nearest
 from catchment.operators.model import Network
 from catchment.plans import oracles as sql
-from catchment.sources.networks import corridor_positions, read
+from catchment.sources.networks import cents, corridor, corridor_positions, read
 
 T = sql.TARGET
 #: The views, for DuckDB.
@@ -42,9 +44,27 @@ TEXTS: dict[str, str] = {
     "multiset_operations": "SELECT owner FROM c_users WHERE nation < 3 EXCEPT ALL SELECT owner FROM c_users WHERE nation < 3 AND d > 20000",
     "conditional_class": "SELECT vid, CASE WHEN d = 0 THEN 'here' WHEN d < 10000 THEN 'near' WHEN d IN (10000, 100000) THEN 'edge' ELSE 'far' END AS class, nullif(d, 0) AS d, coalesce(nullif(owner, 2000000001), -1) AS other FROM c_users",
     "string_labels": "SELECT vid, concat_ws('-', lpad(CAST(owner AS VARCHAR(20)), 12, '0'), upper(substring(n_name, 1, 3))) AS tag FROM c_users JOIN nation ON n_nationkey = nation WHERE n_name LIKE '%A%'",
-    "decimal_weights": "SELECT owner, CAST(sum(CAST(cents AS DECIMAL(18,2)) / 100) AS DECIMAL(18,2)) AS balance FROM c_users GROUP BY owner",
+    # the product of two decimals is exact in both engines, the quotient is not
+    "decimal_weights": "SELECT owner, CAST(sum(CAST(CAST(cents AS DECIMAL(16,0)) * CAST(0.01 AS DECIMAL(3,2)) AS DECIMAL(18,2))) AS DECIMAL(18,2)) AS balance FROM c_users GROUP BY owner",
+}
+#: The same results in other words, for texts that need not be the same in both engines.
+OTHERWISE: dict[str, str] = {
+    "utilisation_rollup": f"SELECT r_name, n_name, count(*) AS users, CAST(sum(d) AS BIGINT) AS total, 0 AS level FROM c_users {_N} GROUP BY r_name, n_name UNION ALL SELECT r_name, NULL, count(*), CAST(sum(d) AS BIGINT), 1 FROM c_users {_N} GROUP BY r_name UNION ALL SELECT NULL, NULL, count(*), CAST(sum(d) AS BIGINT), 1 FROM c_users {_N}",
+    "utilisation_grouping_sets": f"SELECT r_name, NULL AS owner, count(*) AS users FROM c_users {_N} GROUP BY r_name UNION ALL SELECT NULL, owner, count(*) FROM c_users GROUP BY owner UNION ALL SELECT NULL, NULL, count(*) FROM c_users",
+    "utilisation_pivot": "SELECT owner, count(*) FILTER (d < 10000) AS near, count(*) FILTER (d >= 10000 AND d <= 100000) AS middle, count(*) FILTER (d > 100000) AS far FROM c_users GROUP BY owner",
+    "owner_distinct": "SELECT nation, count(*) AS owners FROM (SELECT DISTINCT nation, owner FROM c_users) GROUP BY nation",
+    "distance_rank_in_cell": "SELECT u.vid, u.owner, 1 + (SELECT count(*) FROM c_users x WHERE x.owner = u.owner AND x.d < u.d) AS r, 1 + (SELECT count(DISTINCT x.d) FROM c_users x WHERE x.owner = u.owner AND x.d < u.d) AS dr FROM c_users u",
+    "running_demand": "SELECT u.vid, u.owner, (SELECT count(*) FROM c_users x WHERE x.owner = u.owner AND (x.d < u.d OR x.d = u.d AND x.vid <= u.vid)) AS served FROM c_users u",
+    "band_counts_range_frame": "SELECT u.vid, u.owner, (SELECT count(*) FROM c_users x WHERE x.owner = u.owner AND x.d BETWEEN u.d - 10000 AND u.d + 10000) AS around FROM c_users u",
+    "semi_served_nations": "SELECT n_nationkey, n_name FROM nation WHERE n_nationkey IN (SELECT nation FROM c_users WHERE d > 100000)",
+    "anti_unreached": "SELECT vid FROM c_sites WHERE vid NOT IN (SELECT vid FROM c_labels)",
+    "outer_zero_catchment": "SELECT vid AS facility, 0 AS users FROM c_sites WHERE is_facility AND vid NOT IN (SELECT owner FROM c_users)",
+    "topk_users_per_cell": "SELECT owner, vid, d, 1 + n AS k FROM (SELECT u.owner, u.vid, u.d, (SELECT count(*) FROM c_users x WHERE x.owner = u.owner AND (x.d > u.d OR x.d = u.d AND x.vid < u.vid)) AS n FROM c_users u) WHERE n < 3",
+    "border_roads": "SELECT eid, w FROM c_roads WHERE (SELECT owner FROM c_labels WHERE vid = u) <> (SELECT owner FROM c_labels WHERE vid = v)",
+    "set_operations": "SELECT DISTINCT vid FROM c_users WHERE d < 50000 AND nation < 5 UNION ALL SELECT DISTINCT vid FROM c_users WHERE nation = 7 AND d <= 50000",
+    "multiset_operations": "SELECT owner FROM c_users WHERE nation < 3 AND d <= 20000",
+    "decimal_weights": "SELECT owner, CAST(round(sum(cents) / 100.0, 2) AS DECIMAL(18,2)) AS balance FROM c_users GROUP BY owner",
 }
-TEXTS["decimal_weights"] = "SELECT owner, CAST(CAST(sum(cents) AS BIGINT) AS DECIMAL(18,2)) AS balance FROM c_users GROUP BY owner"
 
 
 def run(spark: SparkSession, sf_dir: str, text: str, g: Network, labels: DataFrame) -> DataFrame:
@@ -58,32 +78,48 @@ def run(spark: SparkSession, sf_dir: str, text: str, g: Network, labels: DataFra
     return spark.sql(text)
 
 
+def _labels(spark: SparkSession, sf_dir: str) -> DataFrame:
+    g = corridor(spark, sf_dir)
+    return g.scratch.table(nearest.all_sources(g))
+
+
 def distance_percentiles(spark: SparkSession, sf_dir: str) -> DataFrame:
-    events = read(spark, sf_dir, "events", "event_type", "value")
-    return events.groupBy("event_type").agg(F.round(F.percentile("value", F.lit(0.5)), 6).alias("median"), F.round(F.percentile("value", F.lit(0.9)), 6).alias("p90"))
+    """Percentiles of the distance to the nearest facility, by nation."""
+    users = corridor_positions(spark, sf_dir).where(~F.col("is_facility")).join(_labels(spark, sf_dir), "vid")
+    return users.groupBy("nation").agg(F.percentile("d", F.lit(0.5)).alias("median"), F.round(F.percentile("d", F.lit(0.9)), 6).alias("p90"))
 
 
 def approx_distinct_users(spark: SparkSession, sf_dir: str) -> DataFrame:
     return read(spark, sf_dir, "events", "event_type", "user_id").groupBy("event_type").agg(F.approx_count_distinct("user_id", 0.02).alias("users"))
 
 
-def asof_last_order(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """For every event, the latest event of another type of the same user before it: as-of by union order and a running last."""
-    from pyspark.sql.window import Window
-
-    order = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, -1)
-    events = read(spark, sf_dir, "events", "event_id", "ts", "user_id", "event_type")
-    last = F.last(F.when(F.col("event_type") == "purchase", F.col("event_id")), ignorenulls=True).over(order)
-    return events.select("event_id", last.alias("last_purchase"))
+def asof_last_drop(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """For every event, the weight that the last event before it set on the same road: as-of by order and a running last. Event k is about road k mod 1,000."""
+    order = Window.partitionBy("road").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, -1)
+    events = read(spark, sf_dir, "events", "event_id", "ts", "value").withColumn("road", F.col("event_id") % 1000)
+    return events.select("event_id", "road", F.last(cents(F.col("value")), ignorenulls=True).over(order).alias("w_before"))
 
 
 def array_adjacency(spark: SparkSession, sf_dir: str) -> DataFrame:
-    orders = read(spark, sf_dir, "orders", "o_custkey", "o_orderpriority").groupBy("o_custkey").agg(F.array_sort(F.collect_set("o_orderpriority")).alias("all"))
-    return orders.select("o_custkey", F.array_join("all", ",").alias("priorities"), F.size("all").cast("long").alias("n"))
+    """Neighbours of each vertex as an array in order of (weight, id), and what arrays tell of it."""
+    arcs = corridor(spark, sf_dir).arcs.groupBy("src").agg(F.array_sort(F.collect_list(F.struct("w", "dst"))).alias("near"))
+    light = F.filter("near", lambda x: x["w"] < 1000)
+    total = F.aggregate("near", F.lit(0).cast("long"), lambda s, x: s + x["w"])
+    ids = F.transform("near", lambda x: x["dst"].cast("string"))
+    return arcs.select(F.col("src").alias("vid"), F.array_join(ids, ",").alias("near"), F.size("near").cast("long").alias("n"), F.size(light).cast("long").alias("light"), total.alias("total"), F.exists("near", lambda x: x["w"] >= 100000).alias("border"))
+
+
+def map_weights(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Weights of a vertex's roads as a map by neighbour."""
+    held = corridor(spark, sf_dir).arcs.groupBy("src").agg(F.map_from_entries(F.collect_list(F.struct("dst", "w"))).alias("m"))
+    first = F.array_min(F.map_keys("m"))
+    return held.select(F.col("src").alias("vid"), first.alias("first"), F.element_at("m", first).alias("w"), F.size(F.map_filter("m", lambda k, w: w > 1000)).cast("long").alias("heavy"), F.size("m").cast("long").alias("n"))
 
 
 def json_props(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return read(spark, sf_dir, "events", "event_id", "props").select("event_id", F.get_json_object("props", "$.k").alias("k"))
+    """A field of the events' JSON, by path and through a typed struct."""
+    events = read(spark, sf_dir, "events", "event_id", "props")
+    return events.select("event_id", F.get_json_object("props", "$.k").alias("k"), F.from_json("props", "k string").getField("k").alias("typed"))
 
 
 def date_buckets(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -91,11 +127,12 @@ def date_buckets(spark: SparkSession, sf_dir: str) -> DataFrame:
     return events.agg(F.count("*").alias("events"), F.round(F.sum("value"), 4).alias("total"))
 
 
-FRAMES = {f.__name__: f for f in (distance_percentiles, approx_distinct_users, asof_last_order, array_adjacency, json_props, date_buckets)}
+FRAMES = {f.__name__: f for f in (distance_percentiles, approx_distinct_users, asof_last_drop, array_adjacency, map_weights, json_props, date_buckets)}
 FRAME_ORACLES = {
-    "distance_percentiles": "SELECT event_type, round(quantile_cont(value, 0.5), 6) AS median, round(quantile_cont(value, 0.9), 6) AS p90 FROM events GROUP BY event_type",
-    "asof_last_order": "SELECT event_id, last_value(CASE WHEN event_type = 'purchase' THEN event_id END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS last_purchase FROM events",
-    "array_adjacency": "SELECT o_custkey, string_agg(DISTINCT o_orderpriority, ',' ORDER BY o_orderpriority) AS priorities, count(DISTINCT o_orderpriority) AS n FROM orders GROUP BY o_custkey",
-    "json_props": "SELECT event_id, json_extract_string(props, '$.k') AS k FROM events",
+    "distance_percentiles": sql.query("SELECT nation, quantile_cont(d, 0.5) AS median, round(quantile_cont(d, 0.9), 6) AS p90 FROM labels JOIN pos USING (vid) WHERE NOT is_facility GROUP BY nation", sql.corridor(), sql.arcs(), sql.labels()),
+    "asof_last_drop": "WITH e AS (SELECT event_id, event_id % 1000 AS road, CAST(round(value * 100) AS BIGINT) AS w, row_number() OVER (ORDER BY ts, event_id) AS k FROM events) SELECT a.event_id, a.road, b.w AS w_before FROM e a ASOF LEFT JOIN e b ON a.road = b.road AND a.k > b.k",
+    "array_adjacency": sql.query("SELECT src AS vid, string_agg(dst, ',' ORDER BY w, dst) AS near, count(*) AS n, count(*) FILTER (w < 1000) AS light, CAST(sum(w) AS BIGINT) AS total, max(w) >= 100000 AS border FROM arcs GROUP BY src", sql.corridor(), sql.arcs()),
+    "map_weights": sql.query("SELECT src AS vid, min(dst) AS first, arg_min(w, dst) AS w, count(*) FILTER (w > 1000) AS heavy, count(*) AS n FROM arcs GROUP BY src", sql.corridor(), sql.arcs()),
+    "json_props": "SELECT event_id, json_extract_string(props, '$.k') AS k, json_extract_string(props, '$.k') AS typed FROM events",
     "date_buckets": "SELECT date_trunc('day', ts)::TIMESTAMP AS day, count(*) AS events, round(sum(value), 4) AS total FROM events GROUP BY 1",
 }

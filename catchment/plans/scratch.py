@@ -26,6 +26,10 @@ class Scratch:
         df.write.parquet(path)
         return self.spark.read.schema(df.schema).parquet(path)
 
+    def exists(self, name: str) -> bool:
+        at = self.spark._jvm.org.apache.hadoop.fs.Path(f"{self.root}/{name}")
+        return at.getFileSystem(self.spark._jsc.hadoopConfiguration()).exists(at)
+
     def drop(self) -> None:
         at = self.spark._jvm.org.apache.hadoop.fs.Path(self.root)
         at.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(at, True)

@@ -2,8 +2,14 @@
 
 from __future__ import annotations
 
+import os
+from collections.abc import Iterator
+
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
+from pyspark.sql.types import StructType
 
 from catchment.operators.model import Network, make_roads
 from catchment.plans.scratch import Scratch
@@ -25,6 +31,47 @@ def write_text_graph(roads: DataFrame, path: str) -> None:
     both.select(F.concat_ws(" ", F.lit("a"), "x.u", "x.v", "w").alias("value")).write.mode("overwrite").text(path)
 
 
+class RoadFiles(DataSource):
+    """``spark.read.format("roadfile")``: text graphs of a mounted folder, one partition a file, parsed in batches by the workers."""
+
+    @classmethod
+    def name(cls) -> str:
+        return "roadfile"
+
+    def schema(self) -> str:
+        return EDGES
+
+    def reader(self, schema: StructType) -> RoadReader:
+        return RoadReader(self.options["path"])
+
+
+class RoadReader(DataSourceReader):
+    def __init__(self, path: str) -> None:
+        if "://" in path and not path.startswith("file:"):
+            raise ValueError(f"{path} is not on a mounted file system")
+        self.path = "/" + path.removeprefix("file:").lstrip("/") if path.startswith("file:") else path
+
+    def partitions(self) -> list[InputPartition]:
+        files = sorted(f for f in os.listdir(self.path) if not f.startswith((".", "_"))) if os.path.isdir(self.path) else [""]
+        return [InputPartition(os.path.join(self.path, f) if f else self.path) for f in files]
+
+    def read(self, partition: InputPartition) -> Iterator[pa.RecordBatch]:
+        held: list[tuple[int, ...]] = []
+        with open(partition.value) as lines:
+            for line in lines:
+                if line.startswith("a "):
+                    held.append(tuple(map(int, line.split()[1:4])))
+                if len(held) >= 65_536:
+                    yield _batch(held)
+                    held = []
+        if held:
+            yield _batch(held)
+
+
+def _batch(rows: list[tuple[int, ...]]) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*rows, strict=True)], ["u", "v", "w"])
+
+
 def read_edges(spark: SparkSession, path: str, kind: str) -> DataFrame:
     """``u, v, w`` from CSV with a header, JSON lines or Parquet; a malformed row fails the read."""
     if kind == "parquet":
@@ -44,12 +91,16 @@ def save_arcs(g: Network, table: str, buckets: int) -> None:
 
 
 def round_trip(g: Network, kind: str) -> DataFrame:
-    """The network's roads, written and read again in a format: ``text``, ``csv``, ``json`` or ``parquet``."""
+    """The network's roads, written and read again in a format: ``text`` (or, through the data source, ``roadfile``), ``csv``, ``json`` or ``parquet``."""
     scratch = Scratch(g.spark, "files")
     path = f"{scratch.root}/{kind}"
-    if kind == "text":
+    if kind in ("text", "roadfile"):
         write_text_graph(g.roads, path)
-        pairs = read_text_graph(g.spark, path)
+        if kind == "text":
+            pairs = read_text_graph(g.spark, path)
+        else:
+            g.spark.dataSource.register(RoadFiles)
+            pairs = g.spark.read.format("roadfile").load(path)
     else:
         write_edges(g.roads, path, kind)
         pairs = read_edges(g.spark, path, kind)

@@ -100,24 +100,39 @@ def stream_road_state(spark: SparkSession, sf_dir: str) -> DataFrame:
     return road_state(spark, sf_dir, 1000)
 
 
-def follow(g: Network, labels: DataFrame, stream: DataFrame) -> DataFrame:
+def follow(g: Network, labels: DataFrame, stream: DataFrame, scratch: Scratch | None = None) -> DataFrame:
     """Labels after a stream of drops ``eid, w_new``: each micro-batch lowers its roads together and updates what changes.
 
-    A drop that is no lower than the road's weight does nothing, so late and repeated drops do no harm; a rise is not a drop and is ignored.
+    A drop that is no lower than the road's weight does nothing, so late and repeated drops do no harm; a rise is not a drop and is ignored. Roads and labels are
+    tables by micro-batch beside the stream's checkpoint in ``scratch``: a batch reads those of the batch before it and overwrites its own, so a stream that is
+    started again goes on from where it ended, whatever the driver remembers.
     """
-    now = {"roads": g.roads, "labels": labels}
+    scratch = scratch or Scratch(g.spark)
+    read, schema = g.spark.read, {"roads": g.roads.schema, "labels": labels.schema}
+
+    def at(name: str, k: int) -> str:
+        return f"{scratch.root}/{name}/{k}"
+
+    def of(name: str, k: int) -> DataFrame:
+        return read.schema(schema[name]).parquet(at(name, k))
+
+    if not scratch.exists("labels/-1"):
+        g.roads.write.mode("overwrite").parquet(at("roads", -1))
+        labels.write.mode("overwrite").parquet(at("labels", -1))
 
     def each(batch: DataFrame, k: int) -> None:
         low = batch.groupBy("eid").agg(F.min("w_new").alias("w_new"))
-        roads = now["roads"].join(low, "eid", "left").withColumn("w_to", F.least("w", F.coalesce("w_new", "w"))).drop("w_new")
+        roads = of("roads", k - 1).join(low, "eid", "left").withColumn("w_to", F.least("w", F.coalesce("w_new", "w"))).drop("w_new")
         held = g.with_roads(g.scratch.table(roads.select("eid", "u", "v", "w", "w_to", "modifiable")))
         members = held.roads.where("w_to < w").select(F.lit(0).cast("long").alias("combo"), "eid")
-        changed = delta.evaluate_sets_all(held, now["labels"], members)
-        now["labels"] = g.scratch.table(delta.merged(now["labels"], changed))
-        now["roads"] = g.scratch.table(held.roads.withColumn("w", F.col("w_to")))
+        before = of("labels", k - 1)
+        delta.merged(before, delta.evaluate_sets_all(held, before, members)).write.mode("overwrite").parquet(at("labels", k))
+        held.roads.withColumn("w", F.col("w_to")).select(*g.roads.columns).write.mode("overwrite").parquet(at("roads", k))
+        (scratch.spark.createDataFrame([(k,)], "k long")).write.mode("overwrite").parquet(f"{scratch.root}/last")
 
-    finished(stream, "append", Scratch(g.spark), each)
-    return now["labels"]
+    finished(stream, "append", scratch, each)
+    last = read.schema("k long").parquet(f"{scratch.root}/last").first()["k"] if scratch.exists("last") else -1
+    return of("labels", last)
 
 
 def stream_labels_after_drops(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -125,7 +140,24 @@ def stream_labels_after_drops(spark: SparkSession, sf_dir: str) -> DataFrame:
     return follow(g, g.scratch.table(nearest.all_sources(g)), drops(spark, sf_dir, g.roads.count()).select("eid", "w_new"))
 
 
-QUERIES = {f.__name__: f for f in (stream_tumbling, stream_sliding, stream_session, stream_dedup, stream_join_interval, stream_static_join, stream_road_state, stream_labels_after_drops)}
+def stream_late_dropped(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Days counted in append mode, where a second file brings the events of before the middle day, all later than the watermark allows: none of them counts."""
+    scratch = Scratch(spark)
+    rows = spark.read.parquet(f"{sf_dir}/events.parquet").select(*[c.split(" ")[0] for c in SCHEMA.split(", ")])
+    rows = rows.withColumn("ts", F.col("ts").cast("timestamp"))
+    cut = rows.agg(F.date_trunc("day", F.timestamp_seconds((F.unix_seconds(F.min("ts")) + F.unix_seconds(F.max("ts"))) / 2)).alias("cut"))
+    sides = rows.join(F.broadcast(cut), F.lit(True))
+    folder = f"{scratch.root}/in"
+    for late in (False, True):  # a run of the stream for each file, going on from its checkpoint
+        side = F.col("ts") < F.col("cut") if late else F.col("ts") >= F.col("cut")
+        sides.where(side).drop("cut").coalesce(1).write.mode("append").parquet(folder)
+        on_time = spark.readStream.schema(SCHEMA).parquet(folder).withWatermark("ts", "10 minutes")
+        counts = on_time.groupBy(F.window("ts", "1 day")).agg(F.count("*").alias("events"))
+        found = finished(counts.select(F.col("window.start").alias("day"), "events"), "append", scratch)
+    return found.select("day", "events")
+
+
+QUERIES = {f.__name__: f for f in (stream_tumbling, stream_sliding, stream_session, stream_dedup, stream_join_interval, stream_static_join, stream_road_state, stream_labels_after_drops, stream_late_dropped)}
 _LOW = "SELECT r.eid, r.u, r.v, least(r.w, coalesce(e.w, r.w)) AS w FROM roads r LEFT JOIN (SELECT event_id % (SELECT count(*) FROM roads) + 1 AS eid, min(CAST(round(value * 100) AS BIGINT)) AS w FROM events GROUP BY 1) e USING (eid)"
 ORACLES = {
     "stream_tumbling": "SELECT date_trunc('hour', ts) AS hour, count(*) AS events, round(sum(value), 4) AS total FROM events GROUP BY 1",
@@ -136,5 +168,7 @@ ORACLES = {
     "stream_join_interval": "SELECT a.event_id AS click, b.event_id AS purchase FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 2 HOURS WHERE a.event_type = 'click' AND b.event_type = 'purchase'",
     "stream_static_join": "SELECT (5000000000 + user_id) % 10 = 0 AS is_facility, count(*) AS events FROM events GROUP BY 1",
     "stream_road_state": "SELECT event_id % 1000 + 1 AS eid, min(CAST(round(value * 100) AS BIGINT)) AS w_new FROM events GROUP BY 1",
+    "stream_late_dropped": """WITH c AS (SELECT date_trunc('day', make_timestamp(CAST(floor((floor(epoch(min(ts))) + floor(epoch(max(ts)))) / 2 * 1000000) AS BIGINT))) AS cut, max(ts) AS last FROM events)
+  SELECT CAST(date_trunc('day', ts) AS TIMESTAMP) AS day, count(*) AS events FROM events, c WHERE ts >= cut AND date_trunc('day', ts) + INTERVAL 1 DAY <= last - INTERVAL 10 MINUTE GROUP BY 1""",
     "stream_labels_after_drops": sql.query("SELECT * FROM l2", sql.walk(), sql.arcs(f"({_LOW})"), sql.labels("l2")),
 }
