@@ -141,6 +141,7 @@ def identify(docs: DataFrame, model: Model, *, key: str = "doc_id", text: str =
             out = [batch.column(0), pa.array(lang, pa.string()), pa.array(score, pa.float64()), pa.array(margin, pa.int64()), pa.array(share, pa.float64())]
             out.append(pa.array([rejected(c, s, model.cut) for c, _, _, s in found], pa.bool_()))
             yield pa.RecordBatch.from_arrays(out, ["key", "lang_pred", "score", "margin", "share", "rejected"])
+        compressors.cache_clear()
 
     kind = docs.schema[key].dataType.simpleString()
     schema = f"key {kind}, lang_pred string, score double, margin long, share double, rejected boolean"
@@ -154,4 +155,4 @@ def accepted(docs: DataFrame, model: Model, *, text: str = "text") -> DataFrame:
         found = (classify(t, model.langs) for t in texts)
         return [not rejected(lang, share, model.cut) for lang, _, _, share in found]
 
-    return kept_rows(docs, text, keep)
+    return kept_rows(docs, text, keep, compressors.cache_clear)

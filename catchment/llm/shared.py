@@ -82,18 +82,31 @@ def crc_mod(key: Column, modulus: int) -> Column:
     return F.crc32(key.cast("string").cast("binary")) % F.lit(modulus)
 
 
+#: Rows of an Arrow batch where the session has not chosen a number: batches of whole texts are large, and the JVM keeps what it once took for them.
+BATCH_ROWS, DEFAULT_ROWS = 2000, "10000"
+
+
+def small_batches(spark: SparkSession) -> None:
+    """Arrow batches of ``BATCH_ROWS`` rows from now on, unless the session asks for another number than the default."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if spark.conf.get(name, DEFAULT_ROWS) == DEFAULT_ROWS:
+        spark.conf.set(name, BATCH_ROWS)
+
+
 def pinned(spark: SparkSession, path: str, *columns: str) -> DataFrame:
     """The named columns of a Parquet table, whatever else it holds."""
+    small_batches(spark)
     return spark.read.parquet(path).select(*columns)
 
 
-def kept_rows(docs: DataFrame, text: str, keep: Callable[[list[str | None]], list[bool]]) -> DataFrame:
-    """The rows, with all their columns, whose text ``keep`` marks. One scan, no shuffle."""
+def kept_rows(docs: DataFrame, text: str, keep: Callable[[list[str | None]], list[bool]], done: Callable[[], None] = lambda: None) -> DataFrame:
+    """The rows, with all their columns, whose text ``keep`` marks; ``done`` ends a task. One scan, no shuffle."""
     at = docs.columns.index(text)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             yield batch.filter(pa.array(keep(batch.column(at).to_pylist()), pa.bool_()))
+        done()
 
     return docs.mapInArrow(tidied(run), docs.schema)
 

@@ -275,22 +275,33 @@ def _foreign(comps: np.ndarray, sketches: np.ndarray, tries: int | None) -> Iter
 
 
 def _likely(members: DataFrame, tries: int | None) -> DataFrame:
-    """``u, v, like``: likely pairs of different groups among the ``members`` (``band, salt, rep, c, sketch``) of each band."""
+    """``u, v, like``: likely pairs of different groups among the ``members`` (``band, salt, rep, c, sketch, at, keys``) of each band.
+
+    ``keys`` names the runs that a text is in, band by band (0 where it is in none), ``at`` is the run's own place among them: a pair is given out in the first run that it meets in only.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def out(held: list[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             table = pa.Table.from_batches(held)
             band, salt, rep, comp = (table.column(c).to_numpy() for c in range(4))
             marks = np.frombuffer(b"".join(table.column(4).to_pylist()), np.uint8).reshape(-1, SKETCH)
+            place, keys = table.column(5).to_numpy(), table.column(6).combine_chunks().flatten().to_numpy().reshape(-1, BANDS)
             cuts = np.flatnonzero(np.r_[True, (band[1:] != band[:-1]) | (salt[1:] != salt[:-1]), True])
             size = np.diff(cuts)
             two = cuts[:-1][size == 2]
             alike = (marks[two] == marks[two + 1]).sum(axis=1)
             fine = (alike >= LIKELY * SKETCH) & (comp[two] != comp[two + 1])
-            found = [(rep[two[fine]], rep[two[fine] + 1], alike[fine])]
+            found = []
+
+            def add(i: np.ndarray, j: np.ndarray, like: np.ndarray) -> None:
+                first = ((keys[i] == keys[j]) & (keys[i] != 0)).argmax(axis=1) == place[i]
+                found.append((rep[i[first]], rep[j[first]], like[first]))
+
+            add(two[fine], two[fine] + 1, alike[fine])
             for start, n in zip(cuts[:-1][size > 2].tolist(), size[size > 2].tolist(), strict=True):
                 own = slice(start, start + n)
-                found += [(rep[own][i], rep[own][j], like) for i, j, like in _foreign(comp[own], marks[own], tries)]
+                for i, j, like in _foreign(comp[own], marks[own], tries):
+                    add(i + start, j + start, like)
             u, v, like = (np.concatenate(x) for x in zip(*found, strict=True))
             yield pa.RecordBatch.from_arrays([pa.array(u.astype(np.int64)), pa.array(v.astype(np.int64)), pa.array(like.astype(np.int32))], ["u", "v", "like"])
 
@@ -308,7 +319,10 @@ def _likely(members: DataFrame, tries: int | None) -> DataFrame:
         if held:
             yield from out(held)
 
-    dealt = members.select("band", "salt", "rep", "c", "sketch").repartition("band", "salt").sortWithinPartitions("band", "salt")
+    # runs get a name that nothing before was dealt by: a repartition, or a sort, by the columns of a join before it is left out, and that join may then
+    # turn into one that keeps neither
+    named = members.select("band", "salt", "rep", "c", "sketch", "at", "keys", F.xxhash64("salt", "band").alias("run"))
+    dealt = named.repartition("run").sortWithinPartitions("run", "band", "salt")
     return dealt.mapInArrow(tidied(run), "u long, v long, like int")
 
 
@@ -344,15 +358,18 @@ def similar_groups(docs: DataFrame, scratch: Scratch, *, key: str = "doc_id", te
 
     tried, linked = verified(same.union(links(fps)), "fingerprint")
     # only members of bands of two at least go on, and only they take their sketch along
-    bands = known.select("rep", F.explode("bands").alias("band"))
+    bands = known.select("rep", F.posexplode("bands").alias("at", "band"))
     runs = bands.groupBy("band").agg(F.count("*").alias("k")).where("k > 1").select("band", F.ceil(F.col("k") / RUN).alias("runs"))
-    bands = bands.join(runs, "band").select("band", F.pmod(F.xxhash64("rep", "band"), "runs").alias("salt"), "rep")
-    bands = scratch.table(bands.join(known.select("rep", "sketch"), "rep"), "banded")
+    bands = scratch.table(bands.join(runs, "band").select("band", F.pmod(F.xxhash64("rep", "band"), "runs").alias("salt"), "rep", "at"), "bands")
+    own = bands.groupBy("rep").agg(F.map_from_entries(F.collect_list(F.struct("at", F.xxhash64("band", "salt").alias("key")))).alias("m"))
+    keys = F.transform(F.sequence(F.lit(0), F.lit(BANDS - 1)), lambda k: F.coalesce(F.element_at("m", k), F.lit(0)))
+    own = own.select("rep", keys.alias("keys")).join(known.select("rep", "sketch"), "rep")
+    bands = scratch.table(bands.join(own, "rep"), "banded")
     rounds = [*(TRIES * (k + 1) for k in range(ROUNDS)), None]
     while rounds:
         tries = rounds.pop(0)
         groups = scratch.table(components(linked, scratch), f"groups-{len(rounds)}")
-        placed = bands.join(groups, bands["rep"] == groups["vertex"], "left").select("band", "salt", "rep", "sketch", F.coalesce("component", "rep").alias("c"))
+        placed = bands.join(groups, bands["rep"] == groups["vertex"], "left").select("band", "salt", "rep", "sketch", "at", "keys", F.coalesce("component", "rep").alias("c"))
         mixed = placed.groupBy("band", "salt").agg(F.min("c").alias("x"), F.max("c").alias("y")).where("x <> y").select("band", "salt")
         found = _likely(placed.join(mixed, ["band", "salt"], "left_semi"), tries)
         best = found.groupBy(F.col("u").alias("one"), F.col("v").alias("other")).agg(F.max("like").alias("like"))

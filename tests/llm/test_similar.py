@@ -1,5 +1,6 @@
 """The near-duplicate stage against brute-force Jaccard similarity of five-word shingles."""
 
+import random
 from itertools import combinations
 
 import corpus_pipeline
@@ -43,3 +44,22 @@ def test_chain_short_and_blank_texts(spark):
     rows = [(9, " ".join(base)), (4, " ".join(step)), (7, " ".join(["p", "q", *step[2:]])), (1, None), (2, "  "), (3, "one two"), (5, "One  two"), (6, "one three")]
     found = simhash.similar_one_of_each(spark.createDataFrame(rows, "doc_id long, text string"), shared.Scratch(spark, "t"))
     assert {r.doc_id for r in found.collect()} == least_of_groups(rows) == {1, 3, 4, 6}
+
+
+def test_a_large_group_of_drifted_copies(spark):
+    """Copies that each lost and gained words: linked over the most alike, and none of the pairs between groups is left out."""
+    rng = random.Random(3)
+    rows, base = [], [f"w{i}" for i in range(150)]
+    for k in range(250):
+        own = list(base)
+        for _ in range(rng.choice([1, 3, 6, 9])):
+            own[rng.randrange(150)] = f"x{rng.randrange(10_000)}"
+        rows.append((1000 - k, " ".join(own)))
+    rows += [(2000 + k, " ".join(f"y{rng.randrange(10_000)}" for _ in range(50))) for k in range(50)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", 64)
+    try:
+        found = simhash.similar_one_of_each(docs, shared.Scratch(spark, "t"))
+        assert {r.doc_id for r in found.collect()} == least_of_groups(rows)
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
