@@ -9,8 +9,8 @@ Probability of a word after another: ``(c(ab) + mu * P(b)) / (c(a) + mu)`` with
 The filter is as large as the corpus asks for: every block of it is made by one task from the summed counts of the
 n-grams whose hash falls into it, and has ``bits_per_key`` bits for each key that it holds, whatever their number; the number
 of blocks follows the bytes of the training text. So the rate of false positives (1 to 2 % a level at 12 bits) is the same at every
-size. A filter of at most ``broadcast_bytes`` is broadcast to the workers. A larger one stays where it is, and the distinct n-grams of each
-batch of texts travel to the blocks and their levels back; both ways give equal scores.
+size. A filter of at most ``broadcast_bytes`` is broadcast to the workers. A larger one stays where it is, in shelves of neighbouring blocks, and the distinct
+n-grams of each batch of ``EXCHANGED`` tokens travel to the shelves, a row a batch and shelf, and their levels back; both ways give equal scores.
 
 A task sums what it has read before anything is shuffled, and hands it on as one row a block that holds sorted hashes, words and counts
 as bytes; no n-gram ever is a row of its own.
@@ -45,6 +45,8 @@ END = b"\n"
 BLOCK_TEXT, LEAST_BLOCKS = 2 << 20, 64
 #: Tokens that a task sums before it hands partial counts on, and that it scores together.
 SUMMED, SCORED = 1_000_000, 300_000
+#: Tokens of a batch that asks a filter which is not broadcast, bytes of training text that a shelf of that filter stands for, and n-grams that are looked up there at once.
+EXCHANGED, SHELF_TEXT, PROBED = 1_200_000, 24 << 20, 1 << 20
 #: Bytes of a text that are taken in at once.
 PIECE = 4 << 20
 _BLANK = re.compile(rb"[\t-\r ]")
@@ -134,9 +136,9 @@ class LogFrequencyFilter:
     def of(blocks: list[np.ndarray]) -> LogFrequencyFilter:
         return LogFrequencyFilter(np.concatenate(blocks), np.r_[0, np.cumsum([len(b) for b in blocks])].astype(np.int64))
 
-    def levels(self, h: np.ndarray) -> np.ndarray:
-        """1 and the level of each n-gram, 0 where it is absent."""
-        block = block_of(h, len(self.start) - 1)
+    def levels(self, h: np.ndarray, first: int = 0, n_blocks: int | None = None) -> np.ndarray:
+        """1 and the level of each n-gram, 0 where it is absent. ``first``, ``n_blocks``: of the whole filter's blocks, those from ``first`` on are here."""
+        block = block_of(h, n_blocks or len(self.start) - 1) - first
         base, size = self.start[block], np.diff(self.start)[block]
         found, open_ = np.zeros(len(h), np.uint8), np.arange(len(h))
         for q in range(MAX_LEVEL + 1):
@@ -158,6 +160,11 @@ def n_blocks_for(text_bytes: int) -> int:
     return 1 << max(LEAST_BLOCKS - 1, text_bytes // BLOCK_TEXT).bit_length()
 
 
+def n_shelves_for(text_bytes: int, n_blocks: int) -> int:
+    """A power of two: shelves whose n-grams asked for fit a task, several blocks each."""
+    return min(n_blocks, 1 << max(LEAST_BLOCKS - 1, text_bytes // SHELF_TEXT).bit_length())
+
+
 def _cut(block: np.ndarray, n_blocks: int) -> np.ndarray:
     return np.searchsorted(block, np.arange(n_blocks + 1))
 
@@ -258,6 +265,11 @@ def fetched(table: DataFrame, n_blocks: int) -> LogFrequencyFilter:
     return LogFrequencyFilter.of(blocks)
 
 
+def _sums(value: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """Sums over each text of a value a token."""
+    return np.add.reduceat(value, np.r_[0, ends[:-1]]) if len(ends) else value
+
+
 @dataclass
 class Group:
     """Texts that are scored together: numbers of their tokens, end to end; where texts end; hashes of the distinct words and pairs."""
@@ -273,21 +285,17 @@ class Group:
         pairs, at = np.unique(np.r_[0, ids[:-1]] << 32 | ids, return_inverse=True)
         return Group(ids, ends, word, pair_hash(word[pairs >> 32], word[pairs & 0xFFFFFFFF]), at)
 
-    def sums(self, value: np.ndarray) -> np.ndarray:
-        """Sums over each text of a value a token."""
-        return np.add.reduceat(value, np.r_[0, self.ends[:-1]]) if len(self.ends) else value
-
     def scores(self, word_levels: np.ndarray, pair_levels: np.ndarray, mu: float, norm: float) -> np.ndarray:
         """Log10 probability of each text from the levels of its words and pairs."""
         one = LEVEL_COUNTS[word_levels]
         prior = mu * (one + 0.5) / norm
         start = one[np.r_[0, self.ids[:-1]]]
         p = (LEVEL_COUNTS[pair_levels][self.pair_at] + prior[self.ids]) / (start + mu)
-        return self.sums(np.log10(np.minimum(p, 1.0)))
+        return _sums(np.log10(np.minimum(p, 1.0)), self.ends)
 
 
-def _grouped(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[list, list[bytes], np.ndarray, np.ndarray]]:
-    """(keys, distinct words, token numbers, text ends) of groups of some ``SCORED`` tokens from ``key, text``."""
+def _grouped(batches: Iterator[pa.RecordBatch], tokens: int) -> Iterator[tuple[list, list[bytes], np.ndarray, np.ndarray]]:
+    """(keys, distinct words, token numbers, text ends) of groups of some ``tokens`` tokens from ``key, text``."""
     keys, numbers, held, sizes, load = [], Numbers(), [], [], 0
     for batch in batches:
         for key, text in zip(batch.column(0), batch.column(1), strict=True):
@@ -296,7 +304,7 @@ def _grouped(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[list, list[byt
             sizes.append(sum(map(len, own)))
             keys.append(key)
             load += sizes[-1]
-            if load >= SCORED:
+            if load >= tokens:
                 yield keys, list(numbers), np.concatenate(held), np.cumsum(sizes)
                 keys, numbers, held, sizes, load = [], Numbers(), [], [], 0
     if keys:
@@ -322,13 +330,12 @@ def score(docs: DataFrame, learn: Column, scratch: Scratch, *, key: str = "doc_i
     log_norm = math.log10(norm)
     kind = docs.schema[key].dataType.simpleString()
 
-    def looked_up(mark: Callable[[Group], pa.Array], name: str) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
-        """A row a text: exact parts of the baseline score, rare words for the join, and what ``mark`` makes of the group."""
+    def looked_up(mark: Callable[[Group], np.ndarray] | None) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+        """A row a text: exact parts of the baseline score, rare words for the join, and the score that ``mark`` gives; without it, a row a batch that holds its tokens."""
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             known, part, serial = head.value, TaskContext.get().partitionId() << 33, 0
-            for keys, distinct, ids, ends in _grouped(batches):
-                group = Group.of(ids, ends, word_hashes(distinct))
+            for keys, distinct, ids, ends in _grouped(batches, SCORED if mark else EXCHANGED):
                 c = np.fromiter((known.get(w, -1) for w in distinct), np.int64, len(distinct))
                 seen, n = c > 0, len(ends)
                 log = np.where(c >= 0, np.log10(np.maximum(c, 0) + 0.5), 0.0)
@@ -337,9 +344,18 @@ def score(docs: DataFrame, learn: Column, scratch: Scratch, *, key: str = "doc_i
                 own, times = np.unique(np.searchsorted(ends, rare, "right") << 32 | ids[rare], return_counts=True)
                 pairs = pa.StructArray.from_arrays([pa.array([distinct[i] for i in (own & 0xFFFFFFFF).tolist()], pa.binary()), pa.array(times.astype(np.int32))], ["word", "k"])
                 starts = np.searchsorted(own, np.arange(n + 1) << 32)
-                columns = [pa.array([k.as_py() for k in keys], keys[0].type), pa.array(part + serial + np.arange(n)), pa.array(np.diff(np.r_[0, ends])), pa.array(group.sums(seen[ids].astype(np.int64))), pa.array(group.sums(log[ids])), pa.ListArray.from_arrays(pa.array(starts, pa.int32()), pairs), mark(group)]
+                at = part + serial + np.arange(n)
+                word = word_hashes(distinct)
+                columns = [pa.array([k.as_py() for k in keys], keys[0].type), pa.array(at), pa.array(np.diff(np.r_[0, ends])), pa.array(_sums(seen[ids].astype(np.int64), ends)), pa.array(_sums(log[ids], ends)), pa.ListArray.from_arrays(pa.array(starts, pa.int32()), pairs)]
+                names = ["key", "row", "n_tokens", "n_known", "base", "rare"]
+                if mark:
+                    yield pa.RecordBatch.from_arrays([*columns, pa.array(mark(Group.of(ids, ends, word)))], [*names, "score"])
+                else:
+                    none = [pa.nulls(n, pa.binary())] * 3
+                    yield pa.RecordBatch.from_arrays([*columns, *none], [*names, "ids", "ends", "words"])
+                    batch = [pa.array([x.tobytes()]) for x in (ids.astype("<u4"), ends.astype("<i8"), word)]
+                    yield pa.RecordBatch.from_arrays([pa.nulls(1, keys[0].type), pa.array([part + serial]), *(pa.nulls(1, c.type) for c in columns[2:]), *batch], [*names, "ids", "ends", "words"])
                 serial += n
-                yield pa.RecordBatch.from_arrays(columns, ["key", "row", "n_tokens", "n_known", "base", "rare", name])
 
         return tidied(run)
 
@@ -347,21 +363,20 @@ def score(docs: DataFrame, learn: Column, scratch: Scratch, *, key: str = "doc_i
     if filter_bytes <= broadcast_bytes:
         model = context.broadcast(fetched(blocks, n_blocks))
 
-        def scored_here(group: Group) -> pa.Array:
-            return pa.array(group.scores(model.value.levels(group.word), model.value.levels(group.pair), mu, norm))
+        def scored_here(group: Group) -> np.ndarray:
+            return group.scores(model.value.levels(group.word), model.value.levels(group.pair), mu, norm)
 
-        scored = scratch.table(rows.mapInArrow(looked_up(scored_here, "score"), f"{shape}, score double"), "scored")
+        texts = scored = scratch.table(rows.mapInArrow(looked_up(scored_here), f"{shape}, score double"), "scored")
         model.destroy()
     else:
-
-        def numbers_of(group: Group) -> pa.Array:
-            own = group.word[group.ids].tobytes()
-            return pa.array([own[8 * a : 8 * b] for a, b in zip(np.r_[0, group.ends[:-1]].tolist(), group.ends.tolist(), strict=True)], pa.binary())
-
-        held = scratch.table(rows.mapInArrow(looked_up(numbers_of, "own"), f"{shape}, own binary"), "hashed")
-        scored = held.drop("own").join(exchanged(held.select("row", "own"), blocks, n_blocks, scratch, mu, norm), "row")
+        held = scratch.table(rows.mapInArrow(looked_up(None), f"{shape}, ids binary, ends binary, words binary"), "hashed")
+        asking = held.where("ids is not null").select(F.col("row").alias("batch"), "ids", "ends", "words")
+        found = exchanged(asking, blocks, n_blocks, n_shelves_for(text_bytes, n_blocks), mu, norm)
+        texts = held.where("ids is null").drop("ids", "ends", "words")
+        # the tail below reads the texts alone: from the join, it would have every batch scored once more
+        scored = texts.drop("rare").join(found, "row")
     head.destroy()
-    tail = scored.select("row", F.explode("rare").alias("r")).select("row", "r.word", "r.k").join(counts.where(F.col("n_all") < least), "word", "left")
+    tail = texts.select("row", F.explode("rare").alias("r")).select("row", "r.word", "r.k").join(counts.where(F.col("n_all") < least), "word", "left")
     seen = F.col("n") > 0
     tail = tail.groupBy("row").agg(F.sum(F.when(seen, F.col("k")).otherwise(0)).alias("more"), F.sum(F.col("k") * F.log10(F.coalesce("n", F.lit(0)) + 0.5)).alias("add"))
     out = scored.drop("rare").join(tail, "row", "left")
@@ -376,62 +391,45 @@ def score(docs: DataFrame, learn: Column, scratch: Scratch, *, key: str = "doc_i
     )
 
 
-def exchanged(texts: DataFrame, blocks: DataFrame, n_blocks: int, scratch: Scratch, mu: float, norm: float) -> DataFrame:
-    """``row, score`` of ``row, own`` (word hashes, the end token last) where the filter is too large to be broadcast.
+def exchanged(asking: DataFrame, blocks: DataFrame, n_blocks: int, n_shelves: int, mu: float, norm: float) -> DataFrame:
+    """``row, score`` of the texts in batches ``batch, ids, ends, words`` (token numbers, where texts end, hashes of the words numbered) where the filter is too large to be broadcast; a batch's rows count from its number on.
 
-    Batches of texts send their distinct n-grams, sorted, to the blocks, one row a batch and block, and get their levels back.
+    Batches send their distinct n-grams, sorted, to the shelves, one row a batch and shelf, and get their levels back.
     """
+    depth = n_blocks // n_shelves
 
-    def batched(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        part, serial, held, load = TaskContext.get().partitionId() << 33, 0, [], 0
-
-        def out() -> pa.RecordBatch:
-            return pa.RecordBatch.from_arrays([pa.array([part + serial]), pa.array([[r for r, _ in held]], pa.list_(pa.int64())), pa.array([[x for _, x in held]], pa.list_(pa.binary()))], ["batch", "rows", "own"])
-
-        for batch in batches:
-            for row, own in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                held.append((row, own))
-                load += len(own) // 8
-                if load >= SCORED:
-                    yield out()
-                    serial, held, load = serial + 1, [], 0
-        if held:
-            yield out()
-
-    def group_of(own: list[bytes]) -> Group:
-        end = word_hashes([END])
-        h = np.concatenate([np.frombuffer(x, np.uint64) for x in own])
-        word, ids = np.unique(h, return_inverse=True)
-        first = int(np.searchsorted(word, end[0]))  # the end token becomes number 0
-        word, ids = np.r_[end, np.delete(word, first)], np.where(ids == first, 0, ids + (ids < first))
-        return Group.of(ids, np.cumsum([len(x) // 8 for x in own]), word)
+    def opened(ids: bytes, ends: bytes, words: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        return np.frombuffer(ids, "<u4").astype(np.int64), np.frombuffer(ends, "<i8"), np.frombuffer(words, np.uint64)
 
     def probes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for k, own in zip(batch.column(0).to_pylist(), batch.column(2).to_pylist(), strict=True):
-                group = group_of(own)
-                h = np.unique(np.r_[group.word, group.pair])
-                cut = _cut(block_of(h, n_blocks), n_blocks)
+            for k, *own in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                ids, _, word = opened(*own)
+                pairs = np.unique(np.r_[0, ids[:-1]] << 32 | ids)
+                h = np.unique(np.r_[word, pair_hash(word[pairs >> 32], word[pairs & 0xFFFFFFFF])])
+                cut = _cut(block_of(h, n_shelves), n_shelves)
                 full = np.flatnonzero(np.diff(cut)).tolist()
-                yield pa.RecordBatch.from_arrays([pa.array(full, pa.int32()), pa.array([k] * len(full), pa.int64()), pa.array([h[cut[b] : cut[b + 1]].tobytes() for b in full], pa.binary())], ["block", "batch", "h"])
-
-    def answers(block: pa.Table, asked: pa.Table) -> pa.Table:
-        sieve = LogFrequencyFilter.of([np.frombuffer(block.column("bits")[0].as_py(), np.uint64) if block.num_rows else np.zeros(1, np.uint64)])
-        found = [sieve.levels(np.frombuffer(x, np.uint64)).tobytes() for x in asked.column("h").to_pylist()]
-        return pa.table({"batch": asked.column("batch"), "block": asked.column("block"), "levels": pa.array(found, pa.binary())})
-
-    def finish(group_rows: pa.Table, found: pa.Table) -> pa.Table:
-        ids, scores = [], []
-        back = b"".join(x for _, x in sorted(zip(found.column("block").to_pylist(), found.column("levels").to_pylist(), strict=True)))
-        for row, own in zip(group_rows.column("rows").to_pylist(), group_rows.column("own").to_pylist(), strict=True):
-            group = group_of(own)
-            level = np.frombuffer(back, np.uint8)
-            h = np.unique(np.r_[group.word, group.pair])
-            ids += row
-            scores += group.scores(level[np.searchsorted(h, group.word)], level[np.searchsorted(h, group.pair)], mu, norm).tolist()
-        return pa.table({"row": pa.array(ids, pa.int64()), "score": pa.array(scores, pa.float64())})
-
-    dealt = scratch.table(texts.mapInArrow(tidied(batched), "batch long, rows array<long>, own array<binary>"), "batches")
-    asked = dealt.mapInArrow(tidied(probes), "block int, batch long, h binary")
-    found = blocks.select("block", "bits").groupBy("block").cogroup(asked.groupBy("block")).applyInArrow(tidied_group(answers), "batch long, block int, levels binary")
-    return dealt.groupBy("batch").cogroup(found.groupBy("batch")).applyInArrow(tidied_group(finish), "row long, score double")
+                yield pa.RecordBatch.from_arrays([pa.array(full, pa.int32()), pa.array([k] * len(full), pa.int64()), pa.array([h[cut[b] : cut[b + 1]].tobytes() for b in full], pa.binary())], ["shelf", "batch", "h"])
+
+    def answers(held: pa.Table, asked: pa.Table) -> pa.Table:
+        if not asked.num_rows:
+            return asked.select(["batch", "shelf"]).append_column("levels", pa.array([], pa.binary()))
+        shelf, here = asked.column("shelf")[0].as_py(), [np.zeros(1, np.uint64)] * depth
+        for b, bits in zip(held.column("block").to_pylist(), held.column("bits").to_pylist(), strict=True):
+            here[b - shelf * depth] = np.frombuffer(bits, np.uint64)
+        sieve, listed = LogFrequencyFilter.of(here), asked.column("h").to_pylist()
+        h, ends = np.frombuffer(b"".join(listed), np.uint64), np.cumsum([len(x) // 8 for x in listed])
+        found = b"".join(sieve.levels(h[a : a + PROBED], shelf * depth, n_blocks).tobytes() for a in range(0, len(h), PROBED))
+        return pa.table({"batch": asked.column("batch"), "shelf": asked.column("shelf"), "levels": pa.array([found[a:b] for a, b in zip(np.r_[0, ends[:-1]].tolist(), ends.tolist(), strict=True)], pa.binary())})
+
+    def finish(own: pa.Table, found: pa.Table) -> pa.Table:
+        group = Group.of(*opened(*(own.column(c)[0].as_py() for c in ("ids", "ends", "words"))))
+        h = np.unique(np.r_[group.word, group.pair])
+        level = np.frombuffer(b"".join(x for _, x in sorted(zip(found.column("shelf").to_pylist(), found.column("levels").to_pylist(), strict=True))), np.uint8)
+        scores = group.scores(level[np.searchsorted(h, group.word)], level[np.searchsorted(h, group.pair)], mu, norm)
+        return pa.table({"row": pa.array(own.column("batch")[0].as_py() + np.arange(len(scores))), "score": pa.array(scores)})
+
+    asked = asking.mapInArrow(tidied(probes), "shelf int, batch long, h binary")
+    shelves = blocks.select(F.floor(F.col("block") / depth).cast("int").alias("shelf"), "block", "bits")
+    found = shelves.groupBy("shelf").cogroup(asked.groupBy("shelf")).applyInArrow(tidied_group(answers), "batch long, shelf int, levels binary")
+    return asking.groupBy("batch").cogroup(found.groupBy("batch")).applyInArrow(tidied_group(finish), "row long, score double")

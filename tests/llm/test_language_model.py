@@ -105,3 +105,18 @@ def test_filter_counts_are_quantised():
     assert (got >= want).all() and (got == want).mean() > 0.95
     assert (sieve.levels(rng.integers(0, 1 << 64, 50_000, np.uint64)) == 0).mean() > 0.97
     assert sieve.bits.nbytes * 8 < 12.5 * (lm.levels(n) + 1).sum() + 64 * 64
+
+
+def test_a_filter_on_shelves_is_asked_once(spark, monkeypatch):
+    """Several batches and shelves of several blocks give the scores of the filter that is broadcast; nothing is scored for the tail anew, and rows asked do not grow with batches times blocks."""
+    docs = spark.read.parquet(f"{SMALL}/documents.parquet").select("doc_id", "text").repartition(4)
+    learn = shared.crc_mod(docs["doc_id"], 5) != 1
+    monkeypatch.setattr(lm, "n_shelves_for", lambda text_bytes, n_blocks: n_blocks // 8, raising=False)
+    one = lm.score(docs, learn, shared.Scratch(spark, "t"), broadcast_bytes=0, head_words=500)
+    plan = one._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("CoGroup") == 2
+    two = lm.score(docs, learn, shared.Scratch(spark, "t"), head_words=500)
+    agree(plain(one), plain(two), 1e-12)
+    monkeypatch.undo()
+    gb = 1 << 30
+    assert lm.n_shelves_for(30 * gb, lm.n_blocks_for(30 * gb)) <= 2048 and lm.n_shelves_for(0, lm.n_blocks_for(0)) == lm.LEAST_BLOCKS
