@@ -19,7 +19,8 @@ step. A document without any near copy is its own component.
 Fingerprints and bands of min-wise hashes only propose pairs, and a pair links when the exact Jaccard similarity of its two sets is great enough. Equal sets are
 folded first. Within a band, pairs are compared by sketches of a byte a hash, in memory; a few rounds, each of which lets every text try the texts most like it that are not yet in its
 group, join what belongs together by as many verified pairs as there are texts, and only then are the pairs listed that still stand between groups. So a group of many
-near copies costs a few rows a member, not a row a pair. A band of more than ``RUN`` texts is dealt over several runs, in every band otherwise.
+near copies costs a few rows a member, not a row a pair. In the rounds a band of more than ``RUN`` texts is dealt over several runs, in every band otherwise; when the pairs
+between groups are listed, such a band is cut into blocks, and any two blocks that hold different groups are compared, so that every pair of a band is looked at.
 A pair of similarity 0.8 meets in no band with a probability of 1e-4, and looks less alike than ``LIKELY`` with one of 4e-4; more similar ones more rarely.
 """
 
@@ -44,10 +45,12 @@ BLOCK = 1 << 16
 PROBE = 50_000
 #: Bands of min-wise hashes, hashes a band, and shingles hashed at once for them.
 BANDS, IN_BAND, AT_ONCE = 30, 6, 1024
-#: Min-wise hashes whose last byte makes a text's sketch; the share of equal bytes above which a pair is verified; texts that are compared in one run.
+#: Min-wise hashes whose last byte makes a text's sketch; the share of equal bytes above which a pair is verified; texts that are compared in one run, or of each of its two blocks.
 SKETCH, LIKELY, RUN = BANDS * IN_BAND, 0.7, 4096
 #: Rounds in which texts try those most like them, and how many of these they try.
 ROUNDS, TRIES = 3, 2
+#: Pairs above which a batch is given out.
+GIVEN = 1 << 18
 _FACTORS = np.random.default_rng(SEED).integers(0, 1 << 64, (2, BANDS * IN_BAND), np.uint64, endpoint=False) | np.array([[1], [0]], np.uint64)
 
 
@@ -274,8 +277,18 @@ def _foreign(comps: np.ndarray, sketches: np.ndarray, tries: int | None) -> Iter
         yield i[keep] + start, j[keep], like[keep]
 
 
+def _between(comps: np.ndarray, sketches: np.ndarray, first: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """(i, j, likeness) of all likely pairs of different groups between the ``first`` members of a run and the others."""
+    step = max(1, (1 << 25) // ((len(comps) - first) * SKETCH))
+    for start in range(0, first, step):
+        rows = slice(start, min(first, start + step))
+        alike = (sketches[rows, None] == sketches[None, first:]).sum(axis=2, dtype=np.int16)
+        i, j = np.nonzero((alike >= LIKELY * SKETCH) & (comps[rows, None] != comps[None, first:]))
+        yield i + start, j + first, alike[i, j]
+
+
 def _likely(members: DataFrame, tries: int | None) -> DataFrame:
-    """``u, v, like``: likely pairs of different groups among the ``members`` (``band, salt, rep, c, sketch, at, keys``) of each band.
+    """``u, v, like``: likely pairs of different groups among the ``members`` (``band, salt, rep, c, sketch, at, keys, side``) of each run, or between its two sides, if it has two.
 
     ``keys`` names the runs that a text is in, band by band (0 where it is in none), ``at`` is the run's own place among them: a pair is given out in the first run that it meets in only.
     """
@@ -286,6 +299,7 @@ def _likely(members: DataFrame, tries: int | None) -> DataFrame:
             band, salt, rep, comp = (table.column(c).to_numpy() for c in range(4))
             marks = np.frombuffer(b"".join(table.column(4).to_pylist()), np.uint8).reshape(-1, SKETCH)
             place, keys = table.column(5).to_numpy(), table.column(6).combine_chunks().flatten().to_numpy().reshape(-1, BANDS)
+            side = table.column(7).to_numpy()
             cuts = np.flatnonzero(np.r_[True, (band[1:] != band[:-1]) | (salt[1:] != salt[:-1]), True])
             size = np.diff(cuts)
             two = cuts[:-1][size == 2]
@@ -297,13 +311,21 @@ def _likely(members: DataFrame, tries: int | None) -> DataFrame:
                 first = ((keys[i] == keys[j]) & (keys[i] != 0)).argmax(axis=1) == place[i]
                 found.append((rep[i[first]], rep[j[first]], like[first]))
 
+            def given() -> pa.RecordBatch:
+                u, v, like = (np.concatenate(x) for x in zip(*found, strict=True))
+                found.clear()
+                return pa.RecordBatch.from_arrays([pa.array(u.astype(np.int64)), pa.array(v.astype(np.int64)), pa.array(like.astype(np.int32))], ["u", "v", "like"])
+
             add(two[fine], two[fine] + 1, alike[fine])
             for start, n in zip(cuts[:-1][size > 2].tolist(), size[size > 2].tolist(), strict=True):
                 own = slice(start, start + n)
-                for i, j, like in _foreign(comp[own], marks[own], tries):
+                other = int(side[own].sum())
+                for i, j, like in _between(comp[own], marks[own], n - other) if other else _foreign(comp[own], marks[own], tries):
                     add(i + start, j + start, like)
-            u, v, like = (np.concatenate(x) for x in zip(*found, strict=True))
-            yield pa.RecordBatch.from_arrays([pa.array(u.astype(np.int64)), pa.array(v.astype(np.int64)), pa.array(like.astype(np.int32))], ["u", "v", "like"])
+                    if sum(len(x[0]) for x in found) > GIVEN:
+                        yield given()
+            if found:
+                yield given()
 
         held: list[pa.RecordBatch] = []
         for batch in batches:
@@ -321,11 +343,32 @@ def _likely(members: DataFrame, tries: int | None) -> DataFrame:
 
     # runs get a name that nothing before was dealt by: a repartition, or a sort, by the columns of a join before it is left out, and that join may then
     # turn into one that keeps neither
-    named = members.select("band", "salt", "rep", "c", "sketch", "at", "keys", F.xxhash64("salt", "band").alias("run"))
-    dealt = named.repartition("run").sortWithinPartitions("run", "band", "salt")
+    named = members.select("band", "salt", "rep", "c", "sketch", "at", "keys", "side", F.xxhash64("salt", "band").alias("run"))
+    dealt = named.repartition("run").sortWithinPartitions("run", "band", "salt", "side")
     return dealt.mapInArrow(tidied(run), "u long, v long, like int")
 
 
+def _across(placed: DataFrame, known: DataFrame, scratch: Scratch) -> DataFrame:
+    """Members of runs, as ``_likely`` takes them, in which all pairs of different groups of the bands in ``placed`` (``band, rep, at, c``) meet: runs of two blocks of a band.
+
+    A group of more than half a run has blocks of its own, two of which need not be compared; smaller groups share blocks, which are also compared in themselves.
+    """
+    sizes = placed.groupBy("band", "c").agg(F.count("*").alias("n"))
+    own = F.col("n") > RUN // 2
+    rest = sizes.where(~own).groupBy("band").agg(F.ceil(F.sum("n") / RUN).alias("rest"))
+    top = F.when(own, F.col("c"))
+    part = F.when(own, F.pmod(F.xxhash64("rep"), F.ceil(F.col("n") / RUN))).otherwise(F.pmod(F.xxhash64("c"), F.col("rest")))
+    named = placed.join(sizes, ["band", "c"]).join(rest, "band", "left").select("band", "rep", "at", "c", top.alias("top"), part.alias("part"))
+    named = scratch.table(named.withColumn("block", F.xxhash64("band", F.col("top").isNull(), F.coalesce("top", F.lit(0)), "part")), "blocks")
+    blocks = named.select("band", "block", "top").distinct()
+    one, two = (blocks.select("band", *[F.col(c).alias(f"{c}{k}") for c in ("block", "top")]) for k in (1, 2))
+    met = one.join(two, "band").where("block1 < block2 and not coalesce(top1 = top2, false) or block1 = block2 and top1 is null")
+    sides = F.when(F.col("block1") == F.col("block2"), F.array(F.lit(0))).otherwise(F.array(F.lit(0), F.lit(1)))
+    met = met.select("block1", "block2", F.explode(sides).alias("side")).withColumn("block", F.when(F.col("side") == 0, F.col("block1")).otherwise(F.col("block2")))
+    rows = named.join(met, "block").join(known.select("rep", "sketch", F.col("bands").alias("keys")), "rep")
+    return rows.select(F.col("block1").alias("band"), F.col("block2").alias("salt"), "rep", "c", "sketch", "at", "keys", "side")
+
+
 def _verified(pairs: DataFrame, docs: DataFrame, scratch: Scratch, name: str, key: str, text: str, shingle: int, similarity: float) -> DataFrame:
     """The pairs ``u, v`` whose shingle sets are as similar as asked. Only texts that stand in a pair are read anew."""
 
@@ -361,6 +404,8 @@ def similar_groups(docs: DataFrame, scratch: Scratch, *, key: str = "doc_id", te
     bands = known.select("rep", F.posexplode("bands").alias("at", "band"))
     runs = bands.groupBy("band").agg(F.count("*").alias("k")).where("k > 1").select("band", F.ceil(F.col("k") / RUN).alias("runs"))
     bands = scratch.table(bands.join(runs, "band").select("band", F.pmod(F.xxhash64("rep", "band"), "runs").alias("salt"), "rep", "at"), "bands")
+    wide = scratch.table(bands.groupBy("band").agg(F.min("salt").alias("x"), F.max("salt").alias("y")).where("x <> y").select("band"), "wide-bands")
+    any_wide = wide.limit(1).count() > 0
     own = bands.groupBy("rep").agg(F.map_from_entries(F.collect_list(F.struct("at", F.xxhash64("band", "salt").alias("key")))).alias("m"))
     keys = F.transform(F.sequence(F.lit(0), F.lit(BANDS - 1)), lambda k: F.coalesce(F.element_at("m", k), F.lit(0)))
     own = own.select("rep", keys.alias("keys")).join(known.select("rep", "sketch"), "rep")
@@ -369,9 +414,13 @@ def similar_groups(docs: DataFrame, scratch: Scratch, *, key: str = "doc_id", te
     while rounds:
         tries = rounds.pop(0)
         groups = scratch.table(components(linked, scratch), f"groups-{len(rounds)}")
-        placed = bands.join(groups, bands["rep"] == groups["vertex"], "left").select("band", "salt", "rep", "sketch", "at", "keys", F.coalesce("component", "rep").alias("c"))
+        placed = bands.join(groups, bands["rep"] == groups["vertex"], "left").select("band", "salt", "rep", "sketch", "at", "keys", F.coalesce("component", "rep").alias("c"), F.lit(0).alias("side"))
         mixed = placed.groupBy("band", "salt").agg(F.min("c").alias("x"), F.max("c").alias("y")).where("x <> y").select("band", "salt")
         found = _likely(placed.join(mixed, ["band", "salt"], "left_semi"), tries)
+        if any_wide and not tries:
+            rest = scratch.table(placed.join(wide, "band", "left_semi").select("band", "rep", "at", "c"), "wide")
+            mixed = rest.groupBy("band").agg(F.min("c").alias("x"), F.max("c").alias("y")).where("x <> y").select("band")
+            found = found.union(_likely(_across(rest.join(mixed, "band", "left_semi"), known, scratch), None))
         best = found.groupBy(F.col("u").alias("one"), F.col("v").alias("other")).agg(F.max("like").alias("like"))
         known_pairs = tried.withColumnsRenamed({"u": "a", "v": "b"})
         best = best.join(known_pairs, (F.least("one", "other") == F.col("a")) & (F.greatest("one", "other") == F.col("b")), "left_anti")

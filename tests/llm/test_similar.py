@@ -63,3 +63,17 @@ def test_a_large_group_of_drifted_copies(spark):
         assert {r.doc_id for r in found.collect()} == least_of_groups(rows)
     finally:
         spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+
+
+def test_bands_of_more_texts_than_a_run(spark, monkeypatch):
+    """Forty families of two over one template: families meet in bands without being similar, so bands are wide and stay mixed, and no pair of a family may be missed."""
+    monkeypatch.setattr(simhash, "RUN", 1)
+    rows, base = [], [f"w{i}" for i in range(200)]
+    for k in range(40):
+        own = [f"f{k}.{i}" if i in (10, 20, 30) else w for i, w in enumerate(base)]
+        rows += [(2 * k + m, " ".join(f"m{k}.{m}.{i}" if i in (60 + 40 * m, 80 + 40 * m) else w for i, w in enumerate(own))) for m in range(2)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    found = simhash.similar_one_of_each(docs, shared.Scratch(spark, "t"))
+    wanted = least_of_groups(rows)
+    assert len(wanted) == 40
+    assert {r.doc_id for r in found.collect()} == wanted
